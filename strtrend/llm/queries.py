@@ -2,11 +2,19 @@
 
 from __future__ import annotations
 
+from uuid import uuid4
+
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from . import chat, mixing, simhash, topk
-from .common import table
+from . import chat, decontaminate, mixing, quality, simhash, tokencount, tokenids, topk, toxicity
+from .common import shared_dir, table
+
+
+def op1_quality(spark: SparkSession, sf_dir: str) -> DataFrame:
+    held_out = F.crc32(F.col("doc_id").cast("string")) % 5 == 0
+    found = quality.score_quality(table(spark, sf_dir, "documents"), table(spark, sf_dir, "labels").where(~held_out))
+    return found.select("doc_id", held_out.alias("held_out"), "score", "predicted")
 
 
 def op2_chat_formatting(spark: SparkSession, sf_dir: str) -> DataFrame:
@@ -15,11 +23,21 @@ def op2_chat_formatting(spark: SparkSession, sf_dir: str) -> DataFrame:
     return chat.format_chats(table(spark, sf_dir, "conversations").select("conv_id", "turn", "role", "text").unionByName(added), digest=True)
 
 
+def op4_token_counts(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return tokencount.token_counts(table(spark, sf_dir, "documents"), limit=1024)
+
+
 def op5_simhash_near_dedup(spark: SparkSession, sf_dir: str) -> DataFrame:
     found = simhash.near_duplicates(table(spark, sf_dir, "documents"), width=3, radius=3)
     return found.select("doc_id", F.lower(F.lpad(F.hex("fp"), 16, "0")).alias("fingerprint"), "component_id")
 
 
+def op6_token_ids(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """Writes the shards into the shared folder and returns what is read back from them, a row per sequence."""
+    meta = tokenids.write_shards(table(spark, sf_dir, "documents"), f"{shared_dir(spark)}/token_shards/{uuid4().hex}")
+    return tokenids.read_shards(spark, meta).select("slot", "shard", "byte_offset", "doc_id", "place", "n_tokens", F.sha2("tokens", 256).alias("tokens_sha256"))
+
+
 def op7_exact_topk(spark: SparkSession, sf_dir: str) -> DataFrame:
     return topk.top_k(table(spark, sf_dir, "embeddings"), "vec_id % 50 = 0", k=5)
 
@@ -28,7 +46,15 @@ def op8_mixing(spark: SparkSession, sf_dir: str) -> DataFrame:
     return mixing.mix(table(spark, sf_dir, "documents").select("doc_id", "source", "text")).select("doc_id", "size", "source_size", "target", "taken")
 
 
-QUERIES = {f.__name__: f for f in (op2_chat_formatting, op5_simhash_near_dedup, op7_exact_topk, op8_mixing)}
+def op9_toxicity(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return toxicity.score_toxicity(table(spark, sf_dir, "documents"), table(spark, sf_dir, "labels"))
+
+
+def op10_decontamination(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return decontaminate.coverage(table(spark, sf_dir, "documents"), table(spark, sf_dir, "benchmark"))
+
+
+QUERIES = {f.__name__: f for f in (op1_quality, op2_chat_formatting, op4_token_counts, op5_simhash_near_dedup, op6_token_ids, op7_exact_topk, op8_mixing, op9_toxicity, op10_decontamination)}
 
 ORACLE = {
     "op2_chat_formatting": r"""
