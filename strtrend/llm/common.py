@@ -4,6 +4,7 @@ from __future__ import annotations
 
 import tempfile
 from collections.abc import Iterator
+from uuid import uuid4
 
 import numpy as np
 import pyarrow as pa
@@ -35,6 +36,13 @@ def cut(df: DataFrame) -> DataFrame:
     return df.checkpoint(eager=True)
 
 
+def written(df: DataFrame) -> DataFrame:
+    """df, computed once and kept as a compressed table in the shared folder."""
+    path = f"{shared_dir(df.sparkSession)}/tables/{uuid4().hex}"
+    df.write.option("compression", "zstd").parquet(path)
+    return df.sparkSession.read.schema(df.schema).parquet(path)
+
+
 def text_column(batch: pa.RecordBatch, name: str = "text") -> pa.Array:
     """The column as 64-bit-offset strings, null as empty."""
     col = batch.column(batch.schema.get_field_index(name))

@@ -7,7 +7,7 @@ from uuid import uuid4
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from . import chat, decontaminate, mixing, quality, simhash, tokencount, tokenids, topk, toxicity
+from . import chat, decontaminate, mixing, quality, repeats, simhash, tokencount, tokenids, topk, toxicity
 from .common import shared_dir, table
 
 
@@ -23,6 +23,10 @@ def op2_chat_formatting(spark: SparkSession, sf_dir: str) -> DataFrame:
     return chat.format_chats(table(spark, sf_dir, "conversations").select("conv_id", "turn", "role", "text").unionByName(added), digest=True)
 
 
+def op3_suffix_dedup(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return repeats.remove_repeats(table(spark, sf_dir, "documents"), length=400).drop("spans")
+
+
 def op4_token_counts(spark: SparkSession, sf_dir: str) -> DataFrame:
     return tokencount.token_counts(table(spark, sf_dir, "documents"), limit=1024)
 
@@ -54,7 +58,7 @@ def op10_decontamination(spark: SparkSession, sf_dir: str) -> DataFrame:
     return decontaminate.coverage(table(spark, sf_dir, "documents"), table(spark, sf_dir, "benchmark"))
 
 
-QUERIES = {f.__name__: f for f in (op1_quality, op2_chat_formatting, op4_token_counts, op5_simhash_near_dedup, op6_token_ids, op7_exact_topk, op8_mixing, op9_toxicity, op10_decontamination)}
+QUERIES = {f.__name__: f for f in (op1_quality, op2_chat_formatting, op3_suffix_dedup, op4_token_counts, op5_simhash_near_dedup, op6_token_ids, op7_exact_topk, op8_mixing, op9_toxicity, op10_decontamination)}
 
 ORACLE = {
     "op2_chat_formatting": r"""
