@@ -170,3 +170,25 @@ def coverage(docs: DataFrame, benchmark: DataFrame, threshold: float = 0.5, seed
 
         out = out.unionByName(d.mapInArrow(work, kind))
     return out
+
+
+def without_contaminated(docs: DataFrame, benchmark: DataFrame, threshold: float = 0.5, seed: int = SEED_WORDS, most: int = SLICE) -> DataFrame:
+    """The rows of docs, all columns, that no item is covered in by at least threshold; each slice filters where the text is."""
+    spark = docs.sparkSession
+    for rows in slices(benchmark, most):
+        shared = spark.sparkContext.broadcast(Items(rows, seed))
+
+        def work(batches: Iterator[pa.RecordBatch], shared=shared) -> Iterator[pa.RecordBatch]:
+            items = shared.value
+            for batch in batches:
+                words, ends = word_hashes(*raw_bytes(text_column(batch)))
+                doc = np.repeat(np.arange(batch.num_rows), np.diff(ends))
+                keep = np.ones(batch.num_rows, bool)
+                for i, k, n in items.near(words, doc).tolist():
+                    if keep[i]:
+                        covered = sum(t[2] for t in tiles(items.words[k], words[ends[i] : ends[i + 1]], n))
+                        keep[i] = covered < threshold * len(items.words[k])
+                yield batch.filter(pa.array(keep))
+
+        docs = docs.mapInArrow(work, docs.schema)
+    return docs

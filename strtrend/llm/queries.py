@@ -58,7 +58,13 @@ def op10_decontamination(spark: SparkSession, sf_dir: str) -> DataFrame:
     return decontaminate.coverage(table(spark, sf_dir, "documents"), table(spark, sf_dir, "benchmark"))
 
 
-QUERIES = {f.__name__: f for f in (op1_quality, op2_chat_formatting, op3_suffix_dedup, op4_token_counts, op5_simhash_near_dedup, op6_token_ids, op7_exact_topk, op8_mixing, op9_toxicity, op10_decontamination)}
+def pipeline(spark: SparkSession, sf_dir: str) -> DataFrame:
+    import corpus_pipeline
+
+    return corpus_pipeline.run(spark, sf_dir)
+
+
+QUERIES = {f.__name__: f for f in (op1_quality, op2_chat_formatting, op3_suffix_dedup, op4_token_counts, op5_simhash_near_dedup, op6_token_ids, op7_exact_topk, op8_mixing, op9_toxicity, op10_decontamination, pipeline)}
 
 ORACLE = {
     "op2_chat_formatting": r"""

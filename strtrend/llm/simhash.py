@@ -6,6 +6,7 @@ whole distance of each match is verified in the join itself. Only distinct finge
 
 from __future__ import annotations
 
+import hashlib
 from collections.abc import Iterator
 from functools import partial
 from itertools import combinations
@@ -16,7 +17,8 @@ import xxhash
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from .common import components, cut, text_column
+from .common import components, cut, raw_bytes, runs_of_rows, text_column, written
+from .decontaminate import run_hashes, word_hashes
 
 SEED = 42
 #: Hashes whose bits are counted at once.
@@ -80,3 +82,127 @@ def near_duplicates(docs: DataFrame, width: int = 3, radius: int = 3, segments:
     found = components(links(nodes.where("id is not null"), radius, segments))
     home = nodes.join(found, "id", "left").select("fp", F.coalesce("component", "id").alias("component_id"))
     return fps.join(home, "fp").select("doc_id", "fp", "component_id")
+
+
+# Groups of texts whose five-word shingles are alike, for a pipeline stage. ------------------------------------------------
+
+#: Bins of the sketch that verifies a link, and the words of its shingles.
+BINS, SHINGLE = 256, 5
+EMPTY = 255
+
+
+def sketches(docs: DataFrame) -> DataFrame:
+    """(doc_id, same BINARY: digest of the words, a BIGINT, b BIGINT: two SimHash fingerprints of the distinct words, sketch
+    BINARY: one-permutation MinHash of the word shingles) of each row."""
+
+    def bits(hashes: np.ndarray, ends: np.ndarray) -> np.ndarray:
+        out = np.zeros(len(ends) - 1, np.uint64)
+        for i in range(len(out)):
+            h = hashes[ends[i] : ends[i + 1]]
+            ones = np.zeros(64, np.int64)
+            for j in range(0, len(h), BLOCK):
+                ones += np.unpackbits(h[j : j + BLOCK].view(np.uint8).reshape(-1, 8), axis=1, bitorder="little").sum(axis=0, dtype=np.uint32)
+            out[i] = np.packbits(2 * ones > len(h), bitorder="little").view("<u8")[0]
+        return out.view(np.int64)
+
+    def work(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        for batch in batches:
+            text = text_column(batch)
+            data, at = raw_bytes(text)
+            for lo, hi in runs_of_rows(at):
+                words, ends = word_hashes(data[at[lo] : at[hi]], at[lo : hi + 1] - at[lo])
+                row = np.repeat(np.arange(hi - lo), np.diff(ends))
+                order = np.lexsort((words, row))
+                w, r = words[order], row[order]
+                new = np.r_[True, (w[1:] != w[:-1]) | (r[1:] != r[:-1])] if len(w) else np.zeros(0, bool)
+                w, counts = w[new], np.concatenate([[0], np.cumsum(np.bincount(r[new], minlength=hi - lo))])
+                a = bits(_spread(w), counts)
+                b = bits(_spread(w ^ np.uint64(0x5851F42D4C957F2D)), counts)
+                same, marks = [], []
+                for i in range(hi - lo):
+                    own = words[ends[i] : ends[i + 1]]
+                    runs = _spread(run_hashes(own, min(SHINGLE, len(own)))) if len(own) else own
+                    # without any word, the text itself tells copies apart
+                    same.append(hashlib.md5(own.tobytes() if len(own) else data[at[lo + i] : at[lo + i + 1]].tobytes()).digest())
+                    bins = np.full(BINS, EMPTY, np.uint8)
+                    value = np.full(BINS, np.iinfo(np.uint64).max, np.uint64)
+                    np.minimum.at(value, (runs >> np.uint64(56)).astype(np.int64), runs & np.uint64((1 << 56) - 1))
+                    full = value != np.iinfo(np.uint64).max
+                    bins[full] = _spread(value[full]) % np.uint64(EMPTY)
+                    marks.append(bins.tobytes())
+                yield pa.RecordBatch.from_arrays([batch.column(0).slice(lo, hi - lo), pa.array(same, pa.binary()), pa.array(a), pa.array(b), pa.array(marks, pa.binary())], names=["doc_id", "same", "a", "b", "sketch"])
+
+    return docs.select(F.col("doc_id").cast("long"), F.col("text").cast("string")).mapInArrow(work, "doc_id long, same binary, a long, b long, sketch binary")
+
+
+def _spread(x: np.ndarray) -> np.ndarray:
+    x = (x ^ (x >> np.uint64(33))) * np.uint64(0xFF51AFD7ED558CCD)
+    x = (x ^ (x >> np.uint64(33))) * np.uint64(0xC4CEB9FE1A85EC53)
+    return x ^ (x >> np.uint64(33))
+
+
+def alike(pairs: DataFrame, nodes: DataFrame, similarity: float) -> DataFrame:
+    """The (u, v) of pairs whose sketches tell a Jaccard similarity of at least that much."""
+    s = nodes.select("id", "sketch")
+    both = pairs.distinct().join(s.toDF("u", "su"), "u").join(s.toDF("v", "sv"), "v").select("u", "v", "su", "sv")
+
+    def work(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        for batch in batches:
+            x, y = (np.frombuffer(b"".join(batch.column(i).to_pylist()), np.uint8).reshape(-1, BINS) for i in (2, 3))
+            used = ((x != EMPTY) | (y != EMPTY)).sum(1)
+            hits = ((x == y) & (x != EMPTY)).sum(1) / np.maximum(used, 1)
+            chance = 1 / EMPTY  # bins that differ agree by accident so often
+            yield batch.select([0, 1]).filter(pa.array((hits - chance) / (1 - chance) >= similarity))
+
+    return both.mapInArrow(work, "u long, v long")
+
+
+def _segments(radius: int, rows: int) -> int:
+    """As few segments as keep cells nearly empty; the links found are the same for any number."""
+    m = max(1, -(-(radius + 1) // 2))  # balls of one flip
+    return m if rows <= 1 << (64 // m + 7) else max(1, -(-(radius + 1) // 3))
+
+
+def _cells(nodes: DataFrame, segments: int) -> tuple[DataFrame, int]:
+    bits = -(-64 // segments)
+    mask = F.lit((1 << bits) - 1) if bits < 64 else F.lit(-1)
+    at = [F.struct(F.lit(f * segments + s).alias("t"), F.shiftrightunsigned(c, s * bits).bitwiseAND(mask).alias("cell")) for f, c in enumerate(("a", "b")) for s in range(segments)]
+    return nodes.select("id", "a", "b", F.explode(F.array(*at)).alias("c")).select("id", "a", "b", "c.t", "c.cell"), bits
+
+
+def candidates(nodes: DataFrame, radius: int, rows: int, first_only: bool) -> DataFrame:
+    """(u, v) with v < u and one of the two fingerprints within radius: all of them, or, with first_only, those with the
+    first text of each cell looked up, which are at most one a lookup."""
+    segments = _segments(radius, rows)
+    cells, bits = _cells(nodes, segments)
+    near = radius // segments
+    ball = [0] + [sum(1 << i for i in flips) for k in range(1, near + 1) for flips in combinations(range(bits), k)]
+    probes = cells.select("t", F.explode(F.array(*map(F.lit, ball))).alias("flip"), "cell", F.col("id").alias("u"), F.col("a").alias("ua"), F.col("b").alias("ub"))
+    probes = probes.select("t", F.col("cell").bitwiseXOR(F.col("flip")).alias("cell"), "u", "ua", "ub")
+    if first_only:
+        kept = cells.groupBy("t", "cell").agg(F.min(F.struct("id", "a", "b")).alias("f")).select("t", "cell", F.col("f.id").alias("v"), F.col("f.a").alias("va"), F.col("f.b").alias("vb"))
+    else:
+        kept = cells.select("t", "cell", F.col("id").alias("v"), F.col("a").alias("va"), F.col("b").alias("vb"))
+    p, k = probes.alias("p"), kept.alias("k")
+    close = (F.bit_count(F.col("ua").bitwiseXOR(F.col("va"))) <= radius) | (F.bit_count(F.col("ub").bitwiseXOR(F.col("vb"))) <= radius)
+    return p.join(k, (F.col("p.t") == F.col("k.t")) & (F.col("p.cell") == F.col("k.cell")) & (F.col("v") < F.col("u")) & close).select("u", "v")
+
+
+def similar_groups(docs: DataFrame, similarity: float = 0.8, radius: int = 5, rounds: int = 2) -> DataFrame:
+    """(doc_id, group_id): groups of texts alike in their five-word shingles, named by their smallest doc_id.
+
+    Links are pairs within radius bits on either of two SimHash fingerprints of the distinct words, found by multi-index hashing
+    and verified on the shingles' sketch. Copies count once. In each round every text is tried against the first text of each
+    cell it looks up, and what is alike joins that one's group, so that large groups shrink to a few members without their
+    pairs ever being listed; among what then stands for the groups, all pairs are tried. Null ids are left out."""
+    made = written(sketches(docs.where("doc_id is not null")))
+    nodes = cut(made.groupBy("same").agg(F.min(F.struct("doc_id", "a", "b", "sketch")).alias("n")).select("same", F.col("n.doc_id").alias("id"), F.col("n.a").alias("a"), F.col("n.b").alias("b"), F.col("n.sketch").alias("sketch")))
+    rows = nodes.count()
+    left, edges = nodes, None
+    for k in range(rounds + 1):
+        found = cut(alike(candidates(left, radius, rows, first_only=k < rounds), nodes, similarity))
+        edges = found if edges is None else edges.unionByName(found)
+        homes = cut(components(edges))
+        left = cut(nodes.join(homes.where("id <> component"), "id", "left_anti"))
+    group = nodes.join(homes, "id", "left").select("same", F.coalesce("component", "id").alias("group_id"))
+    return made.select("doc_id", "same").join(group, "same").select("doc_id", "group_id")

@@ -208,3 +208,16 @@ def score_toxicity(docs: DataFrame, labels: DataFrame, threshold: float | None =
             yield pa.RecordBatch.from_arrays([batch.column(0), pa.array(p[:, -1]), pa.array(p[:, -1] >= least), pa.array(list(p), pa.list_(pa.float64()))], names=["doc_id", "toxicity", "toxic", "chain"])
 
     return docs.select(F.col("doc_id").cast("long"), F.col("text").cast("string")).mapInArrow(work, "doc_id long, toxicity double, toxic boolean, chain array<double>")
+
+
+def without_toxic(docs: DataFrame, labelled: DataFrame, labels: DataFrame, threshold: float | None = None, **how) -> DataFrame:
+    """The rows of docs, all columns, that a chain learned from labelled and labels does not reject; texts don't move."""
+    chain = fit(labelled, labels, **how)
+    least = chain.cut if threshold is None else threshold
+
+    def work(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        for batch in batches:
+            p = chain.scores(*raw_bytes(text_column(batch)))
+            yield batch.filter(pa.array(p[:, -1] < least))
+
+    return docs.mapInArrow(work, docs.schema)
