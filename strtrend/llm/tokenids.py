@@ -33,6 +33,8 @@ SHARD_BYTES = 16 << 20
 ROUNDS = 6
 MOST_WORDS = 200_000
 HEADER = 16
+#: So many shards' first slots are broadcast; those of more are joined with a shuffle.
+BROADCAST_SHARDS = 1_000_000
 
 
 def _ranges(kind: str, most: int) -> str:
@@ -198,5 +200,7 @@ def read_shards(spark: SparkSession, meta: dict) -> DataFrame:
                         names=["slot", "shard", "byte_offset", "doc_id", "place", "n_tokens", "tokens"],
                     )
 
-    whole = files.select(shard.alias("shard"), "content").join(first, "shard").select("shard", "first", "content")
+    # contents stay where they are read: the table of first slots has a few bytes a shard
+    few = meta["shards"] <= BROADCAST_SHARDS
+    whole = files.select(shard.alias("shard"), "content").join(F.broadcast(first) if few else first, "shard").select("shard", "first", "content")
     return whole.mapInArrow(work, "slot long, shard int, byte_offset long, doc_id long, place int, n_tokens int, tokens binary")
