@@ -79,7 +79,7 @@ def predicted(x: np.ndarray, before: np.ndarray, w: np.ndarray) -> np.ndarray:
 def best_cut(p: np.ndarray, y: np.ndarray) -> float:
     """The threshold of greatest F1 on out-of-fold probabilities; where several do, the middle of the widest gap."""
     if not y.any():
-        return 0.5
+        return 2.0  # nothing to learn from: nothing is toxic
     order = np.argsort(-p, kind="stable")
     hits = np.cumsum(y[order])
     f1 = 2 * hits / (np.arange(1, len(p) + 1) + y.sum())
