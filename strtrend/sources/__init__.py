@@ -8,11 +8,14 @@ from pyspark.sql import Column, DataFrame, SparkSession, Window
 from pyspark.sql import functions as F
 from pyspark.sql.types import LongType, StringType, StructField, StructType, TimestampType
 
+from strtrend import ship
+
 EDGES = StructType([StructField("src", LongType(), False), StructField("dst", LongType(), False)])
 MENTIONS = StructType([StructField("mention_id", StringType(), False), StructField("user", LongType(), False), StructField("topic", StringType(), False), StructField("ts", TimestampType())])
 
 
 def load(spark: SparkSession, sf_dir: str, name: str) -> DataFrame:
+    ship(spark)
     return spark.read.parquet(f"{sf_dir}/{name}.parquet")
 
 
