@@ -101,3 +101,15 @@ def top_over_time(running: DataFrame, by: str, k: int, unit: str = "day") -> Dat
     full = grid.withColumn(by, F.last(by, ignorenulls=True).over(carry)).where(F.col(by).isNotNull())
     place = F.row_number().over(Window.partitionBy("period").orderBy(*order(by))) - 1
     return full.withColumn("place", place).where(F.col("place") < k).select("period", "place", "topic", F.col(by).alias("score"))
+
+
+def recompute_each_batch(batches: list[DataFrame], edges: DataFrame) -> list[DataFrame]:
+    """The multi-pass baseline: scores after each batch of mentions, computed anew from all of them."""
+    from .mentions import count_profile
+    from .scores import score_topics
+
+    out, log = [], None
+    for b in batches:
+        log = b if log is None else log.unionByName(b)
+        out.append(score_topics(edges, count_profile(log)))
+    return out

@@ -160,3 +160,9 @@ def neighbour_replies(mentions: DataFrame, edges: DataFrame, lag: str, late: str
     a = mentions.join(edges, mentions.user == edges.src).select("topic", F.col("dst").alias("nbr"), F.col("ts").alias("t1"), F.col("mention_id").alias("i1")).withWatermark("t1", late)
     b = mentions.select(F.col("topic").alias("topic2"), F.col("user").alias("user2"), F.col("ts").alias("t2"), F.col("mention_id").alias("i2")).withWatermark("t2", late)
     return a.join(b, F.expr(f"topic = topic2 and nbr = user2 and t2 > t1 and t2 <= t1 + interval {lag}")).select("topic", "i1", "i2")
+
+
+def throughput(query: StreamingQuery) -> float:
+    """Mentions per second over the micro-batches of a query that has run."""
+    done = [p for p in query.recentProgress if p["numInputRows"]]
+    return sum(p["numInputRows"] for p in done) / max(1e-9, sum(p["durationMs"]["triggerExecution"] for p in done) / 1000)
