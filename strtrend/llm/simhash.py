@@ -144,7 +144,7 @@ def _spread(x: np.ndarray) -> np.ndarray:
 def alike(pairs: DataFrame, nodes: DataFrame, similarity: float) -> DataFrame:
     """The (u, v) of pairs whose sketches tell a Jaccard similarity of at least that much."""
     s = nodes.select("id", "sketch")
-    both = pairs.distinct().join(s.toDF("u", "su"), "u").join(s.toDF("v", "sv"), "v").select("u", "v", "su", "sv")
+    both = pairs.join(s.toDF("u", "su"), "u").join(s.toDF("v", "sv"), "v").select("u", "v", "su", "sv")
 
     def work(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for batch in batches:
@@ -163,46 +163,56 @@ def _segments(radius: int, rows: int) -> int:
     return m if rows <= 1 << (64 // m + 7) else max(1, -(-(radius + 1) // 3))
 
 
-def _cells(nodes: DataFrame, segments: int) -> tuple[DataFrame, int]:
-    bits = -(-64 // segments)
-    mask = F.lit((1 << bits) - 1) if bits < 64 else F.lit(-1)
-    at = [F.struct(F.lit(f * segments + s).alias("t"), F.shiftrightunsigned(c, s * bits).bitwiseAND(mask).alias("cell")) for f, c in enumerate(("a", "b")) for s in range(segments)]
-    return nodes.select("id", "a", "b", F.explode(F.array(*at)).alias("c")).select("id", "a", "b", "c.t", "c.cell"), bits
-
+def candidates(nodes: DataFrame, radius: int, rows: int, prints: tuple[str, ...], first_only: bool) -> DataFrame:
+    """(u, v) with v < u that differ in at most radius bits of one of the fingerprint columns.
 
-def candidates(nodes: DataFrame, radius: int, rows: int, first_only: bool) -> DataFrame:
-    """(u, v) with v < u and one of the two fingerprints within radius: all of them, or, with first_only, those with the
-    first text of each cell looked up, which are at most one a lookup."""
+    All of them; or, with first_only, of the first texts of the cells that u looks up (at most one a lookup) the smallest and
+    the nearest. A row is three numbers: the table and cell, the id, the fingerprint."""
     segments = _segments(radius, rows)
-    cells, bits = _cells(nodes, segments)
-    near = radius // segments
+    bits, near = -(-64 // segments), radius // segments
+    mask = F.lit((1 << bits) - 1) if bits < 64 else F.lit(-1)
     ball = [0] + [sum(1 << i for i in flips) for k in range(1, near + 1) for flips in combinations(range(bits), k)]
-    probes = cells.select("t", F.explode(F.array(*map(F.lit, ball))).alias("flip"), "cell", F.col("id").alias("u"), F.col("a").alias("ua"), F.col("b").alias("ub"))
-    probes = probes.select("t", F.col("cell").bitwiseXOR(F.col("flip")).alias("cell"), "u", "ua", "ub")
+    at = F.array(*(F.struct(F.lit(f * segments + s).alias("t"), F.shiftrightunsigned(c, s * bits).bitwiseAND(mask).alias("cell"), F.col(c).alias("fp")) for f, c in enumerate(prints) for s in range(segments)))
+    cells = nodes.select("id", F.explode(at).alias("c")).select("id", "c.t", "c.cell", "c.fp")
+
+    def key(cell):
+        # tables are told apart within the one number; segments of more than 58 bits are hashed to make room
+        return F.shiftleft(cell, 5).bitwiseOR(F.col("t").cast("long")) if bits <= 58 else F.xxhash64(cell, "t")
+
+    probes = cells.select(F.explode(F.array(*map(F.lit, ball))).alias("flip"), "t", "cell", F.col("id").alias("u"), F.col("fp").alias("x"))
+    probes = probes.select(key(F.col("cell").bitwiseXOR(F.col("flip"))).alias("k"), "u", "x")
+    kept = cells.select(key(F.col("cell")).alias("k"), F.col("id").alias("v"), F.col("fp").alias("y"))
     if first_only:
-        kept = cells.groupBy("t", "cell").agg(F.min(F.struct("id", "a", "b")).alias("f")).select("t", "cell", F.col("f.id").alias("v"), F.col("f.a").alias("va"), F.col("f.b").alias("vb"))
-    else:
-        kept = cells.select("t", "cell", F.col("id").alias("v"), F.col("a").alias("va"), F.col("b").alias("vb"))
-    p, k = probes.alias("p"), kept.alias("k")
-    close = (F.bit_count(F.col("ua").bitwiseXOR(F.col("va"))) <= radius) | (F.bit_count(F.col("ub").bitwiseXOR(F.col("vb"))) <= radius)
-    return p.join(k, (F.col("p.t") == F.col("k.t")) & (F.col("p.cell") == F.col("k.cell")) & (F.col("v") < F.col("u")) & close).select("u", "v")
+        kept = kept.groupBy("k").agg(F.min(F.struct("v", "y")).alias("f")).select("k", F.col("f.v").alias("v"), F.col("f.y").alias("y"))
+    apart = F.bit_count(F.col("x").bitwiseXOR(F.col("y")))
+    p, q = probes.alias("p"), kept.alias("q")
+    found = p.join(q, (F.col("p.k") == F.col("q.k")) & (F.col("v") < F.col("u")) & (apart <= radius))
+    if not first_only:
+        return found.select("u", "v").distinct()
+    best = found.groupBy("u").agg(F.min("v").alias("first"), F.min(F.struct(apart.alias("d"), F.col("v"))).alias("n"))
+    return best.select("u", F.explode(F.array_distinct(F.array("first", "n.v"))).alias("v"))
+
+
+#: Rounds of the contraction: the fingerprints looked up, and whether only the first text of a cell is tried.
+ROUNDS = ((("a",), True), (("b",), True), (("a", "b"), False))
 
 
-def similar_groups(docs: DataFrame, similarity: float = 0.8, radius: int = 5, rounds: int = 2) -> DataFrame:
+def similar_groups(docs: DataFrame, similarity: float = 0.8, radius: int = 5, rounds=ROUNDS) -> DataFrame:
     """(doc_id, group_id): groups of texts alike in their five-word shingles, named by their smallest doc_id.
 
     Links are pairs within radius bits on either of two SimHash fingerprints of the distinct words, found by multi-index hashing
-    and verified on the shingles' sketch. Copies count once. In each round every text is tried against the first text of each
-    cell it looks up, and what is alike joins that one's group, so that large groups shrink to a few members without their
-    pairs ever being listed; among what then stands for the groups, all pairs are tried. Null ids are left out."""
+    and verified on the shingles' sketch. Copies count once. In the first rounds a text is tried against the first texts of
+    the cells it looks up, and joins the group of one it is alike, so that large groups shrink to a few members without their
+    pairs ever being listed. In the last round all pairs of what then stands for the groups are tried: no two of the texts
+    that name groups are linked. Null ids are left out."""
     made = written(sketches(docs.where("doc_id is not null")))
     nodes = cut(made.groupBy("same").agg(F.min(F.struct("doc_id", "a", "b", "sketch")).alias("n")).select("same", F.col("n.doc_id").alias("id"), F.col("n.a").alias("a"), F.col("n.b").alias("b"), F.col("n.sketch").alias("sketch")))
     rows = nodes.count()
     left, edges = nodes, None
-    for k in range(rounds + 1):
-        found = cut(alike(candidates(left, radius, rows, first_only=k < rounds), nodes, similarity))
+    for prints, first_only in rounds:
+        found = cut(alike(candidates(left, radius, rows, prints, first_only), nodes, similarity))
         edges = found if edges is None else edges.unionByName(found)
         homes = cut(components(edges))
-        left = cut(nodes.join(homes.where("id <> component"), "id", "left_anti"))
+        left = nodes.join(homes.where("id <> component"), "id", "left_anti")
     group = nodes.join(homes, "id", "left").select("same", F.coalesce("component", "id").alias("group_id"))
     return made.select("doc_id", "same").join(group, "same").select("doc_id", "group_id")
