@@ -29,7 +29,7 @@ from .common import text_column
 from .tokencount import WHITE
 
 SEQ_LEN = 512
-SHARD_BYTES = 16 << 20
+SHARD_BYTES = 8 << 20
 ROUNDS = 6
 MOST_WORDS = 200_000
 HEADER = 16

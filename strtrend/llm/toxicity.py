@@ -115,7 +115,7 @@ class Chain:
         seen = [np.zeros(0, np.int64)]
         for first, piece, offsets in batches_of_texts(data, at, whole_words=True):
             row, bucket = buckets(piece, offsets)
-            f = self.column[bucket]
+            f = self.column[bucket].astype(np.int64)
             keep = f >= 0
             seen.append(np.unique((row[keep] + first) * self.width + f[keep]))
         cell = np.unique(np.concatenate(seen))
@@ -141,7 +141,7 @@ def train(texts: list[np.ndarray], labels: dict[str, np.ndarray], flag: str) ->
     gain[(pos + neg) < 4] = 0
     best = np.argsort(-gain, kind="stable")[:KEPT]
     best = best[gain[best] > 0]
-    column = np.full(BUCKETS, -1, np.int64)
+    column = np.full(BUCKETS, -1, np.int16)
     column[best] = np.arange(len(best))
     x = np.zeros((n, len(best)), np.float32)
     f = column[cell]
