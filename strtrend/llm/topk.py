@@ -19,8 +19,8 @@ from pyspark.sql import DataFrame, Window
 from pyspark.sql import functions as F
 
 BLOCK_ROWS = 4096
-#: Groups over which candidate blocks are dealt; each query block is sent once to each.
-GROUPS = 64
+#: Candidate blocks are dealt over groups of about so many, over MIN_GROUPS at least; each query block goes once to each group.
+GROUP_BLOCKS, MIN_GROUPS = 4, 64
 QUERY_ROWS = 512
 #: Fractions of the lists read before the bounds are looked at.
 STEPS = (0.06, 0.12, 0.25, 0.5, 1.0)
@@ -121,11 +121,12 @@ def top_k(vectors: DataFrame, queries: str, k: int = 5, scale: float = 256.0) ->
     queries: SQL condition that marks query rows of vectors (vec_id, embedding). Components become floor(scale * x). A row is no
     candidate of its own id. Vectors that are null or hold null or non-finite components take no part, neither do null ids;
     vectors of other lengths are never compared; fewer than k candidates: all. Repeated vec_ids are candidates each."""
-    n_queries = vectors.where(queries).count()
+    n_queries, n = vectors.agg(F.count(F.when(F.expr(queries), 1)), F.count("*")).first()
+    groups = max(MIN_GROUPS, -(-n // (GROUP_BLOCKS * BLOCK_ROWS)))
     q_parts = max(1, -(-n_queries // QUERY_ROWS))
-    c = blocks(vectors, BLOCK_ROWS, scale).withColumn("g", F.pmod(F.xxhash64("ids"), F.lit(GROUPS)).cast("int"))
+    c = blocks(vectors, BLOCK_ROWS, scale).withColumn("g", F.pmod(F.xxhash64("ids"), F.lit(groups)).cast("int"))
     q = blocks(vectors.where(queries).select("vec_id", "embedding").repartition(q_parts), QUERY_ROWS, scale)
-    q = q.select(F.col("dim").alias("q_dim"), F.col("ids").alias("q_ids"), F.col("data").alias("q_data"), F.explode(F.sequence(F.lit(0), F.lit(GROUPS - 1))).alias("q_g"))
+    q = q.select(F.col("dim").alias("q_dim"), F.col("ids").alias("q_ids"), F.col("data").alias("q_data"), F.explode(F.sequence(F.lit(0), F.lit(groups - 1))).alias("q_g"))
 
     def work(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for batch in batches:
