@@ -17,7 +17,9 @@ def inject(edges: DataFrame, n_fake: int, inner_density: float = 0.5, attack_edg
     coin = F.conv(F.substring(F.md5(F.concat_ws("|", F.lit(str(seed)), "src", "dst")), 1, 8), 16, 10).cast("double") / F.lit(4294967296.0)
     inner = a.join(b, F.col("src") != F.col("dst")).where(coin < inner_density)
     real = (users or edges.select(F.explode(F.array("src", "dst")).alias("user")).distinct()).select("user")
-    numbered = real.select("user", (F.row_number().over(Window.orderBy(F.md5(F.col("user").cast("string")), "user")) - 1).alias("n")).where(F.col("n") < n_fake * attack_edges)
+    by = F.md5(F.col("user").cast("string")), F.col("user")
+    few = real.orderBy(*by).limit(n_fake * attack_edges)  # a heap per task; only these few are numbered
+    numbered = few.select("user", (F.row_number().over(Window.orderBy(*by)) - 1).alias("n"))
     attack = numbered.select((F.lit(FIRST_FAKE) + F.floor(F.col("n") / attack_edges)).cast("long").alias("src"), F.col("user").alias("dst"))
     return edges.select("src", "dst").unionByName(inner).unionByName(attack)
 
