@@ -654,10 +654,28 @@ def group_ranks(spark: SparkSession, second: tuple[float, float], steps: int = 5
     return ranking.group_mean_rank(r, groups)
 
 
+def balanced_rate(spark: SparkSession, q: float, rounds: int = 7, steps: int = 5, repeat: str = "first_only", seed: int = 0) -> float:
+    """The external rate at which topics of peer rate q are as popular as those at (0.1, 0.1)."""
+    e = simulate.grow_graph(spark, seed=seed).persist()
+
+    def gap(p: float) -> float:
+        log = simulate.cascade(e, simulate.two_groups(spark, 50, (0.1, 0.1), (p, q)), 50, steps, seed, repeat)
+        r = ranking.rank_all(scores.popularity(counts(log)), ("f",))
+        second = F.when(F.col("topic").cast("int") >= 25, F.col("rank_f"))
+        return r.agg(F.avg(second) - F.avg(F.when(second.isNull(), F.col("rank_f")))).first()[0]
+
+    found = simulate.calibrate(gap, 0.01, 0.4, rounds)
+    e.unpersist()
+    return found
+
+
 @query()
 def cascade_table2(spark, d):
-    # external rates at which both groups are equally popular, found by simulate.calibrate
-    return group_ranks(spark, (0.062, 0.15)).withColumn("q", F.lit(0.15)).unionByName(group_ranks(spark, (0.141, 0.054)).withColumn("q", F.lit(0.054)))
+    out = None
+    for q in (0.15, 0.054):
+        row = group_ranks(spark, (balanced_rate(spark, q), q)).withColumn("q", F.lit(q))
+        out = row if out is None else out.unionByName(row)
+    return out
 
 
 @query()

@@ -52,9 +52,10 @@ def test_first_table_shape(spark):
 
 
 def test_second_table_shape(spark):
-    a = {r.category: r for r in workloads.group_ranks(spark, (0.062, 0.15)).collect()}
-    b = {r.category: r for r in workloads.group_ranks(spark, (0.141, 0.054)).collect()}
-    assert a["first"].mean_g > a["second"].mean_g and b["first"].mean_g < b["second"].mean_g
+    for q, sign in ((0.15, 1), (0.054, -1)):
+        r = {x.category: x for x in workloads.group_ranks(spark, (workloads.balanced_rate(spark, q), q)).collect()}
+        assert abs(r["first"].mean_f - r["second"].mean_f) < 6
+        assert sign * (r["first"].mean_g - r["second"].mean_g) > 3
 
 
 def test_cascade_modes(spark):
