@@ -198,7 +198,8 @@ def remove_repeats(docs: DataFrame, length: int = LENGTH, segment: int = SEGMENT
     low = F.bit_count(F.col("bits").bitwiseAND(-F.col("bits")) - 1).cast("int")
     high = F.floor(F.log2(F.col("bits").cast("double"))).cast("int")
     part = by_array.unionByName(by_key).select("core", "l", "r", low.alias("lo"), high.alias("hi"))
-    found = whole.unionByName(part).groupBy("core", "l", "r").agg(F.min("lo").alias("lo"), F.max("hi").alias("hi"))
+    # a table of its own: both sides of the join below are then dealt by exchanges that can be split where a context is frequent
+    found = cut(whole.unionByName(part).groupBy("core", "l", "r").agg(F.min("lo").alias("lo"), F.max("hi").alias("hi")))
     spans = members.join(found, ["core", "l", "r"]).select("ref", F.struct((F.col("at") - F.col("hi")).alias("begin"), (F.col("at") - F.col("lo") + length).alias("end")).alias("s"))
     per_text = spans.groupBy("ref").agg(F.collect_set("s").alias("s"))
 
