@@ -86,24 +86,36 @@ def near_duplicates(docs: DataFrame, width: int = 3, radius: int = 3, segments:
 
 # Groups of texts whose five-word shingles are alike, for a pipeline stage. ------------------------------------------------
 
-#: Bins of the sketch that verifies a link, and the words of its shingles.
-BINS, SHINGLE = 256, 5
-EMPTY = 255
+#: Words of a shingle. Least hashes of a text's set of shingles: BANDS lookup keys of ROWS least hashes each. A pair of similarity
+#: 0.8 shares no key in (1 - 0.8 ** 5) ** 24 = 0.00007 of cases, whether words were added, cut or edited.
+SHINGLE, BANDS, ROWS = 5, 24, 5
+MINS = BANDS * ROWS
+_PERMUTE = np.random.default_rng(SEED).integers(0, 1 << 32, (2, MINS), np.uint32) | np.array([[1], [0]], np.uint32)
+
+
+def shingles(words: np.ndarray) -> np.ndarray:
+    """The set of hashed word shingles of a text, sorted; a text of fewer words is one shingle."""
+    return np.unique(_spread(run_hashes(words, min(SHINGLE, len(words))))) if len(words) else words
+
+
+def least_hashes(sets: list[np.ndarray]) -> np.ndarray:
+    """(sets, MINS): the least value of each set, none of them empty, under each permutation."""
+    x = (np.concatenate(sets) >> np.uint64(32)).astype(np.uint32)
+    at = np.cumsum([0, *map(len, sets[:-1])])
+    return np.stack([np.minimum.reduceat((x ^ c) * a, at) for a, c in _PERMUTE.T], axis=1)
+
+
+def band_keys(mins: np.ndarray) -> np.ndarray:
+    """(sets, BANDS) lookup keys."""
+    out = np.broadcast_to(np.arange(BANDS, dtype=np.uint64), (len(mins), BANDS))
+    for i in range(ROWS):
+        out = _spread(out * np.uint64(0x9E3779B97F4A7C15) + mins[:, i::ROWS])
+    return out.view(np.int64)
 
 
 def sketches(docs: DataFrame) -> DataFrame:
-    """(doc_id, same BINARY: digest of the words, a BIGINT, b BIGINT: two SimHash fingerprints of the distinct words, sketch
-    BINARY: one-permutation MinHash of the word shingles) of each row."""
-
-    def bits(hashes: np.ndarray, ends: np.ndarray) -> np.ndarray:
-        out = np.zeros(len(ends) - 1, np.uint64)
-        for i in range(len(out)):
-            h = hashes[ends[i] : ends[i + 1]]
-            ones = np.zeros(64, np.int64)
-            for j in range(0, len(h), BLOCK):
-                ones += np.unpackbits(h[j : j + BLOCK].view(np.uint8).reshape(-1, 8), axis=1, bitorder="little").sum(axis=0, dtype=np.uint32)
-            out[i] = np.packbits(2 * ones > len(h), bitorder="little").view("<u8")[0]
-        return out.view(np.int64)
+    """(doc_id, same BINARY: digest of the words, n: size of the set of word shingles, keys: lookup keys, none without words,
+    sketch BINARY: a byte of each least hash) of each row."""
 
     def work(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for batch in batches:
@@ -111,28 +123,20 @@ def sketches(docs: DataFrame) -> DataFrame:
             data, at = raw_bytes(text)
             for lo, hi in runs_of_rows(at):
                 words, ends = word_hashes(data[at[lo] : at[hi]], at[lo : hi + 1] - at[lo])
-                row = np.repeat(np.arange(hi - lo), np.diff(ends))
-                order = np.lexsort((words, row))
-                w, r = words[order], row[order]
-                new = np.r_[True, (w[1:] != w[:-1]) | (r[1:] != r[:-1])] if len(w) else np.zeros(0, bool)
-                w, counts = w[new], np.concatenate([[0], np.cumsum(np.bincount(r[new], minlength=hi - lo))])
-                a = bits(_spread(w), counts)
-                b = bits(_spread(w ^ np.uint64(0x5851F42D4C957F2D)), counts)
-                same, marks = [], []
+                same, sets = [], []
                 for i in range(hi - lo):
                     own = words[ends[i] : ends[i + 1]]
-                    runs = _spread(run_hashes(own, min(SHINGLE, len(own)))) if len(own) else own
                     # without any word, the text itself tells copies apart
                     same.append(hashlib.md5(own.tobytes() if len(own) else data[at[lo + i] : at[lo + i + 1]].tobytes()).digest())
-                    bins = np.full(BINS, EMPTY, np.uint8)
-                    value = np.full(BINS, np.iinfo(np.uint64).max, np.uint64)
-                    np.minimum.at(value, (runs >> np.uint64(56)).astype(np.int64), runs & np.uint64((1 << 56) - 1))
-                    full = value != np.iinfo(np.uint64).max
-                    bins[full] = _spread(value[full]) % np.uint64(EMPTY)
-                    marks.append(bins.tobytes())
-                yield pa.RecordBatch.from_arrays([batch.column(0).slice(lo, hi - lo), pa.array(same, pa.binary()), pa.array(a), pa.array(b), pa.array(marks, pa.binary())], names=["doc_id", "same", "a", "b", "sketch"])
+                    sets.append(shingles(own))
+                n = np.array([len(x) for x in sets])
+                mins = least_hashes([x for x in sets if len(x)]) if n.any() else np.zeros((0, MINS), np.uint32)
+                keys = pa.ListArray.from_arrays(pa.array(np.concatenate([[0], np.cumsum((n > 0) * BANDS)]).astype(np.int32)), pa.array(band_keys(mins).ravel()))
+                marks = np.zeros((hi - lo, MINS), np.uint8)
+                marks[n > 0] = (mins * np.uint32(0x9E3779B1)) >> np.uint32(24)
+                yield pa.RecordBatch.from_arrays([batch.column(0).slice(lo, hi - lo), pa.array(same, pa.binary()), pa.array(n), keys, pa.array([x.tobytes() for x in marks], pa.binary())], names=["doc_id", "same", "n", "keys", "sketch"])
 
-    return docs.select(F.col("doc_id").cast("long"), F.col("text").cast("string")).mapInArrow(work, "doc_id long, same binary, a long, b long, sketch binary")
+    return docs.select(F.col("doc_id").cast("long"), F.col("text").cast("string")).mapInArrow(work, "doc_id long, same binary, n long, keys array<long>, sketch binary")
 
 
 def _spread(x: np.ndarray) -> np.ndarray:
@@ -148,69 +152,41 @@ def alike(pairs: DataFrame, nodes: DataFrame, similarity: float) -> DataFrame:
 
     def work(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for batch in batches:
-            x, y = (np.frombuffer(b"".join(batch.column(i).to_pylist()), np.uint8).reshape(-1, BINS) for i in (2, 3))
-            used = ((x != EMPTY) | (y != EMPTY)).sum(1)
-            hits = ((x == y) & (x != EMPTY)).sum(1) / np.maximum(used, 1)
-            chance = 1 / EMPTY  # bins that differ agree by accident so often
-            yield batch.select([0, 1]).filter(pa.array((hits - chance) / (1 - chance) >= similarity))
+            x, y = (np.frombuffer(b"".join(batch.column(i).to_pylist()), np.uint8).reshape(-1, MINS) for i in (2, 3))
+            yield batch.select([0, 1]).filter(pa.array((x == y).mean(1) >= similarity))
 
     return both.mapInArrow(work, "u long, v long")
 
 
-def _segments(radius: int, rows: int) -> int:
-    """As few segments as keep cells nearly empty; the links found are the same for any number."""
-    m = max(1, -(-(radius + 1) // 2))  # balls of one flip
-    return m if rows <= 1 << (64 // m + 7) else max(1, -(-(radius + 1) // 3))
-
-
-def candidates(nodes: DataFrame, radius: int, rows: int, prints: tuple[str, ...], first_only: bool) -> DataFrame:
-    """(u, v) with v < u that differ in at most radius bits of one of the fingerprint columns.
-
-    All of them; or, with first_only, of the first texts of the cells that u looks up (at most one a lookup) the smallest and
-    the nearest. A row is three numbers: the table and cell, the id, the fingerprint."""
-    segments = _segments(radius, rows)
-    bits, near = -(-64 // segments), radius // segments
-    mask = F.lit((1 << bits) - 1) if bits < 64 else F.lit(-1)
-    ball = [0] + [sum(1 << i for i in flips) for k in range(1, near + 1) for flips in combinations(range(bits), k)]
-    at = F.array(*(F.struct(F.lit(f * segments + s).alias("t"), F.shiftrightunsigned(c, s * bits).bitwiseAND(mask).alias("cell"), F.col(c).alias("fp")) for f, c in enumerate(prints) for s in range(segments)))
-    cells = nodes.select("id", F.explode(at).alias("c")).select("id", "c.t", "c.cell", "c.fp")
-
-    def key(cell):
-        # tables are told apart within the one number; segments of more than 58 bits are hashed to make room
-        return F.shiftleft(cell, 5).bitwiseOR(F.col("t").cast("long")) if bits <= 58 else F.xxhash64(cell, "t")
-
-    probes = cells.select(F.explode(F.array(*map(F.lit, ball))).alias("flip"), "t", "cell", F.col("id").alias("u"), F.col("fp").alias("x"))
-    probes = probes.select(key(F.col("cell").bitwiseXOR(F.col("flip"))).alias("k"), "u", "x")
-    kept = cells.select(key(F.col("cell")).alias("k"), F.col("id").alias("v"), F.col("fp").alias("y"))
+def candidates(nodes: DataFrame, similarity: float, first_only: bool) -> DataFrame:
+    """(u, v) with v < u that share a lookup key and whose sets' sizes allow the similarity: all of them, or with first_only
+    those whose v is the first text of a key."""
+    cells = nodes.select("id", "n", F.explode("keys").alias("k"))
+    p = cells.toDF("u", "x", "k")
     if first_only:
-        kept = kept.groupBy("k").agg(F.min(F.struct("v", "y")).alias("f")).select("k", F.col("f.v").alias("v"), F.col("f.y").alias("y"))
-    apart = F.bit_count(F.col("x").bitwiseXOR(F.col("y")))
-    p, q = probes.alias("p"), kept.alias("q")
-    found = p.join(q, (F.col("p.k") == F.col("q.k")) & (F.col("v") < F.col("u")) & (apart <= radius))
-    if not first_only:
-        return found.select("u", "v").distinct()
-    best = found.groupBy("u").agg(F.min("v").alias("first"), F.min(F.struct(apart.alias("d"), F.col("v"))).alias("n"))
-    return best.select("u", F.explode(F.array_distinct(F.array("first", "n.v"))).alias("v"))
+        q = cells.groupBy("k").agg(F.min(F.struct("id", "n")).alias("f")).select(F.col("f.id").alias("v"), F.col("f.n").alias("y"), "k")
+    else:
+        q = cells.toDF("v", "y", "k")
+    near = F.least("x", "y") >= F.greatest("x", "y") * F.lit(similarity)
+    return p.join(q, "k").where((F.col("v") < F.col("u")) & near).select("u", "v").distinct()
 
 
-#: Rounds of the contraction: the fingerprints looked up, and whether only the first text of a cell is tried.
-ROUNDS = ((("a",), True), (("b",), True), (("a", "b"), False))
+#: Rounds of the contraction: whether only the first text of a key is tried.
+ROUNDS = (True, False)
 
 
-def similar_groups(docs: DataFrame, similarity: float = 0.8, radius: int = 5, rounds=ROUNDS) -> DataFrame:
+def similar_groups(docs: DataFrame, similarity: float = 0.8, rounds=ROUNDS) -> DataFrame:
     """(doc_id, group_id): groups of texts alike in their five-word shingles, named by their smallest doc_id.
 
-    Links are pairs within radius bits on either of two SimHash fingerprints of the distinct words, found by multi-index hashing
-    and verified on the shingles' sketch. Copies count once. In the first rounds a text is tried against the first texts of
-    the cells it looks up, and joins the group of one it is alike, so that large groups shrink to a few members without their
-    pairs ever being listed. In the last round all pairs of what then stands for the groups are tried: no two of the texts
-    that name groups are linked. Null ids are left out."""
+    Links are pairs that share a lookup key, verified on the shingles' sketch. Copies count once. In the first round a text is
+    tried against the first texts of its keys, and joins the group of one it is alike, so that large groups shrink to a few
+    members without their pairs ever being listed. In the last round all pairs of what then stands for the groups are tried:
+    no two of the texts that name groups are linked. Null ids are left out."""
     made = written(sketches(docs.where("doc_id is not null")))
-    nodes = cut(made.groupBy("same").agg(F.min(F.struct("doc_id", "a", "b", "sketch")).alias("n")).select("same", F.col("n.doc_id").alias("id"), F.col("n.a").alias("a"), F.col("n.b").alias("b"), F.col("n.sketch").alias("sketch")))
-    rows = nodes.count()
+    nodes = cut(made.groupBy("same").agg(F.min(F.struct("doc_id", "n", "keys", "sketch")).alias("f")).select("same", F.col("f.doc_id").alias("id"), "f.n", "f.keys", "f.sketch"))
     left, edges = nodes, None
-    for prints, first_only in rounds:
-        found = cut(alike(candidates(left, radius, rows, prints, first_only), nodes, similarity))
+    for first_only in rounds:
+        found = cut(alike(candidates(left, similarity, first_only), nodes, similarity))
         edges = found if edges is None else edges.unionByName(found)
         homes = cut(components(edges))
         left = nodes.join(homes.where("id <> component"), "id", "left_anti")
