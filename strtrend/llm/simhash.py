@@ -14,7 +14,7 @@ from itertools import combinations
 import numpy as np
 import pyarrow as pa
 import xxhash
-from pyspark.sql import DataFrame
+from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
 from .common import components, cut, raw_bytes, runs_of_rows, text_column, written
@@ -114,7 +114,7 @@ def band_keys(mins: np.ndarray) -> np.ndarray:
 
 
 def sketches(docs: DataFrame) -> DataFrame:
-    """(doc_id, same BINARY: digest of the words, n: size of the set of word shingles, keys: lookup keys, none without words,
+    """(doc_id, raw: digest of the text, same BINARY: digest of the words, n: size of the set of word shingles, keys: lookup keys, none without words,
     sketch BINARY: a byte of each least hash) of each row."""
 
     def work(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
@@ -123,20 +123,22 @@ def sketches(docs: DataFrame) -> DataFrame:
             data, at = raw_bytes(text)
             for lo, hi in runs_of_rows(at):
                 words, ends = word_hashes(data[at[lo] : at[hi]], at[lo : hi + 1] - at[lo])
-                same, sets = [], []
+                raw, same, sets = [], [], []
                 for i in range(hi - lo):
                     own = words[ends[i] : ends[i + 1]]
+                    whole = hashlib.md5(data[at[lo + i] : at[lo + i + 1]].tobytes())
+                    raw.append(whole.hexdigest())
                     # without any word, the text itself tells copies apart
-                    same.append(hashlib.md5(own.tobytes() if len(own) else data[at[lo + i] : at[lo + i + 1]].tobytes()).digest())
+                    same.append(hashlib.md5(own.tobytes()).digest() if len(own) else whole.digest())
                     sets.append(shingles(own))
                 n = np.array([len(x) for x in sets])
                 mins = least_hashes([x for x in sets if len(x)]) if n.any() else np.zeros((0, MINS), np.uint32)
                 keys = pa.ListArray.from_arrays(pa.array(np.concatenate([[0], np.cumsum((n > 0) * BANDS)]).astype(np.int32)), pa.array(band_keys(mins).ravel()))
                 marks = np.zeros((hi - lo, MINS), np.uint8)
                 marks[n > 0] = (mins * np.uint32(0x9E3779B1)) >> np.uint32(24)
-                yield pa.RecordBatch.from_arrays([batch.column(0).slice(lo, hi - lo), pa.array(same, pa.binary()), pa.array(n), keys, pa.array([x.tobytes() for x in marks], pa.binary())], names=["doc_id", "same", "n", "keys", "sketch"])
+                yield pa.RecordBatch.from_arrays([batch.column(0).slice(lo, hi - lo), pa.array(raw), pa.array(same, pa.binary()), pa.array(n), keys, pa.array([x.tobytes() for x in marks], pa.binary())], names=["doc_id", "raw", "same", "n", "keys", "sketch"])
 
-    return docs.select(F.col("doc_id").cast("long"), F.col("text").cast("string")).mapInArrow(work, "doc_id long, same binary, n long, keys array<long>, sketch binary")
+    return docs.select(F.col("doc_id").cast("long"), F.col("text").cast("string")).mapInArrow(work, "doc_id long, raw string, same binary, n long, keys array<long>, sketch binary")
 
 
 def _spread(x: np.ndarray) -> np.ndarray:
@@ -145,15 +147,41 @@ def _spread(x: np.ndarray) -> np.ndarray:
     return x ^ (x >> np.uint64(33))
 
 
-def alike(pairs: DataFrame, nodes: DataFrame, similarity: float) -> DataFrame:
-    """The (u, v) of pairs whose sketches tell a Jaccard similarity of at least that much."""
+#: Standard errors below the wanted similarity at which a sketch still lets a pair through to the comparison of its texts.
+SLACK = 5
+
+
+def maybe_alike(pairs: DataFrame, nodes: DataFrame, similarity: float) -> DataFrame:
+    """The (u, v) of pairs that their sketches don't show to be far below that similarity."""
     s = nodes.select("id", "sketch")
     both = pairs.join(s.toDF("u", "su"), "u").join(s.toDF("v", "sv"), "v").select("u", "v", "su", "sv")
+    least = similarity - SLACK * (similarity * (1 - similarity) / MINS) ** 0.5
 
     def work(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for batch in batches:
             x, y = (np.frombuffer(b"".join(batch.column(i).to_pylist()), np.uint8).reshape(-1, MINS) for i in (2, 3))
-            yield batch.select([0, 1]).filter(pa.array((x == y).mean(1) >= similarity))
+            yield batch.select([0, 1]).filter(pa.array((x == y).mean(1) >= least))
+
+    return both.mapInArrow(work, "u long, v long")
+
+
+def alike(pairs: DataFrame, texts: DataFrame, similarity: float) -> DataFrame:
+    """The (u, v) of pairs whose texts (id, text) have that Jaccard similarity of their sets of shingles, counted exactly."""
+    both = pairs.join(texts.toDF("u", "a"), "u").join(texts.toDF("v", "b"), "v").select("u", "v", "a", "b")
+
+    def sets(batch: pa.RecordBatch, name: str) -> Iterator[np.ndarray]:
+        data, at = raw_bytes(text_column(batch, name))
+        for lo, hi in runs_of_rows(at):
+            words, ends = word_hashes(data[at[lo] : at[hi]], at[lo : hi + 1] - at[lo])
+            yield from (shingles(words[x:y]) for x, y in zip(ends[:-1], ends[1:], strict=True))
+
+    def work(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        for batch in batches:
+            kept = []
+            for x, y in zip(sets(batch, "a"), sets(batch, "b"), strict=True):
+                both = len(np.intersect1d(x, y, assume_unique=True))
+                kept.append(both / max(1, len(x) + len(y) - both) >= similarity)
+            yield batch.select([0, 1]).filter(pa.array(kept, pa.bool_()))
 
     return both.mapInArrow(work, "u long, v long")
 
@@ -178,17 +206,32 @@ ROUNDS = (True, False)
 def similar_groups(docs: DataFrame, similarity: float = 0.8, rounds=ROUNDS) -> DataFrame:
     """(doc_id, group_id): groups of texts alike in their five-word shingles, named by their smallest doc_id.
 
-    Links are pairs that share a lookup key, verified on the shingles' sketch. Copies count once. In the first round a text is
-    tried against the first texts of its keys, and joins the group of one it is alike, so that large groups shrink to a few
-    members without their pairs ever being listed. In the last round all pairs of what then stands for the groups are tried:
-    no two of the texts that name groups are linked. Null ids are left out."""
-    made = written(sketches(docs.where("doc_id is not null")))
-    nodes = cut(made.groupBy("same").agg(F.min(F.struct("doc_id", "n", "keys", "sketch")).alias("f")).select("same", F.col("f.doc_id").alias("id"), "f.n", "f.keys", "f.sketch"))
+    Links are pairs that share a lookup key and have the similarity, counted exactly; sketches only spare texts far below it the
+    comparison. Copies count once. In the first round a text is tried against the first texts of its keys, and joins the
+    group of one it is alike, so that large groups shrink to a few members without their pairs ever being listed. In the last
+    round all pairs of what then stands for the groups are tried: no two of the texts that name groups are linked. Null ids
+    are left out."""
+    raw = F.md5(F.coalesce(F.col("text").cast("string"), F.lit("")).cast("binary"))
+    known = docs.where("doc_id is not null").select(F.col("doc_id").cast("long"), F.col("text").cast("string"))
+    made = written(sketches(known))
+    first = F.min(F.struct("doc_id", "raw", "n", "keys", "sketch")).alias("f")
+    nodes = cut(made.groupBy("same").agg(first).select(_node("same").alias("id"), F.col("f.doc_id").alias("doc_id"), "f.raw", "f.n", "f.keys", "f.sketch"))
+    # texts of the nodes that share a key with another, once each
+    keyed = nodes.select("id", F.explode("keys").alias("k"))
+    shared = keyed.groupBy("k").agg(F.count("*").alias("many")).where("many > 1").select("k")
+    some = nodes.select("id", "doc_id", "raw").join(keyed.join(shared, "k").select("id").distinct(), "id")
+    texts = written(known.withColumn("raw", raw).join(some, ["doc_id", "raw"]).select("id", "text").dropDuplicates(["id"]))
     left, edges = nodes, None
     for first_only in rounds:
-        found = cut(alike(candidates(left, similarity, first_only), nodes, similarity))
+        found = cut(alike(cut(maybe_alike(candidates(left, similarity, first_only), nodes, similarity)), texts, similarity))
         edges = found if edges is None else edges.unionByName(found)
         homes = cut(components(edges))
         left = nodes.join(homes.where("id <> component"), "id", "left_anti")
-    group = nodes.join(homes, "id", "left").select("same", F.coalesce("component", "id").alias("group_id"))
-    return made.select("doc_id", "same").join(group, "same").select("doc_id", "group_id")
+    home = nodes.select("id", F.col("doc_id").alias("first")).join(homes, "id", "left").withColumn("component", F.coalesce("component", "id"))
+    named = home.join(home.groupBy("component").agg(F.min("first").alias("group_id")), "component").select("id", "group_id")
+    return made.select("doc_id", _node("same").alias("id")).join(named, "id").select("doc_id", "group_id")
+
+
+def _node(digest: str) -> Column:
+    """A number for a text, from the digest of its words."""
+    return F.conv(F.substring(F.hex(digest), 1, 15), 16, 10).cast("long")

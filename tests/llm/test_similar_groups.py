@@ -68,3 +68,15 @@ def test_candidates_of_added_cut_and_edited_copies(spark, kind):
     made = simhash.sketches(spark.createDataFrame(rows, "doc_id long, text string")).withColumnRenamed("doc_id", "id")
     got = {(x.v, x.u) for x in simhash.candidates(made, 0.8, False).collect()}
     assert {(2 * i, 2 * i + 1) for i in range(len(pairs))} <= got
+
+
+def test_links_are_decided_by_the_exact_similarity(spark):
+    r, texts = random.Random(9), []
+    for i in range(60):
+        words = r.choices(VOCABULARY, k=r.choice([16, 60, 150, 600]))
+        texts += [" ".join(words), " ".join(words + r.choices(VOCABULARY, k=round(len(words) * r.uniform(0.18, 0.26))))]
+    tied = r.choices(VOCABULARY, k=12)
+    texts += [" ".join(tied), " ".join(tied + VOCABULARY[:2])]  # 8 of 10 shingles
+    assert jaccard(*texts[-2:]) == 0.8
+    got = {x.doc_id: x.group_id for x in simhash.similar_groups(spark.createDataFrame(list(enumerate(texts)), "doc_id long, text string")).collect()}
+    assert len(got) == len(texts) and {i: got[i + 1] == i for i in range(0, len(texts), 2)} == {i: jaccard(texts[i], texts[i + 1]) >= 0.8 for i in range(0, len(texts), 2)}
