@@ -186,47 +186,53 @@ def alike(pairs: DataFrame, texts: DataFrame, similarity: float) -> DataFrame:
     return both.mapInArrow(work, "u long, v long")
 
 
-def candidates(nodes: DataFrame, similarity: float, first_only: bool) -> DataFrame:
-    """(u, v) with v < u that share a lookup key and whose sets' sizes allow the similarity: all of them, or with first_only
-    those whose v is the first text of a key."""
-    cells = nodes.select("id", "n", F.explode("keys").alias("k"))
-    p = cells.toDF("u", "x", "k")
-    if first_only:
-        q = cells.groupBy("k").agg(F.min(F.struct("id", "n")).alias("f")).select(F.col("f.id").alias("v"), F.col("f.n").alias("y"), "k")
+def crowded(nodes: DataFrame) -> DataFrame:
+    """(k, id, n): the lookup keys that several nodes share, and those nodes."""
+    cells = nodes.select(F.explode("keys").alias("k"), "id", "n")
+    return cells.join(cells.groupBy("k").agg(F.count("*").alias("many")).where("many > 1").select("k"), "k")
+
+
+def candidates(cells: DataFrame, homes: DataFrame, similarity: float, pivot: int | None = None) -> DataFrame:
+    """(u, v) with u < v that share a lookup key, are of different components (id, component) so far and have sizes that allow
+    the similarity: all of them, or those with the one node of each key that comes first in the order of number pivot."""
+    here = cells.join(homes, "id", "left").select("k", "id", "n", F.coalesce("component", "id").alias("home"))
+    order = F.xxhash64("id", F.lit(pivot or 0))
+    mixed = here.groupBy("k").agg(F.min("home").alias("lo"), F.max("home").alias("hi"), F.min(F.struct(order.alias("o"), "id", "n", "home")).alias("f")).where("lo < hi")
+    if pivot is None:
+        p, q = here.join(mixed.select("k"), "k", "left_semi").toDF("k", "u", "x", "hu"), here.toDF("k", "v", "y", "hv")
+        met = p.join(q, "k").where("u < v")
     else:
-        q = cells.toDF("v", "y", "k")
+        met = here.toDF("k", "u", "x", "hu").join(mixed.select("k", F.col("f.id").alias("v"), F.col("f.n").alias("y"), F.col("f.home").alias("hv")), "k")
     near = F.least("x", "y") >= F.greatest("x", "y") * F.lit(similarity)
-    return p.join(q, "k").where((F.col("v") < F.col("u")) & near).select("u", "v").distinct()
+    return met.where((F.col("hu") != F.col("hv")) & near).select(F.least("u", "v").alias("u"), F.greatest("u", "v").alias("v")).distinct()
 
 
-#: Rounds of the contraction: whether only the first text of a key is tried.
-ROUNDS = (True, False)
+#: Rounds of candidates: those of one node a key, by several orders, then all that are left.
+ROUNDS = (0, 1, None)
 
 
 def similar_groups(docs: DataFrame, similarity: float = 0.8, rounds=ROUNDS) -> DataFrame:
     """(doc_id, group_id): groups of texts alike in their five-word shingles, named by their smallest doc_id.
 
     Links are pairs that share a lookup key and have the similarity, counted exactly; sketches only spare texts far below it the
-    comparison. Copies count once. In the first round a text is tried against the first texts of its keys, and joins the
-    group of one it is alike, so that large groups shrink to a few members without their pairs ever being listed. In the last
-    round all pairs of what then stands for the groups are tried: no two of the texts that name groups are linked. Null ids
-    are left out."""
+    comparison. Groups are the connected components of all links. Copies count once. In the first rounds the texts of a key
+    are tried against one of them, so that the pairs of large groups are never listed. In the last round all texts, whether in
+    a group or not, are tried against all that share a key and are in another group by then. Null ids are left out."""
     raw = F.md5(F.coalesce(F.col("text").cast("string"), F.lit("")).cast("binary"))
     known = docs.where("doc_id is not null").select(F.col("doc_id").cast("long"), F.col("text").cast("string"))
     made = written(sketches(known))
     first = F.min(F.struct("doc_id", "raw", "n", "keys", "sketch")).alias("f")
     nodes = cut(made.groupBy("same").agg(first).select(_node("same").alias("id"), F.col("f.doc_id").alias("doc_id"), "f.raw", "f.n", "f.keys", "f.sketch"))
+    cells = written(crowded(nodes))
     # texts of the nodes that share a key with another, once each
-    keyed = nodes.select("id", F.explode("keys").alias("k"))
-    shared = keyed.groupBy("k").agg(F.count("*").alias("many")).where("many > 1").select("k")
-    some = nodes.select("id", "doc_id", "raw").join(keyed.join(shared, "k").select("id").distinct(), "id")
+    some = nodes.select("id", "doc_id", "raw").join(cells.select("id").distinct(), "id")
     texts = written(known.withColumn("raw", raw).join(some, ["doc_id", "raw"]).select("id", "text").dropDuplicates(["id"]))
-    left, edges = nodes, None
-    for first_only in rounds:
-        found = cut(alike(cut(maybe_alike(candidates(left, similarity, first_only), nodes, similarity)), texts, similarity))
+    edges, homes = None, nodes.select("id", F.col("id").alias("component")).limit(0)
+    for pivot in rounds:
+        pairs = cut(maybe_alike(candidates(cells, homes, similarity, pivot), nodes, similarity))
+        found = cut(alike(pairs, texts, similarity))
         edges = found if edges is None else edges.unionByName(found)
         homes = cut(components(edges))
-        left = nodes.join(homes.where("id <> component"), "id", "left_anti")
     home = nodes.select("id", F.col("doc_id").alias("first")).join(homes, "id", "left").withColumn("component", F.coalesce("component", "id"))
     named = home.join(home.groupBy("component").agg(F.min("first").alias("group_id")), "component").select("id", "group_id")
     return made.select("doc_id", _node("same").alias("id")).join(named, "id").select("doc_id", "group_id")

@@ -66,7 +66,8 @@ def test_candidates_of_added_cut_and_edited_copies(spark, kind):
     pairs = near_pairs(kind, 6, random.Random(1))
     rows = [(2 * i + j, t) for i, p in enumerate(pairs) for j, t in enumerate(p)]
     made = simhash.sketches(spark.createDataFrame(rows, "doc_id long, text string")).withColumnRenamed("doc_id", "id")
-    got = {(x.v, x.u) for x in simhash.candidates(made, 0.8, False).collect()}
+    alone = spark.createDataFrame([], "id long, component long")
+    got = {(x.u, x.v) for x in simhash.candidates(simhash.crowded(made), alone, 0.8).collect()}
     assert {(2 * i, 2 * i + 1) for i in range(len(pairs))} <= got
 
 
@@ -80,3 +81,25 @@ def test_links_are_decided_by_the_exact_similarity(spark):
     assert jaccard(*texts[-2:]) == 0.8
     got = {x.doc_id: x.group_id for x in simhash.similar_groups(spark.createDataFrame(list(enumerate(texts)), "doc_id long, text string")).collect()}
     assert len(got) == len(texts) and {i: got[i + 1] == i for i in range(0, len(texts), 2)} == {i: jaccard(texts[i], texts[i + 1]) >= 0.8 for i in range(0, len(texts), 2)}
+
+
+def components_brute(texts):
+    sets, home = [shingle_set(t) for t in texts], list(range(len(texts)))
+    for i, a in enumerate(sets):
+        for j, b in enumerate(sets[:i]):
+            if home[i] != home[j] and len(a & b) >= 0.8 * len(a | b):
+                x, y = sorted((home[i], home[j]))
+                home = [x if h == y else h for h in home]
+    return home
+
+
+def test_groups_are_connected_components(spark):
+    r, texts = random.Random(3), []
+    for size, step in ((103, 10), (103, 4), (58, 5), (204, 20)):  # chains of windows, alike to their neighbours
+        words = r.choices(VOCABULARY, k=size + 40 * step)
+        texts += [" ".join(words[i * step : i * step + size]) for i in range(40)]
+    r.shuffle(texts)
+    want = components_brute(texts)
+    assert len(set(want)) == 4
+    got = {x.doc_id: x.group_id for x in simhash.similar_groups(spark.createDataFrame(list(enumerate(texts)), "doc_id long, text string")).collect()}
+    assert [got[i] for i in range(len(texts))] == want
