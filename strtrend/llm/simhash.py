@@ -212,13 +212,13 @@ ROUNDS = (0, 1, None)
 
 
 def similar_groups(docs: DataFrame, similarity: float = 0.8, rounds=ROUNDS) -> DataFrame:
-    """(doc_id, group_id): groups of texts alike in their five-word shingles, named by their smallest doc_id.
+    """(doc_id, raw, component, group_id), a row per row: groups of texts alike in their five-word shingles, named by their smallest doc_id.
 
-    Links are pairs that share a lookup key and have the similarity, counted exactly; sketches only spare texts far below it the
+    raw is raw_digest of the text: a doc_id that repeats with unlike texts is in several
+    groups; component tells those apart. Links are pairs that share a lookup key and have the similarity, counted exactly; sketches only spare texts far below it the
     comparison. Groups are the connected components of all links. Copies count once. In the first rounds the texts of a key
     are tried against one of them, so that the pairs of large groups are never listed. In the last round all texts, whether in
     a group or not, are tried against all that share a key and are in another group by then. Null ids are left out."""
-    raw = F.md5(F.coalesce(F.col("text").cast("string"), F.lit("")).cast("binary"))
     known = docs.where("doc_id is not null").select(F.col("doc_id").cast("long"), F.col("text").cast("string"))
     made = written(sketches(known))
     first = F.min(F.struct("doc_id", "raw", "n", "keys", "sketch")).alias("f")
@@ -226,7 +226,7 @@ def similar_groups(docs: DataFrame, similarity: float = 0.8, rounds=ROUNDS) -> D
     cells = written(crowded(nodes))
     # texts of the nodes that share a key with another, once each
     some = nodes.select("id", "doc_id", "raw").join(cells.select("id").distinct(), "id")
-    texts = written(known.withColumn("raw", raw).join(some, ["doc_id", "raw"]).select("id", "text").dropDuplicates(["id"]))
+    texts = written(known.withColumn("raw", raw_digest()).join(some, ["doc_id", "raw"]).select("id", "text").dropDuplicates(["id"]))
     edges, homes = None, nodes.select("id", F.col("id").alias("component")).limit(0)
     for pivot in rounds:
         pairs = cut(maybe_alike(candidates(cells, homes, similarity, pivot), nodes, similarity))
@@ -234,8 +234,13 @@ def similar_groups(docs: DataFrame, similarity: float = 0.8, rounds=ROUNDS) -> D
         edges = found if edges is None else edges.unionByName(found)
         homes = cut(components(edges))
     home = nodes.select("id", F.col("doc_id").alias("first")).join(homes, "id", "left").withColumn("component", F.coalesce("component", "id"))
-    named = home.join(home.groupBy("component").agg(F.min("first").alias("group_id")), "component").select("id", "group_id")
-    return made.select("doc_id", _node("same").alias("id")).join(named, "id").select("doc_id", "group_id")
+    named = home.join(home.groupBy("component").agg(F.min("first").alias("group_id")), "component").select("id", "component", "group_id")
+    return made.select("doc_id", "raw", _node("same").alias("id")).join(named, "id").select("doc_id", "raw", "component", "group_id")
+
+
+def raw_digest() -> Column:
+    """Of the bytes of column text; null counts as empty."""
+    return F.md5(F.coalesce(F.col("text").cast("string"), F.lit("")).cast("binary"))
 
 
 def _node(digest: str) -> Column:

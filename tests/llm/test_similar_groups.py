@@ -6,6 +6,7 @@ import numpy as np
 import pyarrow as pa
 import pytest
 
+import corpus_pipeline
 from strtrend.llm import simhash
 from strtrend.llm.common import raw_bytes
 from strtrend.llm.decontaminate import word_hashes
@@ -103,3 +104,10 @@ def test_groups_are_connected_components(spark):
     assert len(set(want)) == 4
     got = {x.doc_id: x.group_id for x in simhash.similar_groups(spark.createDataFrame(list(enumerate(texts)), "doc_id long, text string")).collect()}
     assert [got[i] for i in range(len(texts))] == want
+
+
+def test_unlike_texts_of_one_doc_id_stay(spark):
+    a, b, c = (" ".join(random.Random(i).choices(VOCABULARY, k=50)) for i in range(3))
+    rows = [(1, a), (5, a), (5, b), (5, b), (6, c), (6, a), (7, c)]
+    kept = corpus_pipeline.drop_near_copies(spark, spark.createDataFrame(rows, "doc_id long, text string"), "").collect()
+    assert sorted(tuple(x) for x in kept) == sorted([(1, a), (5, b), (6, c)])
