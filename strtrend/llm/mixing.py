@@ -11,7 +11,8 @@ from pyspark.sql import functions as F
 
 from .common import cut
 
-WORD = r"[^\x20\x09-\x0D]+"
+SPACE = r"\x20\x09-\x0D"
+WORD = f"[^{SPACE}]+"
 #: So many sources at most are broadcast; more are joined with a shuffle.
 BROADCAST_SOURCES = 10_000
 
@@ -87,12 +88,14 @@ def rounds(j: DataFrame, seed: int) -> DataFrame:
 
 def repeated(mixed: DataFrame, seed: int = 17) -> DataFrame:
     """The rows of a mix as texts: each whole repetition is a row, and part words are a passage of the text that begins at a
-    seeded word. Columns of mix that the texts don't need any more are dropped."""
+    seeded word and keeps the white space between its words. Part is each document's own (mix tells how many words are taken
+    of it), so a passage is cut here instead of drawing whole documents: every document is read equally often, and no long one
+    moves a source off its target. Columns of mix that the texts don't need any more are dropped."""
     times = F.array_repeat(F.lit(False), F.col("whole").cast("int"))
     every = F.concat(F.when(F.col("size") > 0, times).otherwise(F.array_repeat(F.lit(False), 0)), F.when(F.col("part") > 0, F.array(F.lit(True))).otherwise(F.array_repeat(F.lit(True), 0)))
     rows = mixed.select("*", F.explode(every).alias("cut_"))
     key = F.concat_ws("|", F.lit(f"{seed}/start"), F.col("doc_id").cast("string"), F.col("size").cast("string"), "source")
     begin = F.pmod(F.conv(F.substring(F.md5(key), 1, 8), 16, 10).cast("long"), F.col("size") - F.col("part") + 1)
-    words = F.regexp_extract_all(F.col("text"), F.lit(f"({WORD})"), F.lit(1))
-    passage = F.array_join(F.slice(words, (begin + 1).cast("int"), F.col("part").cast("int")), " ")
+    words = F.regexp_extract_all(F.col("text"), F.lit(f"({WORD}[{SPACE}]*)"), F.lit(1))
+    passage = F.rtrim(F.array_join(F.slice(words, (begin + 1).cast("int"), F.col("part").cast("int")), ""), F.lit(" \t\n\x0b\f\r"))
     return rows.withColumn("text", F.when(F.col("cut_"), passage).otherwise(F.col("text"))).drop("cut_", "size", "source_size", "target", "whole", "part", "taken")
