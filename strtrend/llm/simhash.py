@@ -196,7 +196,7 @@ def candidates(cells: DataFrame, homes: DataFrame, similarity: float, pivot: int
     """(u, v) with u < v that share a lookup key, are of different components (id, component) so far and have sizes that allow
     the similarity: all of them, or those with the one node of each key that comes first in the order of number pivot."""
     here = cells.join(homes, "id", "left").select("k", "id", "n", F.coalesce("component", "id").alias("home"))
-    order = F.xxhash64("id", F.lit(pivot or 0))
+    order = F.xxhash64("id", "k", F.lit(pivot or 0))  # another order for each key: a text meets many others of a large group
     mixed = here.groupBy("k").agg(F.min("home").alias("lo"), F.max("home").alias("hi"), F.min(F.struct(order.alias("o"), "id", "n", "home")).alias("f")).where("lo < hi")
     if pivot is None:
         p, q = here.join(mixed.select("k"), "k", "left_semi").toDF("k", "u", "x", "hu"), here.toDF("k", "v", "y", "hv")
