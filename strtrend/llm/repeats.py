@@ -24,7 +24,7 @@ import xxhash
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from .common import cut, raw_bytes, runs_of_rows, text_column, written
+from .common import cut, prepare, raw_bytes, runs_of_rows, text_column, written
 from .passages import SpanHashes
 from .suffixes import suffix_array
 
@@ -91,11 +91,12 @@ def contexts(left: list[bytes], right: list[bytes], names: list[int], segment: i
 
 
 def remove_repeats(docs: DataFrame, length: int = LENGTH, segment: int = SEGMENT, gram: int | None = None, most_contexts: int = MOST_CONTEXTS) -> DataFrame:
-    """(doc_id, n_bytes, n_removed, n_spans, kept_sha256, spans ARRAY<STRUCT<begin, end>>): one row per input row.
+    """(doc_id, n_bytes, n_removed, n_spans, kept_sha256, has_repeats, spans ARRAY<STRUCT<begin, end>>): one row per input row.
 
     Texts are UTF-8 bytes, null and empty ones have none. Matches don't cross texts; overlapping ones within a text count.
     spans is null for a text that is gone as a whole copy. Repeated rows and rows of one doc_id are copies like any other;
     null doc_ids stay null. Other columns are not read. Texts of any length are read in pieces of a megabyte."""
+    prepare(docs.sparkSession)
     gram = gram or max(1, length // 4)
     d = docs.select(F.coalesce(F.col("doc_id").cast("long"), F.lit(NO_ID)).alias("did"), F.coalesce(F.col("text").cast("string"), F.lit("")).alias("text"))
 
@@ -232,16 +233,18 @@ def remove_repeats(docs: DataFrame, length: int = LENGTH, segment: int = SEGMENT
     stripped = stripped.mapInArrow(strip, "did long, key binary, n_removed long, n_spans long, rest binary, spans array<struct<begin:long,end:long>>")
     gone = (F.col("copies") > 1) & (F.col("n_bytes") >= length)
     nothing = F.lit(hashlib.sha256(b"").hexdigest())
+    # one table of all texts, so that the join with their copies stands alone and a text with many of them can be split
+    of_text = written(copies.select("key", "copies").join(stripped.drop("did"), "key", "left"))
     return (
         base.select("did", "key", "n_bytes", "sha")
-        .join(copies.select("key", "copies"), "key")
-        .join(stripped.drop("did"), "key", "left")
+        .join(of_text, "key")
         .select(
             F.nullif("did", F.lit(NO_ID)).alias("doc_id"),
             "n_bytes",
             F.when(gone, F.col("n_bytes")).otherwise(F.coalesce("n_removed", F.lit(0))).alias("n_removed"),
             F.when(gone, F.lit(1)).otherwise(F.coalesce("n_spans", F.lit(0))).cast("long").alias("n_spans"),
             F.when(gone, nothing).otherwise(F.lower(F.hex(F.coalesce("rest", "sha")))).alias("kept_sha256"),
+            (gone | F.coalesce(F.col("n_removed") > 0, F.lit(False))).alias("has_repeats"),
             "spans",
         )
     )
