@@ -14,10 +14,10 @@ from itertools import combinations
 import numpy as np
 import pyarrow as pa
 import xxhash
-from pyspark.sql import Column, DataFrame
+from pyspark.sql import Column, DataFrame, Window
 from pyspark.sql import functions as F
 
-from .common import components, cut, raw_bytes, runs_of_rows, text_column, written
+from .common import components, cut, prepare, raw_bytes, runs_of_rows, text_column, written
 from .decontaminate import run_hashes, word_hashes
 
 SEED = 42
@@ -43,6 +43,8 @@ def fingerprint(text: str | bytes | None, width: int = 3) -> int:
 def fingerprints(docs: DataFrame, width: int = 3) -> DataFrame:
     """(doc_id, fp BIGINT: the 64 bits as a signed number) of each row; null text counts as empty."""
 
+    prepare(docs.sparkSession)
+
     def work(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for batch in batches:
             fps = np.fromiter((fingerprint(x.as_buffer().to_pybytes() if x.is_valid else None, width) for x in text_column(batch)), np.uint64, batch.num_rows)
@@ -117,6 +119,8 @@ def sketches(docs: DataFrame) -> DataFrame:
     """(doc_id, raw: digest of the text, same BINARY: digest of the words, n: size of the set of word shingles, keys: lookup keys, none without words,
     sketch BINARY: a byte of each least hash) of each row."""
 
+    prepare(docs.sparkSession)
+
     def work(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for batch in batches:
             text = text_column(batch)
@@ -187,52 +191,113 @@ def alike(pairs: DataFrame, texts: DataFrame, similarity: float) -> DataFrame:
 
 
 def crowded(nodes: DataFrame) -> DataFrame:
-    """(k, id, n): the lookup keys that several nodes share, and those nodes."""
+    """(k, id, n, many): the lookup keys that several nodes share, those nodes, and how many they are."""
     cells = nodes.select(F.explode("keys").alias("k"), "id", "n")
-    return cells.join(cells.groupBy("k").agg(F.count("*").alias("many")).where("many > 1").select("k"), "k")
-
-
-def candidates(cells: DataFrame, homes: DataFrame, similarity: float, pivot: int | None = None) -> DataFrame:
-    """(u, v) with u < v that share a lookup key, are of different components (id, component) so far and have sizes that allow
-    the similarity: all of them, or those with the one node of each key that comes first in the order of number pivot."""
-    here = cells.join(homes, "id", "left").select("k", "id", "n", F.coalesce("component", "id").alias("home"))
-    order = F.xxhash64("id", "k", F.lit(pivot or 0))  # another order for each key: a text meets many others of a large group
-    mixed = here.groupBy("k").agg(F.min("home").alias("lo"), F.max("home").alias("hi"), F.min(F.struct(order.alias("o"), "id", "n", "home")).alias("f")).where("lo < hi")
-    if pivot is None:
-        p, q = here.join(mixed.select("k"), "k", "left_semi").toDF("k", "u", "x", "hu"), here.toDF("k", "v", "y", "hv")
-        met = p.join(q, "k").where("u < v")
+    return cells.join(cells.groupBy("k").agg(F.count("*").alias("many")).where("many > 1"), "k").select("k", "id", "n", "many")
+
+
+def rare_shingles(hot: DataFrame, texts: DataFrame, similarity: float) -> DataFrame:
+    """(id, n, room, h, pos) of hot (id, n, least): the rarest shingles of each text, pos being their place in the order of rarity.
+
+    room is how many shingles of a text any other of these texts has too. least is the smallest size of a partner. Two texts of the
+    similarity have so many shingles in common that the rarest of those lies among the first few of either; only these are kept,
+    and none that a text has alone. So no link is lost, and texts that share nothing but what all copies have don't meet."""
+
+    def work(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        for batch in batches:
+            data, at = raw_bytes(text_column(batch))
+            ids = batch.column(0).to_numpy()
+            for lo, hi in runs_of_rows(at, 1 << 20):
+                words, ends = word_hashes(data[at[lo] : at[hi]], at[lo : hi + 1] - at[lo])
+                sets = [shingles(words[x:y]) for x, y in zip(ends[:-1], ends[1:], strict=True)]
+                owner = np.repeat(ids[lo:hi], [len(x) for x in sets])
+                yield pa.RecordBatch.from_arrays([pa.array(owner), pa.array(np.concatenate(sets).view(np.int64))], names=["id", "h"])
+
+    each = written(texts.join(hot.select("id"), "id", "left_semi").select("id", "text").mapInArrow(work, "id long, h long"))
+    often = each.groupBy("h").agg(F.count("*").alias("c")).where("c > 1")
+    own = Window.partitionBy("id")
+    placed = each.join(often, "h").select("id", "h", F.count("*").over(own).alias("room"), F.row_number().over(own.orderBy("c", "h")).alias("pos"))
+    rows = placed.join(hot, "id").withColumn("pos", F.col("n") - F.col("room") + F.col("pos") - 1)
+    partner = F.greatest("least", F.ceil(F.col("n") * F.lit(similarity)))
+    return rows.where((F.col("n") - F.col("pos")) * F.lit(1 + similarity) >= (F.col("n") + partner) * F.lit(similarity) - F.lit(1e-6)).select("id", "n", "room", "h", "pos")
+
+
+def with_home(nodes: DataFrame, homes: DataFrame | None) -> DataFrame:
+    """nodes with home: their component (id, component) so far, or their own id."""
+    if homes is None:
+        return nodes.withColumn("home", F.col("id"))
+    return nodes.join(homes, "id", "left").withColumn("home", F.coalesce("component", "id")).drop("component")
+
+
+def candidates(cells: DataFrame, homes: DataFrame | None, similarity: float, central: bool = False) -> DataFrame:
+    """(u, v) with u < v that share a lookup key, are of different components (id, component) so far and have sizes that allow the
+    similarity: all of them, or with central those with one node of each key, the one that has the least for itself (room)."""
+    here = with_home(cells, homes)
+    order = F.struct(-F.coalesce(F.col("room") / F.col("n"), F.lit(0.0)), F.xxhash64("id", "k"), "id", "n", "home") if central else F.lit(0)
+    mixed = here.groupBy("k").agg(F.min("home").alias("lo"), F.max("home").alias("hi"), F.min(order).alias("f")).where("lo < hi")
+    p = here.select("k", F.col("id").alias("u"), F.col("n").alias("x"), F.col("home").alias("hu"))
+    if central:
+        met = p.join(mixed.select("k", F.col("f.id").alias("v"), F.col("f.n").alias("y"), F.col("f.home").alias("hv")), "k")
     else:
-        met = here.toDF("k", "u", "x", "hu").join(mixed.select("k", F.col("f.id").alias("v"), F.col("f.n").alias("y"), F.col("f.home").alias("hv")), "k")
+        met = p.join(mixed.select("k"), "k", "left_semi").join(here.select("k", F.col("id").alias("v"), F.col("n").alias("y"), F.col("home").alias("hv")), "k").where("u < v")
     near = F.least("x", "y") >= F.greatest("x", "y") * F.lit(similarity)
     return met.where((F.col("hu") != F.col("hv")) & near).select(F.least("u", "v").alias("u"), F.greatest("u", "v").alias("v")).distinct()
 
 
-#: Rounds of candidates: those of one node a key, by several orders, then all that are left.
-ROUNDS = (0, 1, None)
+def candidates_by_rare(rare: DataFrame, homes: DataFrame | None, similarity: float) -> DataFrame:
+    """(u, v) with u < v of different components that share a rare shingle, early enough in both to have the similarity."""
+    here = with_home(rare, homes).select("h", "id", "n", "pos", "home")
+    mixed = here.groupBy("h").agg(F.min("home").alias("lo"), F.max("home").alias("hi")).where("lo < hi").select("h")
+    # a table of its own, so that its join with itself can be split where a shingle is frequent
+    both = written(here.join(mixed, "h", "left_semi"))
+    met = both.toDF("h", "u", "x", "i", "hu").join(both.toDF("h", "v", "y", "j", "hv"), "h").where("u < v and hu <> hv")
+    most = F.least(F.col("x") - F.col("i"), F.col("y") - F.col("j"))
+    return met.where(most * F.lit(1 + similarity) >= (F.col("x") + F.col("y")) * F.lit(similarity) - F.lit(1e-6)).select("u", "v").distinct()
+
+
+def joined(homes: DataFrame | None, links: DataFrame) -> DataFrame:
+    """(id, component) after further links (u, v): components of the graph whose nodes are the components so far."""
+    if homes is None:
+        return cut(components(links))
+    u, v = homes.toDF("u", "hu"), homes.toDF("v", "hv")
+    met = links.join(u, "u", "left").join(v, "v", "left").select(F.coalesce("hu", "u").alias("u"), F.coalesce("hv", "v").alias("v"))
+    new = cut(components(met))
+    moved = homes.join(new.toDF("component", "to"), "component", "left").select("id", F.coalesce("to", "component").alias("component"))
+    return cut(moved.unionByName(new.join(homes.select("id"), "id", "left_anti")))
+
 
+#: Nodes of a key from which its texts are looked up by their rare shingles.
+HOT = 32
 
-def similar_groups(docs: DataFrame, similarity: float = 0.8, rounds=ROUNDS) -> DataFrame:
+
+def similar_groups(docs: DataFrame, similarity: float = 0.8, hot: int = HOT) -> DataFrame:
     """(doc_id, raw, component, group_id), a row per row: groups of texts alike in their five-word shingles, named by their smallest doc_id.
 
     raw is raw_digest of the text: a doc_id that repeats with unlike texts is in several
     groups; component tells those apart. Links are pairs that share a lookup key and have the similarity, counted exactly; sketches only spare texts far below it the
-    comparison. Groups are the connected components of all links. Copies count once. In the first rounds the texts of a key
-    are tried against one of them, so that the pairs of large groups are never listed. In the last round all texts, whether in
-    a group or not, are tried against all that share a key and are in another group by then. Null ids are left out."""
+    comparison. Groups are the connected components of all links. Copies count once. First the texts of a key
+    are tried against the one of them that has the least for itself, so that the pairs of large groups are never listed. Then all texts, whether in
+    a group or not, are tried against all that share a key and are in another group by then; those of keys of more than hot texts
+    against all with which they share a rare shingle, a condition that no pair of the similarity fails. Null ids are left out."""
+    prepare(docs.sparkSession)
     known = docs.where("doc_id is not null").select(F.col("doc_id").cast("long"), F.col("text").cast("string"))
     made = written(sketches(known))
     first = F.min(F.struct("doc_id", "raw", "n", "keys", "sketch")).alias("f")
     nodes = cut(made.groupBy("same").agg(first).select(_node("same").alias("id"), F.col("f.doc_id").alias("doc_id"), "f.raw", "f.n", "f.keys", "f.sketch"))
-    cells = written(crowded(nodes))
+    met = written(crowded(nodes))
     # texts of the nodes that share a key with another, once each
-    some = nodes.select("id", "doc_id", "raw").join(cells.select("id").distinct(), "id")
+    some = nodes.select("id", "doc_id", "raw").join(met.select("id").distinct(), "id")
     texts = written(known.withColumn("raw", raw_digest()).join(some, ["doc_id", "raw"]).select("id", "text").dropDuplicates(["id"]))
-    edges, homes = None, nodes.select("id", F.col("id").alias("component")).limit(0)
-    for pivot in rounds:
-        pairs = cut(maybe_alike(candidates(cells, homes, similarity, pivot), nodes, similarity))
-        found = cut(alike(pairs, texts, similarity))
-        edges = found if edges is None else edges.unionByName(found)
-        homes = cut(components(edges))
+    many, few = met.where(F.col("many") > hot), met.where(F.col("many") <= hot).withColumn("room", F.lit(None).cast("long"))
+    sizes = many.groupBy("k").agg(F.min("n").alias("least"))
+    rare = written(rare_shingles(cut(many.join(sizes, "k").groupBy("id").agg(F.first("n").alias("n"), F.min("least").alias("least"))), texts, similarity))
+    open_ = many.join(rare.groupBy("id").agg(F.first("room").alias("room")), "id")
+
+    def linked(near: DataFrame) -> DataFrame:
+        return cut(alike(maybe_alike(near, nodes, similarity), texts, similarity))
+
+    homes = joined(None, linked(candidates(written(few.unionByName(open_)), None, similarity, central=True)))
+    homes = joined(homes, linked(candidates(few, homes, similarity).unionByName(candidates_by_rare(rare, homes, similarity)).distinct()))
     home = nodes.select("id", F.col("doc_id").alias("first")).join(homes, "id", "left").withColumn("component", F.coalesce("component", "id"))
     named = home.join(home.groupBy("component").agg(F.min("first").alias("group_id")), "component").select("id", "component", "group_id")
     return made.select("doc_id", "raw", _node("same").alias("id")).join(named, "id").select("doc_id", "raw", "component", "group_id")

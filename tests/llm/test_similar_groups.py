@@ -111,3 +111,49 @@ def test_unlike_texts_of_one_doc_id_stay(spark):
     rows = [(1, a), (5, a), (5, b), (5, b), (6, c), (6, a), (7, c)]
     kept = corpus_pipeline.drop_near_copies(spark, spark.createDataFrame(rows, "doc_id long, text string"), "").collect()
     assert sorted(tuple(x) for x in kept) == sorted([(1, a), (5, b), (6, c)])
+
+
+@pytest.mark.parametrize("hot", [2, 8])
+def test_large_groups_by_rare_shingles(spark, hot):
+    """One text and many edited copies, alike to it or not, some of them to each other only; nothing is lost by rare shingles."""
+    r, texts = random.Random(hot), []
+    words = r.choices(VOCABULARY, k=150)
+    for _ in range(60):
+        near = list(words)
+        for i in r.sample(range(150), r.randint(0, 8)):
+            near[i] = r.choice(VOCABULARY[:3])  # edits repeat, so that copies share more than the text they come from
+        texts.append(" ".join(near))
+    for t in texts[:12]:  # alike to a copy, mostly not to the text
+        own = t.split()
+        for i in r.sample(range(150), 2):
+            own[i] = r.choice(VOCABULARY)
+        texts.append(" ".join(own[: 150 - r.randint(0, 12)]))
+    r.shuffle(texts)
+    want = components_brute(texts)
+    assert len(set(want)) > 5
+    got = {x.doc_id: x.group_id for x in simhash.similar_groups(spark.createDataFrame(list(enumerate(texts)), "doc_id long, text string"), hot=hot).collect()}
+    assert [got[i] for i in range(len(texts))] == want
+
+
+def test_near_dedup_keeps_the_brute_force_rows(spark):
+    """The stage on a given table: every pair of similarity 0.8 or more is one group, and every other text stays."""
+    docs = spark.read.parquet("/root/testdata/sf0.001/documents.parquet")
+    rows = docs.select("doc_id", "text").orderBy("doc_id").collect()
+    sets = [shingle_set_of_words(x.text or "") for x in rows]
+    home = list(range(len(rows)))
+    for i, a in enumerate(sets):
+        for j in range(i):
+            if home[i] != home[j] and (rows[i].text == rows[j].text or (a and sets[j] and len(a & sets[j]) >= 0.8 * len(a | sets[j]))):
+                x, y = sorted((home[i], home[j]))
+                home = [x if h == y else h for h in home]
+    want = sorted({rows[h].doc_id for h in home})
+    assert sorted(x.doc_id for x in corpus_pipeline.drop_near_copies(spark, docs, "").collect()) == want
+
+
+def shingle_set_of_words(text):
+    """Shingles of runs of letters, digits and bytes above 127, A-Z lower-cased."""
+    import re
+
+    words = re.findall(rb"[0-9A-Za-z\x80-\xff]+", text.encode())
+    words = [bytes(c + 32 if 65 <= c <= 90 else c for c in w) for w in words]
+    return {tuple(words[i : i + 5]) for i in range(max(1, len(words) - 4))} if words else set()
