@@ -86,7 +86,7 @@ s as (select q.vec_id as query_id, c.vec_id, cast(list_sum(list_transform(list_z
 select query_id, cast(row_number() over (partition by query_id order by score desc, vec_id) as integer) as rank, vec_id, score
 from s qualify row_number() over (partition by query_id order by score desc, vec_id) <= 5""",
     "op8_mixing": r"""
-with d as (select doc_id, source, len(regexp_extract_all(coalesce(text, ''), '[^\x20\x09-\x0D]+')) as size from documents),
+with d as (select doc_id, source, text, len(regexp_extract_all(coalesce(text, ''), '[^\x20\x09-\x0D]+')) as size from documents),
 t as (select source, cast(sum(size) as bigint) as source_size from d group by source),
 w as (select *, (row_number() over (order by source nulls last) - 1) % 3 + 1 as weight, 3 * source_size as cap, sum(source_size) over () as total from t),
 c as (select *, total - coalesce(sum(cap) over (order by cap / weight, source nulls last rows between unbounded preceding and 1 preceding), 0) as rest,
@@ -94,10 +94,12 @@ c as (select *, total - coalesce(sum(cap) over (order by cap / weight, source nu
 f as (select *, rest * weight >= cap * open as clamped from c),
 l as (select rest as level_rest, open as level_open from f where not clamped order by cap / weight, source nulls last limit 1),
 g as (select f.source, source_size, case when clamped then cast(cap as double) else cast(level_rest * weight as double) / level_open end as target from f left join l on true),
-r as (select d.doc_id, d.size, g.source_size, g.target, case when g.source_size > 0 then g.target / g.source_size else 0 end as times, d.source
-      from d join g on d.source is not distinct from g.source)
+n as (select *, case when source_size > 0 then floor(target / source_size) else 0 end as whole from g),
+r as (select d.*, n.source_size, n.target, n.whole, n.target - n.whole * n.source_size as need,
+             cast('0x' || substr(md5(concat_ws('|', '17', coalesce(cast(doc_id as varchar), md5(coalesce(text, ''))), d.source)), 1, 15) as bigint) as turn
+      from d join n on d.source is not distinct from n.source),
+o as (select *, sum(size) over (partition by source order by turn, size range between unbounded preceding and current row) as after, count(*) over (partition by source, turn, size) as alike from r)
 select doc_id, size, source_size, target,
-       cast(floor(times) * size + least(size, floor((times - floor(times)) * size
-         + cast('0x' || substr(md5(concat_ws('|', '17', doc_id, size, source)), 1, 5) as bigint) / 1048576.0)) as bigint) as taken
-from r""",
+       cast(whole * size + case when need >= after then size else greatest(0, floor((need - (after - alike * size)) / alike)) end as bigint) as taken
+from o""",
 }
