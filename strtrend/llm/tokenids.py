@@ -25,7 +25,7 @@ import pyarrow as pa
 from pyspark.sql import DataFrame, SparkSession, Window
 from pyspark.sql import functions as F
 
-from .common import text_column
+from .common import prepare, text_column
 from .tokencount import WHITE
 
 SEQ_LEN = 512
@@ -96,76 +96,96 @@ def default_path() -> str:
     return _tokenizer_assets.path("byte_bpe_50k.tiktoken")
 
 
-def permute(numbers: np.ndarray, domain: int, key: int) -> np.ndarray:
-    """A keyed permutation of [0, domain), at each of numbers: a balanced Feistel network with cycle-walking."""
-    half = max(1, -(-max(domain - 1, 1).bit_length() // 2))
-    mask, width = np.uint64((1 << half) - 1), np.uint64(half)
+def half_bits(domain: int) -> int:
+    """Bits of either half of a number below domain."""
+    return max(1, -(-max(domain - 1, 1).bit_length() // 2))
+
+
+def permute_halves(left: np.ndarray, right: np.ndarray, domain: int, key: int) -> tuple[np.ndarray, np.ndarray]:
+    """A keyed permutation of [0, domain), at each of the numbers left * 2 ** half + right: a balanced Feistel network with
+    cycle-walking. Numbers may have up to 126 bits."""
+    half = half_bits(domain)
+    mask = np.uint64((1 << half) - 1)
+    end_left, end_right = np.uint64(domain >> half), np.uint64(domain & ((1 << half) - 1))
     keys = [np.uint64(int.from_bytes(hashlib.blake2b(f"{key}/{r}".encode(), digest_size=8).digest(), "little")) for r in range(ROUNDS)]
 
-    def network(x: np.ndarray) -> np.ndarray:
-        left, right = x >> width, x & mask
+    def network(left: np.ndarray, right: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
         for k in keys:
             f = (right + k) * np.uint64(0xBF58476D1CE4E5B9)
             f = (f ^ (f >> np.uint64(29))) * np.uint64(0x94D049BB133111EB)
-            left, right = right, left ^ ((f >> np.uint64(32)) & mask)
-        return left << width | right
+            left, right = right, left ^ (((f >> np.uint64(32)) if half <= 32 else f ^ (f >> np.uint64(32))) & mask)
+        return left, right
 
-    out = network(numbers.astype(np.uint64))
-    while (far := out >= np.uint64(domain)).any():
-        out[far] = network(out[far])
-    return out
+    left, right = network(left.astype(np.uint64), right.astype(np.uint64))
+    while (far := (left > end_left) | ((left == end_left) & (right >= end_right))).any():
+        left[far], right[far] = network(left[far], right[far])
+    return left, right
+
+
+def permute(numbers: np.ndarray, domain: int, key: int) -> np.ndarray:
+    """The permutation at numbers of up to 63 bits."""
+    half, x = half_bits(domain), numbers.astype(np.uint64)
+    left, right = permute_halves(x >> np.uint64(half), x & np.uint64((1 << half) - 1), domain, key)
+    return left << np.uint64(half) | right
 
 
 def write_shards(docs: DataFrame, path: str, seq_len: int = SEQ_LEN, key: int = 7, shard_bytes: int = SHARD_BYTES, tokenizer: str | None = None) -> dict:
     """Writes all of docs (doc_id, text) under path as shards; returns what a reader needs: stride, seq_len, id type, shards.
 
-    Null and empty texts give a sequence of the end id alone; null doc_ids count as the number after the largest and are
+    A document's number is its doc_id less the smallest, whatever the ids: numbers of up to 126 bits are permuted. Null and empty texts
+    give a sequence of the end id alone; null doc_ids count as the number after the largest and are
     written as -1; repeated rows give equal permuted numbers and stay, one after another. Very long texts give many sequences."""
+    prepare(docs.sparkSession)
     docs = docs.select(F.col("doc_id").cast("long"), F.coalesce(F.col("text").cast("string"), F.lit("")).alias("text"))
     size = F.octet_length("text") + 1  # no tokenizer here makes more tokens than bytes
     low, high, most, total = docs.agg(F.min("doc_id"), F.max("doc_id"), F.max(size), F.sum(size)).first()
     low, high, most, total = low or 0, high or 0, most or 1, total or 0
     per_doc = -(-most // seq_len)
-    hashed = (high - low + 2) * per_doc >= 1 << 60  # sparse ids: numbers from a hash; ties are ordered by doc_id
-    domain = ((1 << 40) if hashed else high - low + 2) * per_doc
+    domain = (high - low + 2) * per_doc
     kind = encoder(tokenizer or default_path()).kind
     stride = HEADER + kind.itemsize * seq_len + 1
     shards = max(1, math.ceil(total * kind.itemsize / 2 / shard_bytes))
+    half = half_bits(domain)
 
     def work(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         enc = encoder(tokenizer or default_path())
         step = enc.kind.itemsize * seq_len
+        mask = (1 << half) - 1
         for batch in batches:
             rows: list[bytes] = []
-            number: list[int] = []
+            lefts: list[int] = []
+            rights: list[int] = []
 
             def out() -> pa.RecordBatch:
-                at = permute(np.array(number, np.uint64), domain, key)
-                shard = (at.astype(np.float64) * (shards / domain)).astype(np.int64).clip(0, shards - 1)
-                b = pa.RecordBatch.from_arrays([pa.array(shard.astype(np.int32)), pa.array(at.astype(np.int64)), pa.array(rows, pa.binary())], names=["shard", "at", "record"])
+                left, right = permute_halves(np.array(lefts, np.uint64), np.array(rights, np.uint64), domain, key)
+                at = left.astype(np.float64) * 2.0**half + right.astype(np.float64)
+                shard = (at * (shards / domain)).astype(np.int64).clip(0, shards - 1)
+                b = pa.RecordBatch.from_arrays([pa.array(shard.astype(np.int32)), pa.array(left.astype(np.int64)), pa.array(right.astype(np.int64)), pa.array(rows, pa.binary())], names=["shard", "left", "right", "record"])
                 rows.clear()
-                number.clear()
+                lefts.clear()
+                rights.clear()
                 return b
 
             for doc_id, text in zip(batch.column(0).to_pylist(), text_column(batch), strict=True):
                 ids = enc.encode(text.as_py())
-                base = (high - low + 1 if doc_id is None else doc_id - low) if not hashed else int.from_bytes(hashlib.blake2b(str(doc_id).encode(), digest_size=5).digest(), "little")
+                base = (high - low + 1 if doc_id is None else doc_id - low) * per_doc
                 head = (-1 if doc_id is None else doc_id).to_bytes(8, "little", signed=True)
                 for place in range(0, -(-len(ids) // step)):
                     part = ids[place * step : (place + 1) * step]
                     rows.append(head + place.to_bytes(4, "little") + (len(part) // enc.kind.itemsize).to_bytes(4, "little") + part)
-                    number.append(base * per_doc + place)
-                if len(rows) >= 8192:
-                    yield out()
+                    lefts.append((base + place) >> half)
+                    rights.append((base + place) & mask)
+                    if len(rows) >= 8192:
+                        yield out()
             if rows:
                 yield out()
 
-    made = docs.mapInArrow(work, "shard int, at long, record binary")
+    made = docs.mapInArrow(work, "shard int, left long, right long, record binary")
     # exactly one task per shard: the shard number is the partition; text columns may hold any bytes, and a line feed ends a record
     full = F.rpad("record", stride - 1, F.lit(b"\0"))
     (
         made.repartitionById(shards, F.col("shard"))
-        .sortWithinPartitions("shard", "at", "record")
+        .sortWithinPartitions("shard", "left", "right", "record")
         .select("shard", full.cast("string").alias("value"))
         .write.mode("overwrite")
         .partitionBy("shard")
@@ -174,33 +194,43 @@ def write_shards(docs: DataFrame, path: str, seq_len: int = SEQ_LEN, key: int =
     return {"path": path, "stride": stride, "seq_len": seq_len, "type": kind.str, "shards": shards, "domain": domain}
 
 
-def read_shards(spark: SparkSession, meta: dict) -> DataFrame:
-    """(slot, shard, byte_offset, doc_id, place, n_tokens, tokens BINARY) of all records, slot being the global training order.
+def read_shards(spark: SparkSession, meta: dict, start_slot: int = 0, end_slot: int | None = None) -> DataFrame:
+    """(slot, shard, byte_offset, doc_id, place, n_tokens, tokens BINARY) of the records, slot being the global training order: all
+    of them, or those with start_slot <= slot < end_slot, from which a reader that stopped resumes.
 
-    Shards are read whole, one a row, so their size bounds memory; slots come from file lengths alone."""
+    Slots come from file lengths alone. Shards outside the wanted slots are not opened; in the first and last one the reader
+    goes to slot times stride. A shard is read at once, one a row, so its size bounds memory."""
+    prepare(spark)
     stride = meta["stride"]
     files = spark.read.format("binaryFile").option("pathGlobFilter", "part-*").load(meta["path"])
-    shard = F.regexp_extract("path", r"shard=(\d+)/", 1).cast("int")
+    if "shard" not in files.columns:  # nothing was written
+        files = files.withColumn("shard", F.lit(0))
     before = F.sum("length").over(Window.orderBy("shard").rowsBetween(Window.unboundedPreceding, -1))
-    first = files.select(shard.alias("shard"), "length").withColumn("first", F.coalesce(before, F.lit(0)) / stride).select("shard", F.col("first").cast("long"))
+    first = files.select(F.col("shard").cast("int").alias("shard"), (F.coalesce(before, F.lit(0)) / stride).cast("long").alias("first"), (F.col("length") / stride).cast("long").alias("n"))
+    if start_slot > 0 or end_slot is not None:
+        first = first.where((F.col("first") + F.col("n") > start_slot) & (F.lit(True) if end_slot is None else F.col("first") < end_slot))
+        low, high = first.agg(F.min("shard"), F.max("shard")).first()
+        files = files.where(F.col("shard").between(low, high)) if low is not None else files.limit(0)  # prunes folders
 
     def work(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for batch in batches:
             for i in range(batch.num_rows):
+                shard, first = batch.column(0)[i].as_py(), batch.column(1)[i].as_py()
                 data = np.frombuffer(batch.column(2)[i].as_buffer(), np.uint8).reshape(-1, stride)
-                for a in range(0, len(data), 4096):
-                    d = data[a : a + 4096]
+                begin, end = max(0, start_slot - first), len(data) if end_slot is None else min(len(data), end_slot - first)
+                for a in range(begin, end, 4096):
+                    d = data[a : min(a + 4096, end)]
                     heads = np.ascontiguousarray(d[:, :HEADER])
                     n = heads.view("<i4")[:, 3]
                     width = np.dtype(meta["type"]).itemsize
                     place = np.arange(a, a + len(d))
                     tokens = [x[HEADER : HEADER + k * width].tobytes() for x, k in zip(d, n.tolist(), strict=True)]
                     yield pa.RecordBatch.from_arrays(
-                        [pa.array(batch.column(1)[i].as_py() + place), pa.array(np.full(len(d), batch.column(0)[i].as_py(), np.int32)), pa.array(place * stride), pa.array(heads.view("<i8")[:, 0]), pa.array(heads.view("<i4")[:, 2]), pa.array(n), pa.array(tokens, pa.binary())],
+                        [pa.array(first + place), pa.array(np.full(len(d), shard, np.int32)), pa.array(place * stride), pa.array(heads.view("<i8")[:, 0]), pa.array(heads.view("<i4")[:, 2]), pa.array(n), pa.array(tokens, pa.binary())],
                         names=["slot", "shard", "byte_offset", "doc_id", "place", "n_tokens", "tokens"],
                     )
 
     # contents stay where they are read: the table of first slots has a few bytes a shard
     few = meta["shards"] <= BROADCAST_SHARDS
-    whole = files.select(shard.alias("shard"), "content").join(F.broadcast(first) if few else first, "shard").select("shard", "first", "content")
+    whole = files.select(F.col("shard").cast("int").alias("shard"), "content").join(F.broadcast(first) if few else first, "shard").select("shard", "first", "content")
     return whole.mapInArrow(work, "slot long, shard int, byte_offset long, doc_id long, place int, n_tokens int, tokens binary")
