@@ -14,6 +14,8 @@ import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
+from .common import prepare
+
 Turn = tuple[str, str]
 Template = Callable[[list[Turn]], str]
 
@@ -98,6 +100,7 @@ def format_chats(conversations: DataFrame, digest: bool = False) -> DataFrame:
     Turns go by turn (nulls first), then role and text; repeated rows are turns of their own; null role and text are empty;
     rows of null conv_id are one conversation. A conversation is one unit of rendering and is held as such; conversations
     stream through a task one by one."""
+    prepare(conversations.sparkSession)
     held = conversations.select(F.col("conv_id").cast("long"), F.col("role").cast("string"), F.col("text").cast("string"), F.col("turn").cast("long"))
     rows = held.repartition("conv_id").sortWithinPartitions("conv_id", "turn", "role", "text").select("conv_id", "role", "text")
     if not digest:

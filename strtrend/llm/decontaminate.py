@@ -15,7 +15,7 @@ import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from .common import raw_bytes, text_column
+from .common import prepare, raw_bytes, text_column
 from .passages import SpanHashes, batches_of_texts, lower, word_starts
 
 SEED_WORDS = 5
@@ -147,6 +147,7 @@ def coverage(docs: DataFrame, benchmark: DataFrame, threshold: float = 0.5, seed
     Words are runs of letters, digits and bytes above 127, A-Z lower-cased. Items of fewer words than a seed must appear whole;
     items and texts that are null, empty or without words match nothing. Repeated documents and items give rows each."""
     spark = docs.sparkSession
+    prepare(spark)
     kind = "doc_id long, item_id long, item_words int, covered int, n_tiles int, share double"
     out = spark.createDataFrame([], kind)
     d = docs.select(F.col("doc_id").cast("long"), F.col("text").cast("string"))
@@ -175,6 +176,7 @@ def coverage(docs: DataFrame, benchmark: DataFrame, threshold: float = 0.5, seed
 def without_contaminated(docs: DataFrame, benchmark: DataFrame, threshold: float = 0.5, seed: int = SEED_WORDS, most: int = SLICE) -> DataFrame:
     """The rows of docs, all columns, that no item is covered in by at least threshold; each slice filters where the text is."""
     spark = docs.sparkSession
+    prepare(spark)
     for rows in slices(benchmark, most):
         shared = spark.sparkContext.broadcast(Items(rows, seed))
 

@@ -11,7 +11,7 @@ import numpy as np
 from .common import runs_of_rows
 
 PASSAGE = 512
-PIECE = PASSAGE * 2048
+PIECE = PASSAGE * 512
 #: Buckets of hashed byte trigrams.
 TRIGRAMS = 32
 #: Bytes whose share of a passage is a feature of its own.

@@ -14,7 +14,7 @@ import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from .common import raw_bytes, text_column
+from .common import prepare, raw_bytes, text_column
 from .passages import N_FEATURES, batches_of_texts, features
 
 #: Bounds of the training sample: texts, and passages of a text (longer texts are not sampled; all are scored whole).
@@ -131,6 +131,7 @@ def score_quality(docs: DataFrame, labels: DataFrame, threshold: float = 0.3, li
 
     labels (doc_id, quality): what to learn from; repeated labels of a doc_id count as their largest. Null and empty texts
     are one passage of zeros and get a score too; without any label the score is an untrained one. Repeated rows score alike."""
+    prepare(docs.sparkSession)
     model = train(*sample_bags(docs, labels, limit))
 
     def work(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:

@@ -20,7 +20,7 @@ import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from .common import raw_bytes, runs_of_rows, text_column
+from .common import prepare, raw_bytes, runs_of_rows, text_column
 
 # Character classes. CONTRACT holds the one-letter contractions; R, V, L, E are the letters of the two-letter ones.
 LETTER, CONTRACT, R, V, L, E, NUMBER, BLANK, SPACE, QUOTE, OTHER, END = range(12)
@@ -305,6 +305,7 @@ def token_counts(docs: DataFrame, path: str | None = None, limit: int = 1024) ->
 
     path: a byte-level BPE file of the tokenizers library, read on each executor. Special strings inside texts are one token
     each, as that library has it by default. Repeated rows stay; other columns are not read."""
+    prepare(docs.sparkSession)
 
     def work(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         where = path or default_path()

@@ -18,6 +18,8 @@ import pyarrow as pa
 from pyspark.sql import DataFrame, Window
 from pyspark.sql import functions as F
 
+from .common import prepare
+
 BLOCK_ROWS = 4096
 #: Candidate blocks are dealt over groups of about so many, over MIN_GROUPS at least; each query block goes once to each group.
 GROUP_BLOCKS, MIN_GROUPS = 4, 64
@@ -121,6 +123,7 @@ def top_k(vectors: DataFrame, queries: str, k: int = 5, scale: float = 256.0) ->
     queries: SQL condition that marks query rows of vectors (vec_id, embedding). Components become floor(scale * x). A row is no
     candidate of its own id. Vectors that are null or hold null or non-finite components take no part, neither do null ids;
     vectors of other lengths are never compared; fewer than k candidates: all. Repeated vec_ids are candidates each."""
+    prepare(vectors.sparkSession)
     n_queries, n = vectors.agg(F.count(F.when(F.expr(queries), 1)), F.count("*")).first()
     groups = max(MIN_GROUPS, -(-n // (GROUP_BLOCKS * BLOCK_ROWS)))
     q_parts = max(1, -(-n_queries // QUERY_ROWS))

@@ -18,7 +18,7 @@ import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from .common import raw_bytes, text_column
+from .common import prepare, raw_bytes, text_column
 from .passages import SpanHashes, batches_of_texts, lower, word_starts
 
 #: Bounds of the training sample: texts, and bytes of a text (longer texts are not sampled; all are scored whole).
@@ -171,6 +171,7 @@ def train(texts: list[np.ndarray], labels: dict[str, np.ndarray], flag: str) ->
 
 def fit(docs: DataFrame, labels: DataFrame, categories: list[str] | None = None, flag: str = "toxic", limit: int = SAMPLE) -> Chain:
     """A chain learned from at most limit labelled texts, the first by a hash of doc_id; buckets, not texts, reach the driver."""
+    prepare(docs.sparkSession)
     names = [*(categories or []), flag]
     y = labels.where("doc_id is not null and " + " and ".join(f"`{c}` in (0, 1)" for c in names)).groupBy("doc_id").agg(*(F.max(c).cast("int").alias(f"y{i}") for i, c in enumerate(names)))
     picked = y.orderBy(F.xxhash64("doc_id"), "doc_id").limit(limit).select("doc_id", F.array(*(f"y{i}" for i in range(len(names)))).alias("y"))
