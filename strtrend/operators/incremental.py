@@ -2,21 +2,24 @@
 
 from __future__ import annotations
 
-from pyspark.sql import DataFrame, Window
+from pyspark.sql import Column, DataFrame, Window
 from pyspark.sql import functions as F
 
+from strtrend.scratch import written
+
 from . import graph
-from .ranking import order, top_k
+from .ranking import top_k, top_list
 from .scores import BIG, product
 
 
-def replay(mentions: DataFrame, edges: DataFrame, h_mode: str = "complement") -> DataFrame:
+def replay(mentions: DataFrame, edges: DataFrame, h_mode: str = "complement", unit: str = "day") -> DataFrame:
     """(topic, user, ts, mention_id, f, g, h): the running scores after each mention, in the order (ts, mention_id).
 
     A mention by u adds to g what out(u) and in(u) mentioned before. Rather than looking back, each mention is sent forward to
     the users it will count for, and a running sum per (topic, user) gives every mention what had arrived: the work is the
     sum of degrees, not of pairs. To h it adds twice the mentions before, less twice the user's own, less the neighbours'
-    (complement), or what an anti-join of all pairs says (direct; quadratic, for checks)."""
+    (complement), or what an anti-join of all pairs says (direct; quadratic, for checks). unit: the time of a topic's history
+    that a task runs through."""
     at = F.struct("ts", "mention_id")
     m = mentions.select("topic", "user", at.alias("at"))
     sent = m.join(graph.weights(edges).withColumnRenamed("nbr", "to"), "user").select("topic", F.col("to").alias("user"), "at", "w", F.lit(0).alias("own"))
@@ -24,7 +27,6 @@ def replay(mentions: DataFrame, edges: DataFrame, h_mode: str = "complement") ->
     mine = Window.partitionBy("topic", "user").orderBy("at", "own").rowsBetween(Window.unboundedPreceding, -1)
     zero = F.lit(0).cast("long")
     seen = sent.unionByName(own).select("topic", "user", "at", "own", F.coalesce(F.sum("w").over(mine), zero).alias("nbrs"), F.coalesce(F.sum("own").over(mine), zero).alias("mine")).where("own = 1")
-    so_far = Window.partitionBy("topic").orderBy("at").rowsBetween(Window.unboundedPreceding, 0)
     if h_mode == "direct":
         a, b = m.toDF("topic", "src", "at"), m.toDF("topic", "dst", "before")
         pairs = a.join(b, "topic").where("before < at and src <> dst")
@@ -32,18 +34,35 @@ def replay(mentions: DataFrame, edges: DataFrame, h_mode: str = "complement") ->
         dh = apart.groupBy("topic", F.col("src").alias("user"), "at").agg(F.count("*").alias("dh"))
         steps = seen.join(dh, ["topic", "user", "at"], "left").withColumn("dh", F.coalesce("dh", zero))
     else:
-        before = F.row_number().over(Window.partitionBy("topic").orderBy("at")) - 1
-        steps = seen.withColumn("dh", (2 * before - 2 * F.col("mine") - F.col("nbrs")).cast("long"))
-    return steps.select("topic", "user", F.col("at.ts").alias("ts"), F.col("at.mention_id").alias("mention_id"), F.count("*").over(so_far).alias("f"), F.sum("nbrs").over(so_far).cast(BIG).alias("g"), F.sum("dh").over(so_far).cast(BIG).alias("h"))
-
-
-def read_cost(mentions: DataFrame, edges: DataFrame) -> DataFrame:
+        steps = seen.withColumn("dh", (-2 * F.col("mine") - F.col("nbrs")).cast("long"))
+    run = running(steps.withColumn("one", F.lit(1).cast("long")), {"f": "one", "g": "nbrs", "dh": "dh"}, F.date_trunc(unit, "at.ts"))
+    # twice the mentions before, summed over all of them so far
+    h = F.col("dh") if h_mode == "direct" else product("f", F.col("f") - 1) + F.col("dh")
+    return run.select("topic", "user", F.col("at.ts").alias("ts"), F.col("at.mention_id").alias("mention_id"), F.col("f").cast("long").alias("f"), F.col("g").cast(BIG).alias("g"), h.cast(BIG).alias("h"))
+
+
+def running(rows: DataFrame, sums: dict[str, str], bucket: Column) -> DataFrame:
+    """rows (topic, at, ...) with running sums, named as in sums, of columns over each topic in the order of at.
+
+    Sums of buckets (of time, in order) are added up first and each bucket is run through on its own: no task holds the
+    whole history of a topic."""
+    b = rows.withColumn("bucket_", bucket)
+    by_bucket = b.groupBy("topic", "bucket_").agg(*(F.sum(c).alias(f"sum_{k}") for k, c in sums.items()))
+    earlier = Window.partitionBy("topic").orderBy("bucket_").rowsBetween(Window.unboundedPreceding, -1)
+    before = by_bucket.select("topic", F.col("bucket_"), *(F.coalesce(F.sum(f"sum_{k}").over(earlier), F.lit(0)).alias(f"before_{k}") for k in sums))
+    here = Window.partitionBy("topic", "bucket_").orderBy("at").rowsBetween(Window.unboundedPreceding, 0)
+    own = b.select("*", *(F.sum(c).over(here).alias(f"here_{k}") for k, c in sums.items()))
+    joined = own.join(before, ["topic", "bucket_"])
+    kept = [c for c in rows.columns if c not in sums]
+    return joined.select(*kept, *((F.col(f"before_{k}") + F.col(f"here_{k}")).alias(k) for k in sums))
+
+
+def read_cost(mentions: DataFrame, edges: DataFrame, unit: str = "day") -> DataFrame:
     """(topic, shortcut, direct): counters read over a replay: both adjacency lists and one's own, or all users seen so far."""
     d = graph.degrees(edges).select("user", (F.col("out_degree") + F.col("in_degree") + 1).alias("reads"))
     first = Window.partitionBy("topic", "user").orderBy("ts", "mention_id")
-    so_far = Window.partitionBy("topic").orderBy("ts", "mention_id").rowsBetween(Window.unboundedPreceding, 0)
-    new = mentions.select("topic", "user", "ts", "mention_id", (F.row_number().over(first) == 1).cast("int").alias("new"))
-    users = new.select("topic", "user", F.sum("new").over(so_far).alias("users"))
+    new = mentions.select("topic", "user", F.struct("ts", "mention_id").alias("at"), (F.row_number().over(first) == 1).cast("int").alias("new"))
+    users = running(new, {"users": "new"}, F.date_trunc(unit, "at.ts")).select("topic", "user", "users")
     return users.join(d, "user", "left").groupBy("topic").agg(F.sum(F.coalesce("reads", F.lit(1))).alias("shortcut"), F.sum("users").alias("direct"))
 
 
@@ -93,14 +112,18 @@ def score_as_of(snapshots: DataFrame, mentions: DataFrame) -> DataFrame:
 
 
 def top_over_time(running: DataFrame, by: str, k: int, unit: str = "day") -> DataFrame:
-    """(period, place, topic, score): the top k at the end of each period, from a replay; topics keep their last value."""
+    """(period, place, topic, score): the top k at the end of each period, from a replay; topics keep their last value.
+
+    Scores only grow, so the k-th best of the values reached up to a period is a floor for all later lists: values below it are
+    dropped before they are carried on, and topics are not crossed with periods."""
     last = running.withColumn("period", F.date_trunc(unit, "ts")).groupBy("topic", "period").agg(F.max_by(by, F.struct("ts", "mention_id")).alias(by))
-    periods = last.select("period").distinct()
-    grid = last.select("topic").distinct().crossJoin(F.broadcast(periods)).join(last, ["topic", "period"], "left")
-    carry = Window.partitionBy("topic").orderBy("period").rowsBetween(Window.unboundedPreceding, 0)
-    full = grid.withColumn(by, F.last(by, ignorenulls=True).over(carry)).where(F.col(by).isNotNull())
-    place = F.row_number().over(Window.partitionBy("period").orderBy(*order(by))) - 1
-    return full.withColumn("place", place).where(F.col("place") < k).select("period", "place", "topic", F.col(by).alias("score"))
+    last = written(last.withColumn("until", F.lead("period").over(Window.partitionBy("topic").orderBy("period"))))
+    best = top_list(last, by, k, ("period",)).groupBy("period").agg(F.min(by).alias("least"), F.count("*").alias("n"))
+    floor = F.max(F.when(F.col("n") == k, F.col("least"))).over(Window.orderBy("period").rowsBetween(Window.unboundedPreceding, 0))
+    floors = F.broadcast(best.select("period", floor.alias("floor")))  # a row a period
+    kept = last.join(floors, "period").where(F.col("floor").isNull() | (F.col(by) >= F.col("floor"))).select("topic", by, "until", F.col("period").alias("since"))
+    carried = kept.join(floors.select("period"), F.expr("since <= period and (until is null or period < until)"))
+    return top_list(carried, by, k, ("period",)).select("period", "place", "topic", F.col(by).alias("score"))
 
 
 def recompute_each_batch(batches: list[DataFrame], edges: DataFrame) -> list[DataFrame]:

@@ -5,6 +5,8 @@ from __future__ import annotations
 from pyspark.sql import Column, DataFrame, Window
 from pyspark.sql import functions as F
 
+from strtrend.scratch import written
+
 SCORES = ("f", "g", "h")
 
 
@@ -29,23 +31,43 @@ def structural_only(scores: DataFrame, k: int) -> DataFrame:
     return structural_top_k(scores, k).join(top_k(scores, "f", k).select("topic"), "topic", "left_anti")
 
 
-def rank_all(scores: DataFrame, by: tuple[str, ...] = SCORES, mode: str = "window") -> DataFrame:
+def top_list(scores: DataFrame, by: str, k: int, within: tuple[str, ...] = ()) -> DataFrame:
+    """scores with place, from 0, of the k first topics, of each group of the columns within. The limit is on the plain row number:
+    each task hands on its own k first only."""
+    w = (Window.partitionBy(*within) if within else Window).orderBy(*order(by))
+    return scores.withColumn("place", F.row_number().over(w)).where(F.col("place") <= k).withColumn("place", F.col("place") - 1)
+
+
+#: Topics that one task sorts; more are ranked by range partitions.
+ONE_TASK = 2_000_000
+
+
+def rank_all(scores: DataFrame, by: tuple[str, ...] = SCORES, mode: str = "auto") -> DataFrame:
     """(topic, rank_f, rank_g, rank_h). window: one sort of the (reduced) topic table in a task. distributed: range
-    partitions, ranks within them and the sizes of those before; for topic tables too large for one task."""
+    partitions, ranks within them and the sizes of those before. auto: scores are computed once and kept; the number of
+    topics decides."""
+    if mode == "auto":
+        scores = written(scores.select("topic", *by))
+        mode = "window" if scores.count() <= ONE_TASK else "distributed"
     if mode == "window":
         return scores.select("topic", *((F.row_number().over(Window.orderBy(*order(b))) - 1).alias(f"rank_{b}") for b in by))
     out = scores.select("topic")
     for b in by:
         parts = scores.select("topic", b).repartitionByRange(*order(b)).withColumn("part", F.spark_partition_id())
-        parts = parts.withColumn("place", F.row_number().over(Window.partitionBy("part").orderBy(*order(b))))
+        parts = written(parts.withColumn("place", F.row_number().over(Window.partitionBy("part").orderBy(*order(b)))).select("topic", "part", "place"))
         sizes = parts.groupBy("part").agg(F.count("*").alias("n"))
         before = sizes.select("part", F.coalesce(F.sum("n").over(Window.orderBy("part").rowsBetween(Window.unboundedPreceding, -1)), F.lit(0)).alias("before"))
         out = out.join(parts.join(F.broadcast(before), "part").select("topic", (F.col("before") + F.col("place") - 1).cast("int").alias(f"rank_{b}")), "topic")
     return out
 
 
-def rank_of(ranks: DataFrame, topic: str) -> DataFrame:
-    return ranks.where(F.col("topic") == topic)
+def rank_of(scores: DataFrame, topic: str) -> DataFrame:
+    """(rank_f, rank_g, rank_h) of one topic, by counting those before it: no sort at all."""
+    own = scores.where(F.col("topic") == topic).select(*(F.col(c).alias(f"own_{c}") for c in SCORES))
+    both = scores.crossJoin(F.broadcast(own.limit(1)))
+    tie = F.struct(F.md5("topic"), "topic") < F.struct(F.md5(F.lit(topic)), F.lit(topic))
+    ahead = ((F.col(c) > F.col(f"own_{c}")) | ((F.col(c) == F.col(f"own_{c}")) & tie) for c in SCORES)
+    return both.groupBy().agg(*(F.sum(x.cast("int")).cast("int").alias(f"rank_{c}") for c, x in zip(SCORES, ahead, strict=True))).where("rank_f is not null")
 
 
 def srcc(ranks: DataFrame, a: str, b: str, ties: str = "ordinal") -> DataFrame:

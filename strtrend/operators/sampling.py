@@ -78,16 +78,13 @@ def error_bound(stats: DataFrame, p: float, eps: float, form: str = "exact") ->
     return stats.where("delta > 0").select("topic", "delta", b.alias("bound"))
 
 
-def rate_for(stats: DataFrame, eps: float, fail: float, steps: int = 30) -> DataFrame:
-    """(topic, p): the smallest rate at which the bound for eps is at most fail; bisection in column arithmetic."""
-    low, high = F.lit(0.0), F.lit(1.0)
+def rate_for(stats: DataFrame, eps: float, fail: float) -> DataFrame:
+    """(topic, p): the smallest rate at which the bound for eps is at most fail. In x = 1 / p the bound is a quadratic with one
+    positive root, so no search is needed."""
     delta, one, both = (F.col(c).cast("double") for c in ("delta", "alpha1", "both"))
-    rows = stats.where("delta > 0").select("topic", delta.alias("d"), one.alias("o"), both.alias("b"), low.alias("lo"), high.alias("hi"))
-    for _ in range(steps):
-        p = (F.col("lo") + F.col("hi")) / 2
-        v = (F.col("d") * (1 / (p * p) - 1) + 2 * F.col("o") * (1 / p - 1) + 2 * F.col("b") * (1 / (p * p) - 1)) / (eps * eps * F.col("d") * F.col("d"))
-        rows = rows.withColumn("ok", v <= fail).withColumn("mid", p).select("topic", "d", "o", "b", F.when(F.col("ok"), F.col("lo")).otherwise(F.col("mid")).alias("lo"), F.when(F.col("ok"), F.col("mid")).otherwise(F.col("hi")).alias("hi"))
-    return rows.select("topic", F.col("hi").alias("p"))
+    a, b = delta + 2 * both, 2 * one
+    c = delta + 2 * both + 2 * one + F.lit(eps * eps * fail) * delta * delta
+    return stats.where("delta > 0").select("topic", (2 * a / (F.sqrt(b * b + 4 * a * c) - b)).alias("p"))
 
 
 def empirical_error(exact: DataFrame, estimates: DataFrame, by: str, eps: float) -> DataFrame:

@@ -11,6 +11,8 @@ from __future__ import annotations
 from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
+from strtrend.scratch import written
+
 from . import graph
 
 BIG = "decimal(38,0)"
@@ -95,14 +97,16 @@ def score_topics(edges: DataFrame, counts: DataFrame, strategy: str = "expand")
 
 def pruned_top_clustered(edges: DataFrame, counts: DataFrame, k: int) -> DataFrame:
     """The k topics of largest g, exactly, without scoring the tail: g never exceeds f * f - s2, so topics whose bound stays
-    below the k-th score among those of the largest bounds are left out before any join."""
-    bound = profile_sums(counts).withColumn("bound", (product("f", "f") - F.col("s2")).cast(BIG))
+    below the k-th score among those of the largest bounds are left out before any join. Counts are made once and kept."""
+    counts = written(counts)
+    bound = profile_sums(counts).withColumn("bound", (product("f", "f") - F.col("s2")).cast(BIG)).select("topic", "bound")
     head = bound.orderBy(F.desc("bound"), F.md5("topic"), "topic").limit(4 * k)
-    first = clustered(edges, counts.join(F.broadcast(head.select("topic")), "topic", "left_semi"), "expand")
+    first = written(clustered(edges, counts.join(F.broadcast(head.select("topic")), "topic", "left_semi"), "expand"))
     least = first.orderBy(F.desc("g")).limit(k).agg(F.min("g").alias("g"), F.count("*").alias("n")).first()
     floor = least.g if least.n == k else 0
-    open_ = bound.where(F.col("bound") >= F.lit(floor)).select("topic")
-    return clustered(edges, counts.join(open_, "topic", "left_semi"), "expand").orderBy(F.desc("g"), F.md5("topic"), "topic").limit(k)
+    open_ = bound.where(F.col("bound") >= F.lit(floor)).select("topic").join(head.select("topic"), "topic", "left_anti")
+    rest = clustered(edges, counts.join(open_, "topic", "left_semi"), "expand") if open_.limit(1).count() else first.limit(0)
+    return first.unionByName(rest).orderBy(F.desc("g"), F.md5("topic"), "topic").limit(k)
 
 
 # Definitions, for checks -------------------------------------------------------------------------------------------------

@@ -5,6 +5,8 @@ from __future__ import annotations
 from pyspark.sql import DataFrame, Window
 from pyspark.sql import functions as F
 
+from strtrend.scratch import written
+
 FIRST_FAKE = 10**9
 
 
@@ -31,16 +33,30 @@ def boost(counts: DataFrame, n_fake: int, topic: str, m: int) -> DataFrame:
 
 
 def sweep(edges: DataFrame, counts: DataFrame, topic: str, sizes: list[int], m: int = 3, **how) -> DataFrame:
-    """(n_fake, rank_f, rank_g, rank_h) of the pushed topic for each number of fake users."""
-    from .ranking import rank_all
-    from .scores import score_topics
-
-    out = None
-    for n in sizes:
-        e, c = (inject(edges, n, **how), boost(counts, n, topic, m)) if n else (edges, counts)
-        r = rank_all(score_topics(e, c)).where(F.col("topic") == topic).select(F.lit(n).alias("n_fake"), "rank_f", "rank_g", "rank_h")
-        out = r if out is None else out.unionByName(r)
-    return out
+    """(n_fake, rank_f, rank_g, rank_h) of the pushed topic for each number of fake users.
+
+    The log is scored once. Fakes change one topic, and those of a smaller number are the first of a larger one's: a link that they
+    bring adds the product of its ends' mentions from the size on at which both ends are there. Ranks are counts of the topics ahead."""
+    from .scores import BIG, product, score_topics
+
+    most = max(sizes)
+    base = written(score_topics(edges, counts))
+    own = counts.where(F.col("topic") == topic).groupBy("user").agg(F.sum("m").alias("m"))
+    fakes = counts.sparkSession.range(FIRST_FAKE, FIRST_FAKE + most).select(F.col("id").alias("user"), F.lit(m).cast("long").alias("m"))
+    by_user = own.unionByName(fakes)
+    added = inject(edges, most, **how).where(f"src >= {FIRST_FAKE} or dst >= {FIRST_FAKE}")
+    worth = added.join(by_user.toDF("src", "x"), "src").join(by_user.toDF("dst", "y"), "dst")
+    worth = worth.select((F.greatest("src", F.when(F.col("dst") >= FIRST_FAKE, F.col("dst"))) - FIRST_FAKE + 1).alias("size"), product("x", "y").alias("x"))
+    n = F.explode(F.array(*(F.lit(int(i)) for i in sizes))).alias("n_fake")
+    gain = worth.select(n, "size", "x").where("size <= n_fake").groupBy("n_fake").agg(F.sum("x").cast(BIG).alias("dg"))
+    then = base.where(F.col("topic") == topic).select(n, "f", "s2", "g").join(gain, "n_fake", "left")
+    then = then.select("n_fake", (F.col("f") + m * F.col("n_fake")).cast(BIG).alias("f"), (F.col("s2") + m * m * F.col("n_fake")).cast(BIG).alias("s2"), (F.col("g") + F.coalesce("dg", F.lit(0).cast(BIG))).cast(BIG).alias("g"))
+    then = then.withColumn("h", (product("f", "f") - F.col("s2") - F.col("g")).cast(BIG)).select("n_fake", *(F.col(c).alias(f"own_{c}") for c in "fgh"))
+    tie = F.struct(F.md5("topic"), "topic") < F.struct(F.md5(F.lit(topic)), F.lit(topic))
+    others = base.where(F.col("topic") != topic).crossJoin(F.broadcast(then))  # a row for each size, few
+    ahead = {c: (F.col(c) > F.col(f"own_{c}")) | ((F.col(c) == F.col(f"own_{c}")) & tie) for c in "fgh"}
+    ranks = others.groupBy("n_fake").agg(*(F.sum(x.cast("int")).cast("int").alias(f"rank_{c}") for c, x in ahead.items()))
+    return then.select("n_fake").join(ranks, "n_fake", "left").select("n_fake", *(F.coalesce(f"rank_{c}", F.lit(0)).alias(f"rank_{c}") for c in "fgh"))
 
 
 def breakpoint(swept: DataFrame) -> DataFrame:
