@@ -1,15 +1,16 @@
 """Trends over an unbounded log of mentions, with Structured Streaming.
 
-Path B (default, throughput): each micro-batch is collapsed to counts and applied to the state as a delta; state and scores
-are versioned by batch id, the pointer to the latest version is written last, and a batch id that is there already is not
-applied again. Path A (latency): a keyed state per topic holds its users' counts and running scores."""
+Path B (default, throughput): each micro-batch is collapsed to counts and applied as a delta to the buckets of topics that it
+touches; a list of what was written is put in place last, and a batch id that is there already is not applied again. Path A (latency): a keyed state per topic holds its users' counts and running scores."""
 
 from __future__ import annotations
 
 import json
+import sys
 from collections.abc import Iterator
 
 import pandas as pd
+from pyspark import cloudpickle
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 from pyspark.sql.streaming import StreamingQuery
@@ -40,54 +41,97 @@ def prepare(mentions: DataFrame, p: float = 1.0, seed: int = 0, late: str = "40
 
 
 class Store:
-    """Counts and scores under a folder, one version per applied batch."""
+    """Counts and scores under a folder, in buckets of topics. A batch writes anew the buckets whose topics it holds, in a folder of its
+    own, and then a list that says which batch wrote each bucket last. The list of the largest batch is the state: a run that
+    dies before its list is there changed nothing, and no list is ever replaced."""
 
-    def __init__(self, spark: SparkSession, folder: str):
-        self.spark, self.folder = spark, folder
+    def __init__(self, spark: SparkSession, folder: str, buckets: int = 16):
+        self.spark, self.folder, self.buckets = spark, folder, buckets
 
-    def _fs(self, name: str):
-        jvm = self.spark._jvm
-        path = jvm.org.apache.hadoop.fs.Path(f"{self.folder}/{name}")
+    def _path(self, name: str):
+        path = self.spark._jvm.org.apache.hadoop.fs.Path(f"{self.folder}/{name}")
         return path.getFileSystem(self.spark._jsc.hadoopConfiguration()), path
 
+    def versions(self) -> list[int]:
+        """Batches whose lists are there, in order."""
+        fs, path = self._path("lists")
+        names = [x.getPath().getName() for x in fs.listStatus(path)] if fs.exists(path) else []
+        return sorted(int(n) for n in names if n.isdigit())
+
     def version(self) -> int:
-        fs, path = self._fs("latest")
-        return json.loads(self.spark.read.text(path.toString()).first()[0])["batch"] if fs.exists(path) else -1
-
-    def commit(self, batch: int) -> None:
-        fs, path = self._fs("latest")
-        _, new = self._fs(f"latest-{batch}")
-        stream = fs.create(new, True)
-        stream.write(bytearray(json.dumps({"batch": batch}).encode()))
+        return max(self.versions(), default=-1)
+
+    def _list(self, batch: int) -> dict[str, int]:
+        return json.loads(self.spark.read.text(f"{self.folder}/lists/{batch}").first()[0]) if batch >= 0 else {}
+
+    def commit(self, batch: int, written: dict[str, int]) -> None:
+        """Writes the list under another name and renames it, so that it is there whole or not at all."""
+        fs, hidden = self._path(f"lists/_{batch}")
+        _, shown = self._path(f"lists/{batch}")
+        stream = fs.create(hidden, True)
+        stream.write(bytearray(json.dumps(written).encode()))
         stream.close()
-        fs.delete(path, False)
-        fs.rename(new, path)
+        if not fs.rename(hidden, shown) and not fs.exists(shown):
+            raise OSError(f"list of batch {batch} could not be put in place")
+
+    def _read(self, kind: str, schema: str, buckets: list[int] | None = None) -> DataFrame:
+        where = {int(b): v for b, v in self._list(self.version()).items() if buckets is None or int(b) in buckets}
+        paths = [f"{self.folder}/{kind}/{v}/bucket={b}" for b, v in where.items()]
+        fs, _ = self._path(kind)
+        paths = [p for p in paths if fs.exists(self.spark._jvm.org.apache.hadoop.fs.Path(p))]
+        return self.spark.read.schema(schema).parquet(*paths) if paths else self.spark.createDataFrame([], schema)
 
-    def counts(self) -> DataFrame:
-        v = self.version()
-        return self.spark.read.schema(COUNTS).parquet(f"{self.folder}/counts/{v}") if v >= 0 else self.spark.createDataFrame([], COUNTS)
+    def counts(self, buckets: list[int] | None = None) -> DataFrame:
+        return self._read("counts", COUNTS, buckets)
 
-    def scores(self) -> DataFrame:
-        v = self.version()
-        return self.spark.read.schema(SCORES).parquet(f"{self.folder}/scores/{v}") if v >= 0 else self.spark.createDataFrame([], SCORES)
+    def scores(self, buckets: list[int] | None = None) -> DataFrame:
+        return self._read("scores", SCORES, buckets)
+
+    def bucket(self):
+        return F.pmod(F.xxhash64("topic"), F.lit(self.buckets)).cast("int")
 
     def apply(self, batch: DataFrame, batch_id: int, edges: DataFrame) -> None:
         if batch_id <= self.version():
             return
         delta = count_profile(batch).persist()
-        counts, scores = apply_delta(self.counts(), self.scores(), delta, edges)
-        counts.write.mode("overwrite").parquet(f"{self.folder}/counts/{batch_id}")
-        scores.select("topic", "f", "s2", "g", "h").write.mode("overwrite").parquet(f"{self.folder}/scores/{batch_id}")
+        touched = sorted(r[0] for r in delta.select(self.bucket()).distinct().collect())  # at most as many as there are buckets
+        if touched:
+            counts, scores = apply_delta(self.counts(touched), self.scores(touched), delta, edges)
+            for kind, rows in (("counts", counts), ("scores", scores.select("topic", "f", "s2", "g", "h"))):
+                split = rows.withColumn("bucket", self.bucket()).repartition(len(touched), "bucket")
+                split.write.mode("overwrite").partitionBy("bucket").parquet(f"{self.folder}/{kind}/{batch_id}")
         delta.unpersist()
-        self.commit(batch_id)
+        self.commit(batch_id, self._list(self.version()) | {str(b): batch_id for b in touched})
+
+    def vacuum(self) -> None:
+        """Removes what the latest list doesn't name: folders of buckets that were written again since, and older lists."""
+        latest = self.version()
+        named = self._list(latest)
+        for kind in ("counts", "scores"):
+            fs, top = self._path(kind)
+            for v in fs.listStatus(top) if fs.exists(top) else []:
+                batch = int(v.getPath().getName())
+                for b in fs.listStatus(v.getPath()):
+                    name = b.getPath().getName()
+                    if batch <= latest and name.startswith("bucket=") and named.get(name.removeprefix("bucket=")) != batch:
+                        fs.delete(b.getPath(), True)
+        for old in self.versions()[:-1]:
+            fs, path = self._path(f"lists/{old}")
+            fs.delete(path, False)
 
 
 def start(mentions: DataFrame, edges: DataFrame, store: Store, checkpoint: str, p: float = 1.0, seed: int = 0) -> StreamingQuery:
-    """Path B over what is there now."""
+    """Path B over what is there now. With p < 1 the store holds the sample's scores: estimates(store, p) scales them."""
     ready = prepare(mentions, p, seed)
     return ready.writeStream.foreachBatch(lambda df, i: store.apply(df, i, edges)).option("checkpointLocation", checkpoint).trigger(availableNow=True).start()
 
 
+def estimates(store: Store, p: float) -> DataFrame:
+    """(topic, f_est, g_est, h_est): running estimates of the whole stream's scores from the sample that the store has seen so far."""
+    s = store.scores()
+    return s.select("topic", (F.col("f").cast("double") / p).alias("f_est"), *((F.col(c).cast("double") / (p * p)).alias(f"{c}_est") for c in "gh"))
+
+
 class TopicState(StatefulProcessor):
     """Per topic: a map of user counts and the running f, s2, g, h. Rows bring the user's neighbours."""
 
@@ -131,6 +175,8 @@ def enrich(mentions: DataFrame, adjacency: DataFrame) -> DataFrame:
 
 def keyed_scores(mentions: DataFrame, adjacency: DataFrame) -> DataFrame:
     """Path A: (topic, f, s2, g, h) updates; needs the RocksDB state store provider."""
+    # the driver's own streaming worker finds no shipped files: it gets the class itself
+    cloudpickle.register_pickle_by_value(sys.modules[__name__])
     rows = enrich(mentions, adjacency)
     return rows.groupBy("topic").transformWithStateInPandas(statefulProcessor=TopicState(), outputStructType="topic string, f bigint, s2 bigint, g bigint, h bigint", outputMode="Update", timeMode="None")
 
