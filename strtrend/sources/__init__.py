@@ -4,12 +4,18 @@ Graphs are (src, dst): distinct, no self-loops; dst is a neighbour of src. Menti
 
 from __future__ import annotations
 
+from collections.abc import Iterator
+
+import numpy as np
+import pandas as pd
 from pyspark.sql import Column, DataFrame, SparkSession, Window
 from pyspark.sql import functions as F
 from pyspark.sql.types import LongType, StringType, StructField, StructType, TimestampType
 
 from strtrend import ship
 
+#: Passages of fewer than three words that are broadcast.
+SHORT_PASSAGES = 10_000
 EDGES = StructType([StructField("src", LongType(), False), StructField("dst", LongType(), False)])
 MENTIONS = StructType([StructField("mention_id", StringType(), False), StructField("user", LongType(), False), StructField("topic", StringType(), False), StructField("ts", TimestampType())])
 
@@ -98,15 +104,61 @@ def follow_dialogue(spark: SparkSession, sf_dir: str) -> DataFrame:
     return _pairs(c.select("src", F.lag("src").over(w).alias("dst")).where("dst is not null"))
 
 
-def follow_knn(spark: SparkSession, sf_dir: str, k: int = 5) -> DataFrame:
-    """Vectors: each to the k of largest cosine. A small all-pairs workload for checks; ties go to the smaller id."""
-    v = load(spark, sf_dir, "embeddings").select("vec_id", F.col("embedding").cast("array<double>").alias("x"))
-    norm = F.sqrt(F.aggregate(F.transform("x", lambda a: a * a), F.lit(0.0), lambda s, a: s + a))
-    v = v.withColumn("x", F.transform("x", lambda a: a / norm))
-    a, b = v.toDF("src", "x"), v.toDF("dst", "y")
-    dot = F.aggregate(F.zip_with("x", "y", lambda p, q: p * q), F.lit(0.0), lambda s, p: s + p)
+def follow_knn(spark: SparkSession, sf_dir: str, k: int = 5, block: int = 2048) -> DataFrame:
+    """Vectors: each to the k of largest cosine, ties to the smaller id. An all-pairs workload, in blocks: a row holds a block of
+    vectors, two blocks meet in one matrix product that keeps each vector's k best, and a ranked window takes the k best of those."""
+    ship(spark)
+    v = load(spark, sf_dir, "embeddings").select(F.col("vec_id").cast("long"), F.col("embedding").cast("array<double>").alias("x"))
+    n = max(1, -(-v.count() // block))
+    packed = v.groupBy(F.pmod(F.xxhash64("vec_id"), F.lit(n)).alias("b")).agg(F.collect_list(F.struct("vec_id", "x")).alias("rows"))
+    a = packed.select(F.explode(F.sequence(F.lit(0).cast("long"), F.lit(n - 1).cast("long"))).alias("b"), F.col("rows").alias("left"))
+
+    def nearest(frames: Iterator[pd.DataFrame]) -> Iterator[pd.DataFrame]:
+        for f in frames:
+            for left, right in zip(f.left, f.right, strict=True):
+                (i, x), (j, y) = ((np.array([r["vec_id"] for r in rows], np.int64), np.stack([r["x"] for r in rows])) for rows in (left, right))
+                x, y = (z / np.maximum(np.linalg.norm(z, axis=1, keepdims=True), 1e-300) for z in (x, y))
+                cos = np.round(x @ y.T, 9)
+                cos[i[:, None] == j[None]] = -np.inf
+                order = np.lexsort((np.broadcast_to(j, cos.shape), -cos), axis=1)[:, :k]
+                src, dst, c = np.repeat(i, order.shape[1]), j[order].ravel(), np.take_along_axis(cos, order, 1).ravel()
+                real = np.isfinite(c)
+                yield pd.DataFrame({"src": src[real], "dst": dst[real], "cos": c[real]})
+
+    met = a.join(packed.withColumnRenamed("rows", "right"), "b").select("left", "right").mapInPandas(nearest, "src long, dst long, cos double")
     w = Window.partitionBy("src").orderBy(F.desc("cos"), "dst")
-    return a.join(b, F.col("src") != F.col("dst")).select("src", "dst", F.round(dot, 9).alias("cos")).withColumn("r", F.row_number().over(w)).where(F.col("r") <= k).select("src", "dst")
+    return met.withColumn("r", F.row_number().over(w)).where(F.col("r") <= k).select("src", "dst")
+
+
+def hosts_of_pages(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """(page_id, user, host, html): pages with their host, numbered by its hash."""
+    p = load(spark, sf_dir, "pages").select("page_id", F.lower(F.expr("try_parse_url(url, 'HOST')")).alias("host"), "html").where("host is not null")
+    return p.select("page_id", F.conv(F.substring(F.md5("host"), 1, 15), 16, 10).cast("long").alias("user"), "host", "html")
+
+
+def page_links(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """(mention_id, user, topic): the normalised words that each page links to, once a page; the user is the page's host."""
+    from strtrend.functions import normalize_label
+
+    links = F.regexp_extract_all("html", F.lit('href="/([^"]*)"'), F.lit(1))
+    words = F.explode(F.array_distinct(F.transform(links, normalize_label))).alias("topic")
+    each = hosts_of_pages(spark, sf_dir).select("page_id", "user", words).where("topic is not null")
+    return each.select(F.concat_ws("-", "page_id", "topic").alias("mention_id"), "user", "topic")
+
+
+def follow_sites(spark: SparkSession, sf_dir: str, shared: int = 6) -> DataFrame:
+    """Hosts: each to the others that link to at least so many words that it links to as well.
+
+    Of that many words in common one at least is not among a host's most frequent shared - 1, so only the others are looked up;
+    a word that all hosts link to makes no pairs. The words of the pairs found are then counted."""
+    words = page_links(spark, sf_dir).select("user", "topic").distinct()
+    often = words.groupBy("topic").agg(F.count("*").alias("n")).where("n > 1")
+    place = F.row_number().over(Window.partitionBy("user").orderBy(F.desc("n"), "topic"))
+    rare = words.join(often, "topic").withColumn("place", place).where(F.col("place") >= shared).select("user", "topic")
+    met = rare.toDF("src", "topic").join(rare.toDF("dst", "topic"), "topic").where("src < dst").select("src", "dst").distinct()
+    both = met.join(words.toDF("src", "topic"), "src").join(words.toDF("dst", "topic"), ["dst", "topic"])
+    pairs = both.groupBy("src", "dst").agg(F.count("*").alias("n")).where(F.col("n") >= shared)
+    return pairs.select(F.explode(F.array(F.struct("src", "dst"), F.struct(F.col("dst").alias("src"), F.col("src").alias("dst")))).alias("e")).select("e.src", "e.dst")
 
 
 # Mentions ----------------------------------------------------------------------------------------------------------------
@@ -158,8 +210,17 @@ def word_mentions(df: DataFrame, user, least: int = 6) -> DataFrame:
 
 
 def passage_mentions(spark: SparkSession, sf_dir: str) -> DataFrame:
-    """(user = doc_id, topic = item_id) where a document holds a benchmark passage: a nested-loop join with the small side,
-    the benchmark, broadcast."""
+    """(user = doc_id, topic = item_id) where a document holds a benchmark passage. Between blanks, the words of a passage but its first
+    and last stand whole in the document: the longest of them is looked up in an equi-join, and contains decides. Passages of
+    fewer than three words, of which there are few, go by contains alone."""
     d = load(spark, sf_dir, "documents").select("doc_id", "text")
-    b = load(spark, sf_dir, "benchmark").select("item_id", F.col("text").alias("passage"))
-    return d.join(F.broadcast(b), F.col("text").contains(F.col("passage"))).select(F.col("doc_id").alias("user"), F.col("item_id").cast("string").alias("topic"))
+    words = F.split("passage", " ")
+    inner = F.slice(words, 2, F.greatest(F.size(words) - 2, F.lit(0)))
+    longest = F.array_max(F.transform(inner, lambda x: F.struct(F.length(x).alias("n"), x.alias("w"))))["w"]
+    b = load(spark, sf_dir, "benchmark").select("item_id", F.col("text").alias("passage")).withColumn("seed", longest)
+    hit = F.col("text").contains(F.col("passage"))
+    found = d.select("doc_id", "text", F.explode(F.array_distinct(F.split("text", " "))).alias("seed")).join(b.where("seed is not null"), "seed").where(hit)
+    rest = b.where("seed is null")
+    few = rest.limit(SHORT_PASSAGES + 1).count() <= SHORT_PASSAGES
+    short = d.join(F.broadcast(rest) if few else rest, hit)
+    return found.select("doc_id", "item_id").unionByName(short.select("doc_id", "item_id")).select(F.col("doc_id").alias("user"), F.col("item_id").cast("string").alias("topic"))
