@@ -41,3 +41,26 @@ def rank_cdf(ranks: DataFrame, labels: DataFrame, by: str) -> DataFrame:
 def outliers(scores: DataFrame, ranks: DataFrame, gap: int) -> DataFrame:
     """Topics that links lift (rank by g well ahead of rank by f), and how h ranks them."""
     return ranks.where(F.col("rank_f") - F.col("rank_g") >= gap).join(scores, "topic")
+
+
+def alike_pair(scores: DataFrame, share: float = 0.95) -> DataFrame:
+    """(topic, f, rank_f, rank_g, rank_h) of two topics that follow each other by mentions, the second with at least that share of the first's,
+    and are furthest apart by links: what a count of mentions can't tell apart."""
+    from .ranking import rank_all
+
+    r = rank_all(scores).join(scores.select("topic", "f"), "topic")
+    w = Window.orderBy("rank_f")
+    each = r.select("topic", "f", "rank_f", "rank_g", F.lead("topic").over(w).alias("next"), F.lead("rank_g").over(w).alias("other"), F.lead("f").over(w).alias("near"))
+    close = each.where(F.col("near").cast("double") >= F.lit(share) * F.col("f").cast("double"))
+    best = close.orderBy(F.desc(F.abs(F.col("rank_g") - F.col("other"))), "topic").limit(1)
+    names = best.select(F.explode(F.array("topic", "next")).alias("topic"))
+    return r.join(F.broadcast(names), "topic", "left_semi").select("topic", "f", "rank_f", "rank_g", "rank_h")
+
+
+def tied_share(edges: DataFrame, counts: DataFrame) -> DataFrame:
+    """(topic, users, links, tied_share): users of each topic, links among them and the share of the users that have one."""
+    users = counts.select("topic", "user").distinct()
+    links = users.withColumnRenamed("user", "src").join(edges, "src").join(users.withColumnRenamed("user", "dst"), ["topic", "dst"]).select("topic", "src", "dst")
+    ends = links.select("topic", F.explode(F.array("src", "dst")).alias("user")).groupBy("topic").agg((F.count("*") / 2).cast("long").alias("links"), F.count_distinct("user").alias("tied"))
+    both = users.groupBy("topic").agg(F.count("*").alias("users")).join(ends, "topic", "left")
+    return both.select("topic", "users", F.coalesce("links", F.lit(0)).cast("long").alias("links"), (F.coalesce("tied", F.lit(0)) / F.col("users")).alias("tied_share"))

@@ -6,14 +6,20 @@ must fit a worker. Larger graphs go through cascade_by_steps, one join per step.
 from __future__ import annotations
 
 from collections.abc import Callable, Iterator
+from functools import lru_cache, partial
 
 import numpy as np
 import pandas as pd
 from pyspark.sql import Column, DataFrame, SparkSession
 from pyspark.sql import functions as F
 
+from strtrend import ship
+
+from .sampling import unit
+
 MODES = ("once_per_step", "per_trigger", "first_only")
-MOST_EDGES = 20_000_000
+#: Edges of a graph and rows of parameters that go to every worker.
+MOST_EDGES, MOST_RULES = 20_000_000, 100_000
 PARAMS = "user bigint, nbr bigint, topic string, p double, q double"
 
 
@@ -27,9 +33,9 @@ def two_groups(spark: SparkSession, topics: int, first: tuple[float, float], sec
     return spark.createDataFrame([(None, None, str(t), *(first if t < topics // 2 else second)) for t in range(topics)], PARAMS)
 
 
-def grow_graph(spark: SparkSession, n: int = 500, u: float = 0.8, k: int = 1, seed: int = 0, both_ways: bool = True) -> DataFrame:
-    """Nearest-neighbour growth up to n nodes: with chance u a step links two nodes at distance two, else it adds a node that
-    links to a random one and k random pairs besides. Sequential by nature and small; the driver makes it."""
+def grown_links(n: int = 500, u: float = 0.8, k: int = 1, seed: int = 0, both_ways: bool = True) -> list[tuple[int, int]]:
+    """Links of a graph grown up to n nodes by nearest neighbours: with chance u a step links two nodes at distance two, else it adds a
+    node that links to a random one and k random pairs besides. Sequential by nature and small."""
     rng = np.random.default_rng(seed)
     near: list[set[int]] = [{1}, {0}]
     waiting: list[tuple[int, int]] = []
@@ -51,8 +57,12 @@ def grow_graph(spark: SparkSession, n: int = 500, u: float = 0.8, k: int = 1, se
             link(len(near) - 1, int(rng.integers(len(near) - 1)))
             for _ in range(k):
                 link(*(int(x) for x in rng.integers(len(near), size=2)))
-    pairs = [(a, b) for a, s in enumerate(near) for b in sorted(s) if both_ways or (a + b) % 2 == (a < b)]
-    return spark.createDataFrame(pairs, "src bigint, dst bigint")
+    return [(a, b) for a, s in enumerate(near) for b in sorted(s) if both_ways or (a + b) % 2 == (a < b)]
+
+
+def grow_graph(spark: SparkSession, n: int = 500, u: float = 0.8, k: int = 1, seed: int = 0, both_ways: bool = True) -> DataFrame:
+    """grown_links as edges; the driver makes them."""
+    return spark.createDataFrame(grown_links(n, u, k, seed, both_ways), "src bigint, dst bigint")
 
 
 def _one_topic(out: np.ndarray, start: np.ndarray, n: int, p: np.ndarray, q: np.ndarray, steps: int, mode: str, rng: np.random.Generator, external_steps: int) -> Iterator[tuple[int, np.ndarray, np.ndarray]]:
@@ -85,9 +95,12 @@ def cascade(edges: DataFrame, params: DataFrame, n_topics: int, steps: int = 10,
     the most specific row wins. repeat: at most one mention a step, one for each trigger, or one ever. external_steps: the
     steps in which p works (1: a classic cascade)."""
     spark = edges.sparkSession
-    e = edges.select("src", "dst").orderBy("dst", "src").toPandas()
-    if len(e) > MOST_EDGES:
+    ship(spark)
+    if edges.limit(MOST_EDGES + 1).count() > MOST_EDGES:
         raise ValueError("use cascade_by_steps for graphs that don't fit a worker")
+    if params.limit(MOST_RULES + 1).count() > MOST_RULES:
+        raise ValueError(f"more than {MOST_RULES} rules")
+    e = edges.select("src", "dst").orderBy("dst", "src").toPandas()
     users = np.unique(np.concatenate([e.src.to_numpy(np.int64), e.dst.to_numpy(np.int64)])) if len(e) else np.zeros(0, np.int64)
     viewer, seen = np.searchsorted(users, e.src.to_numpy(np.int64)), np.searchsorted(users, e.dst.to_numpy(np.int64))
     start = np.concatenate([[0], np.cumsum(np.bincount(seen, minlength=len(users)))]).astype(np.int64)
@@ -117,28 +130,82 @@ def cascade(edges: DataFrame, params: DataFrame, n_topics: int, steps: int = 10,
     return topics.groupBy("topic").applyInPandas(run, "step int, user bigint, topic string")
 
 
-def cascade_by_steps(edges: DataFrame, p: float, q: float, n_topics: int, steps: int, seed: int = 0) -> DataFrame:
-    """The same with uniform rates for graphs of any size: a join per step, lineage cut after each. once_per_step only."""
+def cascade_by_steps(edges: DataFrame, p: float, q: float, n_topics: int, steps: int, seed: int = 0, external_steps: int | None = None) -> DataFrame:
+    """The same with uniform rates for graphs of any size: a join per step, lineage cut after each. once_per_step only. Chances come
+    from md5 of who mentions what when and after whom, so any engine and any retry draws the same."""
     spark = edges.sparkSession
     users = edges.select(F.explode(F.array("src", "dst")).alias("user")).distinct()
     topics = spark.range(n_topics).select(F.col("id").cast("string").alias("topic"))
 
     def coin(*key: Column) -> Column:
-        return F.pmod(F.xxhash64(F.lit(seed), *key), F.lit(1 << 40)) / F.lit(float(1 << 40))
+        return unit(F.concat_ws("|", *(k.cast("string") for k in key)), seed)
 
     out = before = None
     for step in range(steps):
-        external = users.join(F.broadcast(topics)).where(coin(F.lit(step), F.col("user"), F.col("topic")) < p)
-        now = external
+        now = None
+        if step < (steps if external_steps is None else external_steps):
+            now = users.join(F.broadcast(topics)).where(coin(F.lit(step), F.col("user"), F.col("topic")) < p)
         if before is not None:
             caught = before.join(edges, before.user == edges.dst).where(coin(F.lit(step), F.col("src"), F.col("dst"), F.col("topic")) < q).select(F.col("src").alias("user"), "topic")
-            now = external.unionByName(caught).distinct()
+            now = caught.distinct() if now is None else now.unionByName(caught).distinct()
         before = now.checkpoint()
         this = before.select(F.lit(step).alias("step"), "user", "topic")
         out = this if out is None else out.unionByName(this)
     return out
 
 
+#: Ids of the users of run r lie from r * RUN_SPAN on.
+RUN_SPAN = 1 << 32
+RUNS = "run bigint, seed bigint, topic string, p double, q double, n_fake int, p_fake double, q_fake double"
+
+
+@lru_cache(64)
+def _run_graph(seed: int, n: int, u: float, k: int, n_fake: int, density: float, attack: int) -> tuple[np.ndarray, np.ndarray]:
+    """(src, dst) in order of dst: a grown graph, and fakes numbered from n, linked to each other at density and each to attack real ones."""
+    links = np.array(grown_links(n, u, k, seed), np.int64).reshape(-1, 2)
+    if n_fake:
+        rng = np.random.default_rng([seed, n_fake])
+        inner = np.argwhere((rng.random((n_fake, n_fake)) < density) & ~np.eye(n_fake, dtype=bool)) + n
+        out = np.stack([np.repeat(np.arange(n_fake) + n, attack), rng.integers(n, size=n_fake * attack)], axis=1)
+        links = np.unique(np.concatenate([links, inner, out]), axis=0)
+    links = links[np.lexsort((links[:, 0], links[:, 1]))]
+    return links[:, 0], links[:, 1]
+
+
+def many_runs(settings: DataFrame, nodes: int = 500, u: float = 0.8, k: int = 1, steps: int = 10, repeat: str = "once_per_step", external_steps: int | None = None, density: float = 0.5, attack: int = 2) -> tuple[DataFrame, DataFrame]:
+    """(edges, counts) of many independent runs at once; settings (RUNS): a row for each topic of each run, its rates for real users and,
+    where a run has fakes, for those. The graph depends on seed and number of fakes only; topics are named run|topic and users of
+    different runs are different, so that one plan scores them all."""
+    ship(settings.sparkSession)
+    parts = max(1, settings.sparkSession.sparkContext.defaultParallelism * 2)
+    graph_of = partial(_run_graph, n=nodes, u=u, k=k, density=density, attack=attack)
+
+    def links(frames: Iterator[pd.DataFrame]) -> Iterator[pd.DataFrame]:
+        for f in frames:
+            for r in f.itertuples():
+                src, dst = graph_of(r.seed, n_fake=r.n_fake)
+                yield pd.DataFrame({"src": src + r.run * RUN_SPAN, "dst": dst + r.run * RUN_SPAN})
+
+    def mentions(frames: Iterator[pd.DataFrame]) -> Iterator[pd.DataFrame]:
+        for f in frames:
+            for r in f.itertuples():
+                viewer, seen = graph_of(r.seed, n_fake=r.n_fake)
+                n = nodes + r.n_fake
+                start = np.concatenate([[0], np.cumsum(np.bincount(seen, minlength=n))]).astype(np.int64)
+                p = np.where(np.arange(n) < nodes, r.p, r.p_fake)
+                q = np.where(viewer < nodes, r.q, r.q_fake)
+                rng = np.random.default_rng([r.seed, int.from_bytes(r.topic.encode()[:7], "little")])
+                total = np.zeros(n, np.int64)
+                for _, who, m in _one_topic(viewer, start, n, p, q, steps, repeat, rng, steps if external_steps is None else external_steps):
+                    total[who] += m
+                own = np.flatnonzero(total)
+                yield pd.DataFrame({"topic": f"{r.run}|{r.topic}", "user": own + r.run * RUN_SPAN, "m": total[own]})
+
+    graphs = settings.select("run", "seed", "n_fake").distinct()
+    edges = graphs.repartition(parts, "run").mapInPandas(links, "src bigint, dst bigint")
+    return edges, settings.repartition(parts, "run").mapInPandas(mentions, "topic string, user bigint, m bigint")
+
+
 def calibrate(mean_gap: Callable[[float], float], low: float = 0.001, high: float = 0.9, rounds: int = 9) -> float:
     """The external rate of the second group of topics at which both groups are equally popular; mean_gap(rate) is the mean
     popularity rank of the second group less that of the first, falling with the rate."""

@@ -22,6 +22,9 @@ PIECES: dict[str, tuple[str, ...] | tuple[tuple[str, ...], str]] = {
     "k5e": ((), "select cast(event_id as varchar) as mention_id, user_id as usr, event_type as topic, ts from events"),
     "k6d": ((), "select distinct doc_id as usr, regexp_replace(lower(w), '[^\\p{L}\\p{N}]', '', 'g') as topic from (select doc_id, unnest(string_split(text, ' ')) as w from documents) where length(regexp_replace(lower(w), '[^\\p{L}\\p{N}]', '', 'g')) >= 6"),
     "k6c": (("speaker",), "select usr, topic from (select distinct conv_id, turn, usr, regexp_replace(lower(w), '[^\\p{L}\\p{N}]', '', 'g') as topic from (select conv_id, turn, usr, unnest(string_split(text, ' ')) as w from speaker)) where length(topic) >= 6"),
+    "host": ((), "select page_id, cast('0x' || substr(md5(h), 1, 15) as bigint) as usr, html from (select page_id, lower(regexp_extract(url, '^[a-z]+://([^/?#]+)', 1)) as h, html from pages) where h <> ''"),
+    "k6p": (("host",), "select distinct page_id, usr, page_id || '-' || regexp_replace(lower(w), '[^\\p{L}\\p{N}]', '', 'g') as mention_id, regexp_replace(lower(w), '[^\\p{L}\\p{N}]', '', 'g') as topic from (select page_id, usr, unnest(regexp_extract_all(html, 'href=\"/([^\"]*)\"', 1)) as w from host) where regexp_replace(lower(w), '[^\\p{L}\\p{N}]', '', 'g') <> ''"),
+    "g6": (("k6p",), "select a.usr as src, b.usr as dst from (select distinct usr, topic from k6p) a join (select distinct usr, topic from k6p) b on a.topic = b.topic and a.usr <> b.usr group by all having count(*) >= 6"),
     "k7": ((), "select doc_id as usr, cast(item_id as varchar) as topic from documents d join benchmark b on contains(d.text, b.text)"),
 }
 
@@ -57,6 +60,11 @@ def top(by: str, k: int = 10) -> str:
     return f"select cast(rank_{by} as integer) as place, topic, {by} as score from r join sc using (topic) where rank_{by} < {k}"
 
 
+#: Vectors to the five of largest cosine, and their labels as mentions.
+KNN = """nv as (select vec_id, embedding::double[] as x, sqrt(list_inner_product(embedding::double[], embedding::double[])) as n from embeddings),
+g5 as (select src, dst from (select a.vec_id as src, b.vec_id as dst, round(list_inner_product(a.x, b.x) / a.n / b.n, 9) as cos from nv a join nv b on a.vec_id <> b.vec_id)
+       qualify row_number() over (partition by src order by cos desc, dst) <= 5),
+kl as (select vec_id as usr, cast(label as varchar) as topic from embeddings)"""
 WEIGHTS = "select src as usr, dst as nbr, count(*) as w from (select src, dst from e union all select dst, src from e) group by all"
 BEFORE = "(b.ts < a.ts or (b.ts = a.ts and b.mention_id < a.mention_id))"
 
@@ -74,12 +82,12 @@ def replayed(mentions: str, tail: str) -> str:
     return build(["g2", mentions], own, tail)
 
 
-def sampled(by: str, grid: tuple[float, ...], ks: tuple[int, ...]) -> str:
+def sampled(by: str, grid: tuple[float, ...], ks: tuple[int, ...], seed: int = 0) -> str:
     """Average precision of sampled top lists, for each rate and list length."""
     extra = {
         "ps": f"select unnest([{', '.join(map(str, grid))}]::double[]) as p",
         "ks": f"select unnest([{', '.join(map(str, ks))}]) as k",
-        "kept": "select p, topic, usr, count(*) as m from k3 join ps on cast('0x' || substr(md5('0|' || mention_id), 1, 8) as bigint) / 4294967296.0 < p group by all",
+        "kept": "select p, topic, usr, count(*) as m from k3 join ps on cast('0x' || substr(md5('{seed}|' || mention_id), 1, 8) as bigint) / 4294967296.0 < p group by all".replace("{seed}", str(seed)),
         "kg": "select a.p, a.topic, sum(a.m * b.m) as g from kept a join e on a.usr = e.src join kept b on b.p = a.p and b.topic = a.topic and b.usr = e.dst group by all",
         "kf": "select p, topic, sum(m) as f, sum(m * m) as s2 from kept group by all",
         "kr": f"select p, topic, row_number() over (partition by p order by x desc, md5(topic), topic) - 1 as place from (select kf.p, kf.topic, {'coalesce(g, 0)' if by == 'g' else 'f * f - s2 - coalesce(g, 0)'} as x from kf left join kg using (p, topic)) where x > 0",

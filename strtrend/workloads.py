@@ -2,7 +2,6 @@
 
 from __future__ import annotations
 
-import tempfile
 from collections.abc import Callable
 from uuid import uuid4
 
@@ -10,8 +9,8 @@ from pyspark.sql import DataFrame, SparkSession, Window
 from pyspark.sql import functions as F
 
 from . import oracle as O
+from . import scratch, streaming
 from . import sources as S
-from . import streaming
 from .functions import normalize_label
 from .operators import explore, graph, incremental, mentions, ranking, sampling, scores, simulate, sybil, triangles
 
@@ -51,7 +50,7 @@ def g1k4(spark: SparkSession, d: str) -> DataFrame:
 
 
 def placed(df: DataFrame, by: str) -> DataFrame:
-    place = F.row_number().over(Window.orderBy(*ranking.order(by))) - 1
+    place = F.row_number().over(Window.orderBy(*ranking.order(by))) - 1  # of a list that is short already
     return whole(df.select(place.alias("place"), "topic", F.col(by).alias("score")))
 
 
@@ -256,7 +255,7 @@ _AP = "select '{b}' as \"by\", fraction, cast(k as integer) as k, round(coalesce
 @query(O.scored("g1", "k3", _AP.format(b="g") + " union all " + _AP.format(b="h"), {"fr": "select fraction, greatest(1, cast(floor((select count(*) from sc) * fraction) as integer)) as k from (select unnest([0.01, 0.1]::double[]) as fraction)"}))
 def ap_popular_vs_structural(spark, d):
     s = g1k3(spark, d)
-    r = ranking.rank_all(s).persist()
+    r = scratch.written(ranking.rank_all(s))
     out = None
     for fraction in (0.01, 0.1):
         k = ranking.k_for_fraction(r, fraction)
@@ -394,7 +393,10 @@ def error_bound_exact(spark, d):
     return whole(sampling.error_bound(_brand_overlap(spark, d), _P, _EPS, "exact").withColumn("bound", F.round("bound", 6)))
 
 
-@query()
+_ROOT = "(2 * a / (sqrt(b * b + 4 * a * c) - b))"
+
+
+@query(O.scored("g1", "k1", f"select topic, round({_ROOT}, 6) as p from (select topic, delta + 2.0 * \"both\" as a, 2.0 * alpha1 as b, delta + 2.0 * \"both\" + 2.0 * alpha1 + {0.1 * 0.1 * 0.05!r} * delta::double * delta::double as c from (select topic, delta::double as delta, alpha1::double as alpha1, \"both\"::double as \"both\" from ov)) where a > 0", _OVER))
 def rate_for_error(spark, d):
     return sampling.rate_for(_brand_overlap(spark, d), 0.1, 0.05).withColumn("p", F.round("p", 6))
 
@@ -407,23 +409,27 @@ def empirical_error(spark, d):
     return found.select("topics", F.round("share", 6).alias("share"))
 
 
-def _ap_vs_rate(spark, d, by):
-    """All rates at once: a mention goes to each rate it is kept at, the rate being part of the topic, so one plan scores them."""
-    e, m = S.follow_commerce(spark, d), S.skewed_mentions(spark, d)
-    exact = ranking.rank_all(scores.score_topics(e, counts(m)), (by,)).where(F.col(f"rank_{by}") < max(LISTS))
-    kept = F.filter(F.array(*map(F.lit, GRID)), lambda p: sampling.unit(F.col("mention_id"), 0) < p)
-    keyed = m.select(F.explode(kept).alias("p"), "user", "topic").select(F.concat_ws("|", F.col("p").cast("string"), "topic").alias("topic"), "user")
-    s = scores.score_topics(e, counts(keyed)).where(F.col(by) > 0).select(F.split("topic", r"\|", 2).alias("x"), F.col(by).alias("s"))
-    s = s.select(F.col("x")[0].cast("double").alias("p"), F.col("x")[1].alias("topic"), "s")
-    place = F.row_number().over(Window.partitionBy("p").orderBy(F.desc("s"), F.md5("topic"), "topic")) - 1
-    listed = s.withColumn("place", place).where(F.col("place") < max(LISTS)).join(exact, "topic")
-    ks = F.explode(F.array(*map(F.lit, LISTS))).alias("k")
-    hits = listed.select("p", "place", F.col(f"rank_{by}").alias("t"), ks).where("place < k and t < k")
-    hits = hits.withColumn("n", F.row_number().over(Window.partitionBy("p", "k").orderBy("place")))
-    got = hits.groupBy("p", "k").agg(F.sum(F.col("n") / (F.col("place") + 1)).alias("s"))
-    cells = spark.createDataFrame([(p, k) for p in GRID for k in LISTS], "p double, k int")
+def ap_by_rate(edges: DataFrame, log: DataFrame, by: str, rates: tuple[float, ...], lists: tuple[int, ...], seeds: tuple[int, ...] = (0,)) -> DataFrame:
+    """(seed, p, k, ap): average precision of sampled top lists for the exact ones, for all seeds and rates at once: a mention goes to each
+    sample that keeps it, and sample and topic together are what is scored."""
+    spark = log.sparkSession
+    exact = scratch.written(ranking.top_list(scores.score_topics(edges, counts(log)), by, max(lists)).select("topic", F.col("place").alias("t")))
+    u = {i: sampling.unit(F.col("mention_id"), i) for i in seeds}
+    samples = F.array(*(F.struct(F.lit(i).alias("seed"), F.lit(p).alias("p"), (u[i] < p).alias("in_")) for i in seeds for p in rates))
+    each = log.select(F.explode(F.filter(samples, lambda x: x["in_"])).alias("s"), "user", "topic").select(F.struct("s.seed", "s.p", F.col("topic").alias("t")).alias("topic"), "user")
+    s = scores.score_topics(edges, counts(each)).where(F.col(by) > 0).select("topic.seed", "topic.p", F.col("topic.t").alias("topic"), by)
+    listed = ranking.top_list(s, by, max(lists), ("seed", "p")).join(F.broadcast(exact), "topic")
+    ks = F.explode(F.array(*map(F.lit, lists))).alias("k")
+    hits = listed.select("seed", "p", "place", "t", ks).where("place < k and t < k")
+    hits = hits.withColumn("n", F.row_number().over(Window.partitionBy("seed", "p", "k").orderBy("place")))
+    got = hits.groupBy("seed", "p", "k").agg(F.sum(F.col("n") / (F.col("place") + 1)).alias("s"))
+    cells = spark.createDataFrame([(i, p, k) for i in seeds for p in rates for k in lists], "seed int, p double, k int")
     n = exact.agg(F.count("*").alias("n"))
-    return cells.join(got, ["p", "k"], "left").crossJoin(F.broadcast(n)).select("p", "k", F.round(F.coalesce("s", F.lit(0.0)) / F.least("k", "n"), 6).alias("ap"))
+    return cells.join(got, ["seed", "p", "k"], "left").crossJoin(F.broadcast(n)).select("seed", "p", "k", F.round(F.coalesce("s", F.lit(0.0)) / F.least("k", "n"), 6).alias("ap"))
+
+
+def _ap_vs_rate(spark, d, by):
+    return ap_by_rate(S.follow_commerce(spark, d), S.skewed_mentions(spark, d), by, GRID, LISTS).drop("seed")
 
 
 @query(O.sampled("g", GRID, LISTS))
@@ -591,8 +597,7 @@ def category_cube(spark, d):
 
 
 def _temp(spark: SparkSession, name: str) -> str:
-    base = spark.conf.get("spark.checkpoint.dir", None) or spark.sparkContext.getCheckpointDir() or "file://" + tempfile.gettempdir()
-    return f"{base}/strtrend-{name}-{uuid4().hex}"
+    return scratch.folder(spark, name)
 
 
 @query(O.scored("g2", "k5", "select topic, f, s2, g, h from sc"))
@@ -630,21 +635,12 @@ def similarity(spark: SparkSession, p: float, q: float, seed: int, steps: int =
     """One run of the first table: (srcc_fg, srcc_fh, ap_g, ap_h)."""
     e = simulate.grow_graph(spark, seed=seed)
     s = scores.score_topics(e, counts(simulate.cascade(e, simulate.uniform(spark, p, q), 50, steps, seed).drop("step")))
-    r = ranking.rank_all(s).persist()
+    r = scratch.written(ranking.rank_all(s, mode="window"))
     ap = [ranking.ap_between(r, f"rank_{b}", "rank_f", 5).select(F.col("ap").alias(f"ap_{b}")) for b in "gh"]
     rho = [ranking.srcc(r, "rank_f", f"rank_{b}").select(F.col("srcc").alias(f"srcc_f{b}")) for b in "gh"]
     return rho[0].join(rho[1]).join(ap[0]).join(ap[1])
 
 
-@query()
-def cascade_table1(spark, d):
-    out = None
-    for q in (0.1, 0.3, 0.5):
-        row = similarity(spark, 0.1, q, 0).select(F.lit(q).alias("q"), "*")
-        out = row if out is None else out.unionByName(row)
-    return out
-
-
 def group_ranks(spark: SparkSession, second: tuple[float, float], steps: int = 5, repeat: str = "first_only", seed: int = 0) -> DataFrame:
     """One run of the second table: mean ranks of topics at (0.1, 0.1) and at second."""
     e = simulate.grow_graph(spark, seed=seed)
@@ -660,7 +656,7 @@ def balanced_rate(spark: SparkSession, q: float, rounds: int = 7, steps: int = 5
 
     def gap(p: float) -> float:
         log = simulate.cascade(e, simulate.two_groups(spark, 50, (0.1, 0.1), (p, q)), 50, steps, seed, repeat)
-        r = ranking.rank_all(scores.popularity(counts(log)), ("f",))
+        r = ranking.rank_all(scores.popularity(counts(log)), ("f",), "window")
         second = F.when(F.col("topic").cast("int") >= 25, F.col("rank_f"))
         return r.agg(F.avg(second) - F.avg(F.when(second.isNull(), F.col("rank_f")))).first()[0]
 
@@ -669,26 +665,15 @@ def balanced_rate(spark: SparkSession, q: float, rounds: int = 7, steps: int = 5
     return found
 
 
-@query()
-def cascade_table2(spark, d):
-    out = None
-    for q in (0.15, 0.054):
-        row = group_ranks(spark, (balanced_rate(spark, q), q)).withColumn("q", F.lit(q))
-        out = row if out is None else out.unionByName(row)
-    return out
-
-
-@query()
-def cascade_by_steps(spark, d):
-    from pyspark import SparkContext
-
-    sc: SparkContext = spark.sparkContext
-    if sc.getCheckpointDir() is None:
-        sc.setCheckpointDir(_temp(spark, "cascade"))
-    return simulate.cascade_by_steps(S.follow_commerce(spark, d), 0.01, 0.05, 5, 3)
-
-
-@query()
+@query(
+    O.scored(
+        "g5",
+        "kl",
+        "select topic, users, f, s2, g, h from sc",
+        {},
+    )
+    .replace("with e as", f"with {O.KNN}, e as", 1)
+)
 def knn_scores(spark, d):
     labels = S.load(spark, d, "embeddings").select(F.col("vec_id").alias("user"), F.col("label").cast("string").alias("topic"))
     return whole(scores.score_topics(S.follow_knn(spark, d), counts(labels)))

@@ -2,7 +2,7 @@
 
 import pytest
 
-from strtrend import workloads
+from strtrend import experiments, workloads
 
 D = "/root/testdata/sf0.001"
 
@@ -11,7 +11,7 @@ def key(v):
     return "~" if v is None else f"{v:.9g}" if isinstance(v, float) else str(v)
 
 
-@pytest.mark.parametrize("name", sorted(workloads.ORACLE))
+@pytest.mark.parametrize("name", sorted(experiments.workloads.ORACLE))
 def test_query(spark, duck, name):
     df = workloads.QUERIES[name](spark, D)
     got = duck.execute(workloads.ORACLE[name])
