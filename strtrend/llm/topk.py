@@ -18,66 +18,77 @@ import pyarrow as pa
 from pyspark.sql import DataFrame, Window
 from pyspark.sql import functions as F
 
-from .common import prepare
+from .common import cut, prepare
 
 BLOCK_ROWS = 4096
 #: Candidate blocks are dealt over groups of about so many, over MIN_GROUPS at least; each query block goes once to each group.
 GROUP_BLOCKS, MIN_GROUPS = 4, 64
 QUERY_ROWS = 512
+#: About so many vectors give each query its first floor. They bound the others and decide nothing: the result is exact with any number.
+PILOT = 16384
+#: Blocks of queries that share a copy of those vectors, in a large table.
+PILOT_BLOCKS = 64
 #: Fractions of the lists read before the bounds are looked at.
 STEPS = (0.06, 0.12, 0.25, 0.5, 1.0)
 #: Below this share of vectors still in, their scores are resolved.
 RESOLVE = 0.02
 
 
-def quantised(embedding: pa.Array, ids: pa.Array, scale: float) -> tuple[np.ndarray, list[np.ndarray]]:
-    """Ids and floor(scale * x) rows of the vectors that are whole: not null, no null or non-finite component."""
-    keep, rows = [], []
-    for i, v in zip(ids.to_pylist(), embedding, strict=True):
+def quantised(embedding: pa.Array, ids: pa.Array, scale: float) -> tuple[np.ndarray, list[np.ndarray], list[int]]:
+    """Ids and floor(scale * x) rows of the vectors that are whole, and where they stand: not null, no null or non-finite component."""
+    keep, rows, places = [], [], []
+    for at, (i, v) in enumerate(zip(ids.to_pylist(), embedding, strict=True)):
         if i is None or not v.is_valid or v.values.null_count:
             continue
         x = np.floor(v.values.to_numpy(zero_copy_only=False).astype(np.float64) * scale)
         if np.isfinite(x).all():
             keep.append(i)
             rows.append(x)
-    return np.array(keep, np.int64), rows
+            places.append(at)
+    return np.array(keep, np.int64), rows, places
 
 
-def blocks(vectors: DataFrame, rows: int, scale: float, where: str = "true") -> DataFrame:
-    """One row for each block: (dim, ids BINARY, data BINARY), of one dimension and at most so many vectors, made where the
-    input partition lies: no shuffle, no vector moved alone."""
+def blocks(vectors: DataFrame, rows: int, scale: float) -> DataFrame:
+    """One row for each block: (dim, ids BINARY, data BINARY, lists BINARY, floors BINARY), of one dimension and at most so many vectors
+    (vec_id, embedding, floor), made where the input partition lies: no shuffle, no vector moved alone. lists are the vectors' places
+    in order of each component, largest first: a block is sorted once, however many queries read it."""
 
     def work(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        held: dict[int, tuple[list, list]] = {}
+        held: dict[int, tuple[list, list, list]] = {}
 
         def out(dim: int) -> pa.RecordBatch:
-            ids, data = held.pop(dim)
-            return pa.RecordBatch.from_pydict({"dim": pa.array([dim], pa.int32()), "ids": pa.array([np.array(ids, np.int64).tobytes()], pa.binary()), "data": pa.array([np.array(data, np.float64).tobytes()], pa.binary())})
+            ids, data, floors = held.pop(dim)
+            x = np.array(data, np.float64).reshape(len(ids), dim)
+            lists = np.argsort(-x, axis=0, kind="stable").astype(np.int32)
+            one = {"ids": np.array(ids, np.int64), "data": x, "lists": lists, "floors": np.array(floors, np.float64)}
+            return pa.RecordBatch.from_pydict({"dim": pa.array([dim], pa.int32())} | {k: pa.array([v.tobytes()], pa.binary()) for k, v in one.items()})
 
         for batch in batches:
-            ids, data = quantised(batch.column(1), batch.column(0), scale)
-            for i, x in zip(ids, data, strict=True):
-                held.setdefault(len(x), ([], []))
-                held[len(x)][0].append(i)
-                held[len(x)][1].append(x)
+            ids, data, places = quantised(batch.column(1), batch.column(0), scale)
+            floor = batch.column(2).fill_null(-np.inf).to_numpy(zero_copy_only=False)
+            for i, x, at in zip(ids, data, places, strict=True):
+                for own, v in zip(held.setdefault(len(x), ([], [], [])), (i, x, floor[at]), strict=True):
+                    own.append(v)
                 if len(held[len(x)][0]) >= rows:
                     yield out(len(x))
         for dim in list(held):
             yield out(dim)
 
-    return vectors.where(where).select(F.col("vec_id").cast("long"), F.col("embedding").cast("array<double>")).mapInArrow(work, "dim int, ids binary, data binary")
+    picked = vectors.select(F.col("vec_id").cast("long"), F.col("embedding").cast("array<double>"), F.col("floor").cast("double"))
+    return picked.mapInArrow(work, "dim int, ids binary, data binary, lists binary, floors binary")
 
 
-def nra_block(q: np.ndarray, x: np.ndarray, own: np.ndarray, k: int) -> tuple[np.ndarray, np.ndarray]:
-    """(query row, vector row) pairs that can be among a query's k best of this block, the k best always among them.
+def nra_block(q: np.ndarray, x: np.ndarray, own: np.ndarray, k: int, order: np.ndarray, floors: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
+    """(query row, vector row) pairs that can be among a query's k best of this block, the k best always among them as far as they
+    reach the query's floor.
 
-    own: (query row, vector row) pairs that are one row and take no part."""
+    own: (query row, vector row) pairs that are one row and take no part. order: the block's lists. floors: for each query a
+    score that k vectors are known to reach; what can't reach it is out from the first step on."""
     n, dim = x.shape
     kind = np.float32 if len(q) and dim * float(np.abs(q).max(initial=0)) * float(np.abs(x).max(initial=0)) < 2**23 else np.float64
     q, x = q.astype(kind), x.astype(kind)
     up, down = np.maximum(q, 0), np.minimum(q, 0)
     rank = np.empty((n, dim), np.int32)  # place of each vector in each list, from the top
-    order = np.argsort(-x, axis=0, kind="stable")
     np.put_along_axis(rank, order, np.arange(n, dtype=np.int32)[:, None].repeat(dim, 1), 0)
     lists = np.take_along_axis(x, order, 0)
     top, bottom = lists[0], lists[-1]
@@ -96,22 +107,24 @@ def nra_block(q: np.ndarray, x: np.ndarray, own: np.ndarray, k: int) -> tuple[np
         lower = u @ np.where(read_top, x, bottom).T + d @ np.where(read_bottom, x, top).T
         lower[~alive[open_]] = -np.inf
         kth = np.partition(lower, n - k, axis=1)[:, n - k] if n >= k else np.full(len(open_), -np.inf)
-        alive[open_] &= upper >= kth[:, None]
+        alive[open_] &= upper >= np.maximum(kth, floors[open_])[:, None]
         open_ = open_[alive[open_].sum(1) > max(k, RESOLVE * n)]
     return np.nonzero(alive)
 
 
-def best(q_ids: np.ndarray, q: np.ndarray, ids: np.ndarray, x: np.ndarray, k: int) -> tuple[np.ndarray, ...]:
-    """(query id, vector id, score) of each query's k best in a block, ties to the smaller id."""
+def best(q_ids: np.ndarray, q: np.ndarray, floors: np.ndarray, ids: np.ndarray, x: np.ndarray, order: np.ndarray, k: int) -> tuple[np.ndarray, ...]:
+    """(query id, vector id, score) of each query's k best in a block that reach its floor, ties to the smaller id."""
     if not len(q_ids) or not len(ids):
         return (np.zeros(0, np.int64),) * 3
     own = np.argwhere(q_ids[:, None] == ids[None, :])
-    a, b = nra_block(q, x, own, k)
+    a, b = nra_block(q, x, own, k, order, floors)
     score = np.empty(len(a), np.float64)
     for i in range(0, len(a), 1 << 16):
         score[i : i + (1 << 16)] = np.einsum("ij,ij->i", q[a[i : i + (1 << 16)]], x[b[i : i + (1 << 16)]])
-    order = np.lexsort((ids[b], -score, a))
-    a, b, score = a[order], b[order], score[order]
+    reach = score >= floors[a]
+    a, b, score = a[reach], b[reach], score[reach]
+    by = np.lexsort((ids[b], -score, a))
+    a, b, score = a[by], b[by], score[by]
     first = np.searchsorted(a, a)
     keep = np.arange(len(a)) - first < k
     return q_ids[a[keep]], ids[b[keep]], score[keep].astype(np.int64)
@@ -127,20 +140,36 @@ def top_k(vectors: DataFrame, queries: str, k: int = 5, scale: float = 256.0) ->
     n_queries, n = vectors.agg(F.count(F.when(F.expr(queries), 1)), F.count("*")).first()
     groups = max(MIN_GROUPS, -(-n // (GROUP_BLOCKS * BLOCK_ROWS)))
     q_parts = max(1, -(-n_queries // QUERY_ROWS))
-    c = blocks(vectors, BLOCK_ROWS, scale).withColumn("g", F.pmod(F.xxhash64("ids"), F.lit(groups)).cast("int"))
-    q = blocks(vectors.where(queries).select("vec_id", "embedding").repartition(q_parts), QUERY_ROWS, scale)
-    q = q.select(F.col("dim").alias("q_dim"), F.col("ids").alias("q_ids"), F.col("data").alias("q_data"), F.explode(F.sequence(F.lit(0), F.lit(groups - 1))).alias("q_g"))
+    plain = vectors.select("vec_id", "embedding", F.lit(None).cast("double").alias("floor"))
+    asked = vectors.where(queries).select("vec_id", "embedding")
+    # any k vectors' scores are a floor for the k best of all: those of a few blocks let most others go early
+    some = plain.where(F.pmod(F.xxhash64("vec_id"), F.lit(max(1, n // PILOT))) == 0).repartition(max(1, min(n, PILOT) // BLOCK_ROWS))
+    first = met(blocks(some, BLOCK_ROWS, scale), blocks(asked.withColumn("floor", F.lit(None).cast("double")).repartition(q_parts), QUERY_ROWS, scale), max(min(q_parts, 8), q_parts // PILOT_BLOCKS), k, "queries")
+    floors = ranked(first, k).groupBy(F.col("query_id").alias("vec_id")).agg(F.min("score").alias("floor"), F.count("*").alias("n")).where(F.col("n") >= k).select("vec_id", "floor")
+    again = asked.join(cut(floors), "vec_id", "left").select("vec_id", "embedding", "floor")
+    found = met(blocks(plain, BLOCK_ROWS, scale), blocks(again.repartition(q_parts), QUERY_ROWS, scale), groups, k)
+    return ranked(found, k).select("query_id", F.col("rank").cast("int"), "vec_id", "score")
+
+
+def ranked(found: DataFrame, k: int) -> DataFrame:
+    place = F.row_number().over(Window.partitionBy("query_id").orderBy(F.desc("score"), "vec_id"))
+    return found.withColumn("rank", place).where(F.col("rank") <= k)
+
+
+def met(c: DataFrame, q: DataFrame, groups: int, k: int, dealt: str = "vectors") -> DataFrame:
+    """(query_id, vec_id, score): what each block of vectors has for each block of queries of its dimension. Blocks of what is dealt, the
+    vectors or the queries, are dealt over groups and those of the other go to all of them."""
+    own, all_ = F.pmod(F.xxhash64("ids"), F.lit(groups)).cast("int"), F.explode(F.sequence(F.lit(0), F.lit(groups - 1)))
+    c = c.withColumn("g", own if dealt == "vectors" else all_)
+    q = q.withColumn("q_g", all_ if dealt == "vectors" else own)
+    q = q.select(F.col("dim").alias("q_dim"), F.col("ids").alias("q_ids"), F.col("data").alias("q_data"), F.col("floors").alias("q_floors"), "q_g")
 
     def work(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for batch in batches:
-            for dim, ids, data, q_ids, q_data in zip(*(batch.column(i) for i in range(5)), strict=True):
+            for dim, *cells in zip(*batch.columns, strict=True):
                 d = dim.as_py()
-                x, y = (np.frombuffer(v.as_buffer(), np.float64).reshape(-1, d) for v in (data, q_data))
-                i, j = (np.frombuffer(v.as_buffer(), np.int64) for v in (ids, q_ids))
-                yield pa.RecordBatch.from_arrays([pa.array(v, pa.int64()) for v in best(j, y, i, x, k)], names=["query_id", "vec_id", "score"])
-
-    pairs = c.join(q, (F.col("g") == F.col("q_g")) & (F.col("dim") == F.col("q_dim"))).select("dim", "ids", "data", "q_ids", "q_data")
-    found = pairs.mapInArrow(work, "query_id long, vec_id long, score long")
-    place = F.row_number().over(Window.partitionBy("query_id").orderBy(F.desc("score"), "vec_id"))
-    return found.withColumn("rank", place).where(F.col("rank") <= k).select("query_id", F.col("rank").cast("int"), "vec_id", "score")
+                ids, x, order, q_ids, y, floors = (np.frombuffer(v.as_buffer(), kind) for v, kind in zip(cells, (np.int64, np.float64, np.int32, np.int64, np.float64, np.float64), strict=True))
+                yield pa.RecordBatch.from_arrays([pa.array(v, pa.int64()) for v in best(q_ids, y.reshape(-1, d), floors, ids, x.reshape(-1, d), order.reshape(-1, d), k)], names=["query_id", "vec_id", "score"])
 
+    pairs = c.join(q, (F.col("g") == F.col("q_g")) & (F.col("dim") == F.col("q_dim"))).select("dim", "ids", "data", "lists", "q_ids", "q_data", "q_floors")
+    return pairs.mapInArrow(work, "query_id long, vec_id long, score long")
