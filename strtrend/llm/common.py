@@ -47,15 +47,45 @@ def shared_dir(spark: SparkSession) -> str:
     return where
 
 
+#: Folders that cut, written and others have made, in order, by application.
+_MADE: dict[str, list[str]] = {}
+
+
+def note(spark: SparkSession, path: str) -> str:
+    """Remembers a folder that remove_made may delete."""
+    _MADE.setdefault(spark.sparkContext.applicationId, []).append(path)
+    return path
+
+
+def made(spark: SparkSession) -> int:
+    """How many folders have been made so far."""
+    return len(_MADE.get(spark.sparkContext.applicationId, []))
+
+
+def remove_made(spark: SparkSession, since: int = 0) -> None:
+    """Deletes the folders made after the first since ones. For when nothing will read them any more: a DataFrame that an operator has
+    returned does until it is written."""
+    paths = _MADE.get(spark.sparkContext.applicationId, [])
+    for p in paths[since:]:
+        where = spark._jvm.org.apache.hadoop.fs.Path(p)
+        where.getFileSystem(spark._jsc.hadoopConfiguration()).delete(where, True)
+    del paths[since:]
+
+
 def cut(df: DataFrame) -> DataFrame:
     """df, computed once and kept in the shared folder: survives lost executors, unlike a local checkpoint."""
-    shared_dir(df.sparkSession)
-    return df.checkpoint(eager=True)
+    spark = df.sparkSession
+    shared_dir(spark)
+    kept = df.checkpoint(eager=True)
+    file = kept._jdf.queryExecution().logical().rdd().getCheckpointFile()
+    if file.isDefined():
+        note(spark, file.get())
+    return kept
 
 
 def written(df: DataFrame) -> DataFrame:
     """df, computed once and kept as a compressed table in the shared folder."""
-    path = f"{shared_dir(df.sparkSession)}/tables/{uuid4().hex}"
+    path = note(df.sparkSession, f"{shared_dir(df.sparkSession)}/tables/{uuid4().hex}")
     df.write.option("compression", "zstd").parquet(path)
     return df.sparkSession.read.schema(df.schema).parquet(path)
 

@@ -15,9 +15,9 @@ from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
 from .common import prepare, raw_bytes, text_column
-from .passages import N_FEATURES, batches_of_texts, features
+from .passages import N_FEATURES, PASSAGE, batches_of_texts, features
 
-#: Bounds of the training sample: texts, and passages of a text (longer texts are not sampled; all are scored whole).
+#: Bounds of the training sample: texts, and passages of a text (of longer ones every n-th passage is learned from; all are scored whole).
 SAMPLE, SAMPLE_PASSAGES = 6000, 256
 HIDDEN, GATE = 24, 12
 
@@ -106,19 +106,24 @@ def bag_scores(data: np.ndarray, at: np.ndarray, model: Model) -> np.ndarray:
     return model.score(total / np.maximum(weight, 1e-300)[:, None])
 
 
-def sample_bags(docs: DataFrame, labels: DataFrame, limit: int = SAMPLE) -> tuple[list[np.ndarray], np.ndarray]:
-    """Passage features and labels of at most limit texts, the first by a hash of doc_id. Features, not texts, reach the driver."""
+def sample_bags(docs: DataFrame, labels: DataFrame, limit: int = SAMPLE, most_passages: int = SAMPLE_PASSAGES) -> tuple[list[np.ndarray], np.ndarray]:
+    """Passage features and labels of at most limit texts, the first by a hash of doc_id, and of at most most_passages of each, evenly
+    spaced over the whole text. Features, not texts, reach the driver."""
     y = labels.where("quality in (0, 1) and doc_id is not null").groupBy("doc_id").agg(F.max("quality").alias("y"))
     picked = y.orderBy(F.xxhash64("doc_id"), "doc_id").limit(limit)
-    d = docs.select("doc_id", F.coalesce(F.col("text").cast("string"), F.lit("")).alias("text")).where(F.octet_length("text") <= SAMPLE_PASSAGES * 512)
+    d = docs.select("doc_id", F.coalesce(F.col("text").cast("string"), F.lit("")).alias("text"))
 
     def work(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for batch in batches:
             data, at = raw_bytes(text_column(batch))
-            bags = []
-            for _, piece, offsets in batches_of_texts(data, at):
+            step = np.maximum(1, -(-np.diff(at) // (PASSAGE * most_passages)))
+            bags, done = [b""] * batch.num_rows, np.zeros(batch.num_rows, np.int64)
+            for first, piece, offsets in batches_of_texts(data, at):
                 x, row = features(piece, offsets)
-                bags += [b.astype(np.float32).tobytes() for b in np.split(x, np.flatnonzero(np.diff(row)) + 1)]
+                for b in np.split(np.arange(len(row)), np.flatnonzero(np.diff(row)) + 1):
+                    i = first + int(row[b[0]])
+                    bags[i] += x[b[(done[i] + np.arange(len(b))) % step[i] == 0]].astype(np.float32).tobytes()
+                    done[i] += len(b)
             yield pa.RecordBatch.from_arrays([batch.column(0), batch.column(2), pa.array(bags, pa.binary())], names=["doc_id", "y", "bag"])
 
     rows = d.join(F.broadcast(picked), "doc_id").select("doc_id", "text", "y").mapInArrow(work, "doc_id long, y int, bag binary").collect()
@@ -126,13 +131,13 @@ def sample_bags(docs: DataFrame, labels: DataFrame, limit: int = SAMPLE) -> tupl
     return [np.frombuffer(r.bag, np.float32).reshape(-1, N_FEATURES) for r in rows], np.array([r.y for r in rows], float)
 
 
-def score_quality(docs: DataFrame, labels: DataFrame, threshold: float = 0.3, limit: int = SAMPLE) -> DataFrame:
+def score_quality(docs: DataFrame, labels: DataFrame, threshold: float = 0.3, limit: int = SAMPLE, most_passages: int = SAMPLE_PASSAGES) -> DataFrame:
     """(doc_id, score, predicted) of each row of docs (doc_id, text), whole texts.
 
-    labels (doc_id, quality): what to learn from; repeated labels of a doc_id count as their largest. Null and empty texts
+    labels (doc_id, quality): what to learn from, at most limit texts and most_passages passages of each; repeated labels of a doc_id count as their largest. Null and empty texts
     are one passage of zeros and get a score too; without any label the score is an untrained one. Repeated rows score alike."""
     prepare(docs.sparkSession)
-    model = train(*sample_bags(docs, labels, limit))
+    model = train(*sample_bags(docs, labels, limit, most_passages))
 
     def work(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for batch in batches:

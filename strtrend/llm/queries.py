@@ -8,7 +8,7 @@ from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
 from . import chat, decontaminate, mixing, quality, repeats, simhash, tokencount, tokenids, topk, toxicity
-from .common import shared_dir, table
+from .common import note, shared_dir, table
 
 
 def op1_quality(spark: SparkSession, sf_dir: str) -> DataFrame:
@@ -38,7 +38,7 @@ def op5_simhash_near_dedup(spark: SparkSession, sf_dir: str) -> DataFrame:
 
 def op6_token_ids(spark: SparkSession, sf_dir: str) -> DataFrame:
     """Writes the shards into the shared folder and returns what is read back from them, a row per sequence."""
-    meta = tokenids.write_shards(table(spark, sf_dir, "documents"), f"{shared_dir(spark)}/token_shards/{uuid4().hex}")
+    meta = tokenids.write_shards(table(spark, sf_dir, "documents"), note(spark, f"{shared_dir(spark)}/token_shards/{uuid4().hex}"))
     return tokenids.read_shards(spark, meta).select("slot", "shard", "byte_offset", "doc_id", "place", "n_tokens", F.sha2("tokens", 256).alias("tokens_sha256"))
 
 

@@ -8,6 +8,7 @@ from __future__ import annotations
 
 import hashlib
 from collections.abc import Iterator
+from decimal import Decimal
 from functools import partial
 from itertools import combinations
 
@@ -77,12 +78,18 @@ def links(nodes: DataFrame, radius: int = 3, segments: int = 2) -> DataFrame:
 def near_duplicates(docs: DataFrame, width: int = 3, radius: int = 3, segments: int = 2) -> DataFrame:
     """(doc_id, fp, component_id): one row per input row; component_id is the smallest doc_id that links of at most radius
     bits reach. Null and empty texts have fingerprint 0 and are linked like any other. Repeated rows stay repeated. Rows of
-    null doc_id get the component of their fingerprint, or null if no row of it has an id. Other columns are not read."""
+    null doc_id link others like any row and get the smallest doc_id they reach, or null if that is none. Of an empty table nothing
+    comes. Other columns are not read."""
     fps = cut(fingerprints(docs, width))
     nodes = cut(fps.groupBy("fp").agg(F.min("doc_id").alias("id")))
+    if nodes.where("id is null").limit(1).count():
+        # fingerprints without any doc_id get a number behind all of them
+        number = F.col("fp").cast("decimal(21,0)") + F.lit(Decimal(1 << 64))
+        nodes = cut(nodes.select("fp", F.coalesce(F.col("id").cast("decimal(21,0)"), number.cast("decimal(21,0)")).alias("id")))
     # A doc_id that repeats with other texts may stand for several fingerprints: those are one node, hence linked.
-    found = components(links(nodes.where("id is not null"), radius, segments))
-    home = nodes.join(found, "id", "left").select("fp", F.coalesce("component", "id").alias("component_id"))
+    found = components(links(nodes, radius, segments))
+    home = nodes.join(found, "id", "left").select("fp", F.coalesce("component", "id").alias("c"))
+    home = home.select("fp", F.when(F.col("c").cast("decimal(21,0)") < F.lit(Decimal(1 << 63)), F.col("c").cast("long")).alias("component_id"))
     return fps.join(home, "fp").select("doc_id", "fp", "component_id")
 
 

@@ -21,8 +21,8 @@ from pyspark.sql import functions as F
 from .common import prepare, raw_bytes, text_column
 from .passages import SpanHashes, batches_of_texts, lower, word_starts
 
-#: Bounds of the training sample: texts, and bytes of a text (longer texts are not sampled; all are scored whole).
-SAMPLE, SAMPLE_BYTES = 6000, 64 << 10
+#: Bounds of the training sample: texts, and distinct features of a text (of those with more, a seeded part; all are scored whole).
+SAMPLE, SAMPLE_FEATURES = 6000, 1 << 14
 #: Hashed features, how many of them are kept, and the lengths in bytes of word beginnings.
 BUCKETS, KEPT, BEGINNINGS = 1 << 20, 1000, (4, 5, 6)
 KINDS, FOLDS = 3, 5
@@ -169,25 +169,30 @@ def train(texts: list[np.ndarray], labels: dict[str, np.ndarray], flag: str) ->
     return Chain(list(labels), column, links, len(best), best_cut(ahead, y))
 
 
-def fit(docs: DataFrame, labels: DataFrame, categories: list[str] | None = None, flag: str = "toxic", limit: int = SAMPLE) -> Chain:
-    """A chain learned from at most limit labelled texts, the first by a hash of doc_id; buckets, not texts, reach the driver."""
+def fit(docs: DataFrame, labels: DataFrame, categories: list[str] | None = None, flag: str = "toxic", limit: int = SAMPLE, most_features: int = SAMPLE_FEATURES) -> Chain:
+    """A chain learned from at most limit labelled texts, the first by a hash of doc_id, and at most most_features of the distinct
+    features of each; buckets, not texts, reach the driver."""
     prepare(docs.sparkSession)
     names = [*(categories or []), flag]
     y = labels.where("doc_id is not null and " + " and ".join(f"`{c}` in (0, 1)" for c in names)).groupBy("doc_id").agg(*(F.max(c).cast("int").alias(f"y{i}") for i, c in enumerate(names)))
     picked = y.orderBy(F.xxhash64("doc_id"), "doc_id").limit(limit).select("doc_id", F.array(*(f"y{i}" for i in range(len(names)))).alias("y"))
-    d = docs.select("doc_id", F.coalesce(F.col("text").cast("string"), F.lit("")).alias("text")).where(F.octet_length("text") <= SAMPLE_BYTES)
+    d = docs.select("doc_id", F.coalesce(F.col("text").cast("string"), F.lit("")).alias("text"))
 
     def work(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for batch in batches:
             data, at = raw_bytes(text_column(batch))
-            out = [b""] * batch.num_rows
+            out = [np.zeros(0, np.int64)] * batch.num_rows
             for first, piece, offsets in batches_of_texts(data, at, whole_words=True):
                 row, bucket = buckets(piece, offsets)
                 both = np.unique(row * BUCKETS + bucket)
                 ends = np.searchsorted(both, np.arange(len(offsets)) * BUCKETS)
                 for i in range(len(offsets) - 1):
-                    out[first + i] = (both[ends[i] : ends[i + 1]] % BUCKETS).astype(np.int32).tobytes()
-            yield pa.RecordBatch.from_arrays([batch.column(0), batch.column(2), pa.array(out, pa.binary())], names=["doc_id", "y", "cells"])
+                    own = both[ends[i] : ends[i + 1]] % BUCKETS
+                    out[first + i] = np.union1d(out[first + i], own) if len(out[first + i]) else own  # a long text comes in pieces
+            for i, own in enumerate(out):
+                if len(own) > most_features:
+                    out[i] = np.sort(own[np.argsort(own * 0x9E3779B1 % BUCKETS, kind="stable")[:most_features]])
+            yield pa.RecordBatch.from_arrays([batch.column(0), batch.column(2), pa.array([own.astype(np.int32).tobytes() for own in out], pa.binary())], names=["doc_id", "y", "cells"])
 
     rows = d.join(F.broadcast(picked), "doc_id").select("doc_id", "text", "y").mapInArrow(work, "doc_id long, y array<int>, cells binary").collect()
     rows.sort(key=lambda r: (hash(r.doc_id * 2654435761 % 4294967296), r.doc_id, bytes(r.cells)))
