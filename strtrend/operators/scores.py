@@ -18,6 +18,8 @@ from . import graph
 BIG = "decimal(38,0)"
 #: Edges that the broadcast strategy takes; above, it goes the way of expand.
 BROADCAST_EDGES = 2_000_000
+#: Topics that a filter names one by one.
+LISTED = 500
 
 
 def narrow(c: str | Column) -> Column:
@@ -96,17 +98,28 @@ def score_topics(edges: DataFrame, counts: DataFrame, strategy: str = "expand")
 
 
 def pruned_top_clustered(edges: DataFrame, counts: DataFrame, k: int) -> DataFrame:
-    """The k topics of largest g, exactly, without scoring the tail: g never exceeds f * f - s2, so topics whose bound stays
-    below the k-th score among those of the largest bounds are left out before any join. Counts are made once and kept."""
+    """The k topics of largest g, exactly, without scoring the tail: g never exceeds f * f - s2, nor what the degrees of a topic's users
+    allow, so topics whose bound stays below the k-th score among those of the largest bounds are left out before any mention is
+    spread. Counts are made once and kept."""
     counts = written(counts)
-    bound = profile_sums(counts).withColumn("bound", (product("f", "f") - F.col("s2")).cast(BIG)).select("topic", "bound")
-    head = bound.orderBy(F.desc("bound"), F.md5("topic"), "topic").limit(4 * k)
-    first = written(clustered(edges, counts.join(F.broadcast(head.select("topic")), "topic", "left_semi"), "expand"))
-    least = first.orderBy(F.desc("g")).limit(k).agg(F.min("g").alias("g"), F.count("*").alias("n")).first()
-    floor = least.g if least.n == k else 0
-    open_ = bound.where(F.col("bound") >= F.lit(floor)).select("topic").join(head.select("topic"), "topic", "left_anti")
-    rest = clustered(edges, counts.join(open_, "topic", "left_semi"), "expand") if open_.limit(1).count() else first.limit(0)
-    return first.unionByName(rest).orderBy(F.desc("g"), F.md5("topic"), "topic").limit(k)
+    degree = edges.groupBy(F.col("src").alias("user")).agg(F.count("*").alias("d"))
+    sums = counts.join(degree, "user", "left").groupBy("topic").agg(
+        F.sum("m").cast(BIG).alias("f"), F.sum(product("m", "m")).cast(BIG).alias("s2"), F.max("m").alias("most"), F.sum(product("m", F.coalesce("d", F.lit(0)))).cast(BIG).alias("md")
+    )
+    # no mention meets more than its user's neighbours can have made
+    least = F.least((product("f", "f") - F.col("s2")).cast(BIG), (product("md", "most")).cast(BIG))
+    bound = written(sums.select("topic", least.alias("bound")))
+    head = [r.topic for r in bound.orderBy(F.desc("bound"), F.md5("topic"), "topic").limit(4 * k).collect()]
+    first = written(clustered(edges, counts.where(F.col("topic").isin(head)), "expand"))
+    best = first.orderBy(F.desc("g")).limit(k).agg(F.min("g").alias("g"), F.count("*").alias("n")).first()
+    open_ = bound.where((F.col("bound") >= F.lit(best.g if best.n == k else 0)) & ~F.col("topic").isin(head)).select("topic")
+    few = [r.topic for r in open_.limit(LISTED + 1).collect()]
+    every = first
+    if len(few) > LISTED:
+        every = first.unionByName(clustered(edges, counts.join(open_, "topic", "left_semi"), "expand"))
+    elif few:
+        every = first.unionByName(clustered(edges, counts.where(F.col("topic").isin(few)), "expand"))
+    return every.orderBy(F.desc("g"), F.md5("topic"), "topic").limit(k)
 
 
 # Definitions, for checks -------------------------------------------------------------------------------------------------

@@ -411,21 +411,24 @@ def empirical_error(spark, d):
 
 def ap_by_rate(edges: DataFrame, log: DataFrame, by: str, rates: tuple[float, ...], lists: tuple[int, ...], seeds: tuple[int, ...] = (0,)) -> DataFrame:
     """(seed, p, k, ap): average precision of sampled top lists for the exact ones, for all seeds and rates at once: a mention goes to each
-    sample that keeps it, and sample and topic together are what is scored."""
+    sample that keeps it, and the sample's number is part of the topic that is scored."""
     spark = log.sparkSession
-    exact = scratch.written(ranking.top_list(scores.score_topics(edges, counts(log)), by, max(lists)).select("topic", F.col("place").alias("t")))
+    exact = ranking.top_list(scores.score_topics(edges, counts(log)), by, max(lists)).select("topic", F.col("place").alias("t"))
+    cells = [(i, p) for i in seeds for p in rates]
     u = {i: sampling.unit(F.col("mention_id"), i) for i in seeds}
-    samples = F.array(*(F.struct(F.lit(i).alias("seed"), F.lit(p).alias("p"), (u[i] < p).alias("in_")) for i in seeds for p in rates))
-    each = log.select(F.explode(F.filter(samples, lambda x: x["in_"])).alias("s"), "user", "topic").select(F.struct("s.seed", "s.p", F.col("topic").alias("t")).alias("topic"), "user")
-    s = scores.score_topics(edges, counts(each)).where(F.col(by) > 0).select("topic.seed", "topic.p", F.col("topic.t").alias("topic"), by)
+    samples = F.filter(F.array(*(F.when(u[i] < p, F.lit(n)) for n, (i, p) in enumerate(cells))), lambda x: x.isNotNull())
+    each = log.select(F.explode(samples).alias("s"), "user", "topic").select(F.concat_ws("|", "s", "topic").alias("topic"), "user")
+    s = scores.score_topics(edges, counts(each)).where(F.col(by) > 0).select(F.split("topic", r"\|", 2).alias("x"), by)
+    of = F.broadcast(spark.createDataFrame([(n, *c) for n, c in enumerate(cells)], "s int, seed int, p double"))
+    s = s.select(F.col("x")[0].cast("int").alias("s"), F.col("x")[1].alias("topic"), by).join(of, "s").drop("s")
     listed = ranking.top_list(s, by, max(lists), ("seed", "p")).join(F.broadcast(exact), "topic")
     ks = F.explode(F.array(*map(F.lit, lists))).alias("k")
     hits = listed.select("seed", "p", "place", "t", ks).where("place < k and t < k")
     hits = hits.withColumn("n", F.row_number().over(Window.partitionBy("seed", "p", "k").orderBy("place")))
     got = hits.groupBy("seed", "p", "k").agg(F.sum(F.col("n") / (F.col("place") + 1)).alias("s"))
-    cells = spark.createDataFrame([(i, p, k) for i in seeds for p in rates for k in lists], "seed int, p double, k int")
+    table = spark.createDataFrame([(i, p, k) for i, p in cells for k in lists], "seed int, p double, k int")
     n = exact.agg(F.count("*").alias("n"))
-    return cells.join(got, ["seed", "p", "k"], "left").crossJoin(F.broadcast(n)).select("seed", "p", "k", F.round(F.coalesce("s", F.lit(0.0)) / F.least("k", "n"), 6).alias("ap"))
+    return table.join(got, ["seed", "p", "k"], "left").crossJoin(F.broadcast(n)).select("seed", "p", "k", F.round(F.coalesce("s", F.lit(0.0)) / F.least("k", "n"), 6).alias("ap"))
 
 
 def _ap_vs_rate(spark, d, by):
