@@ -33,7 +33,7 @@ LENGTH, SEGMENT = 400, 16
 MOST_CONTEXTS = 2048
 #: Symbols of one suffix array.
 SYMBOLS = 1 << 16
-PIECE_BITS = 20
+PIECE_BITS = 18
 NO_ID = -(1 << 63)
 
 
@@ -95,7 +95,7 @@ def remove_repeats(docs: DataFrame, length: int = LENGTH, segment: int = SEGMENT
 
     Texts are UTF-8 bytes, null and empty ones have none. Matches don't cross texts; overlapping ones within a text count.
     spans is null for a text that is gone as a whole copy. Repeated rows and rows of one doc_id are copies like any other;
-    null doc_ids stay null. Other columns are not read. Texts of any length are read in pieces of a megabyte."""
+    null doc_ids stay null. Other columns are not read. Texts of any length are read in pieces of 256 KB."""
     prepare(docs.sparkSession)
     gram = gram or max(1, length // 4)
     d = docs.select(F.coalesce(F.col("doc_id").cast("long"), F.lit(NO_ID)).alias("did"), F.coalesce(F.col("text").cast("string"), F.lit("")).alias("text"))
