@@ -8,6 +8,7 @@ from pyspark.sql import functions as F
 from strtrend.scratch import written
 
 from . import graph
+from .blocks import unlinked_before
 from .ranking import top_k, top_list
 from .scores import BIG, product
 
@@ -18,7 +19,7 @@ def replay(mentions: DataFrame, edges: DataFrame, h_mode: str = "complement", un
     A mention by u adds to g what out(u) and in(u) mentioned before. Rather than looking back, each mention is sent forward to
     the users it will count for, and a running sum per (topic, user) gives every mention what had arrived: the work is the
     sum of degrees, not of pairs. To h it adds twice the mentions before, less twice the user's own, less the neighbours'
-    (complement), or what an anti-join of all pairs says (direct; quadratic, for checks). unit: the time of a topic's history
+    (complement), or what all pairs of mentions without a link say (direct; quadratic, for checks; pairs meet in dense blocks). unit: the time of a topic's history
     that a task runs through."""
     at = F.struct("ts", "mention_id")
     m = mentions.select("topic", "user", at.alias("at"))
@@ -28,11 +29,10 @@ def replay(mentions: DataFrame, edges: DataFrame, h_mode: str = "complement", un
     zero = F.lit(0).cast("long")
     seen = sent.unionByName(own).select("topic", "user", "at", "own", F.coalesce(F.sum("w").over(mine), zero).alias("nbrs"), F.coalesce(F.sum("own").over(mine), zero).alias("mine")).where("own = 1")
     if h_mode == "direct":
-        a, b = m.toDF("topic", "src", "at"), m.toDF("topic", "dst", "before")
-        pairs = a.join(b, "topic").where("before < at and src <> dst")
-        apart = pairs.join(edges, ["src", "dst"], "left_anti").select("topic", "src", "at").unionByName(pairs.join(graph.reverse(edges), ["src", "dst"], "left_anti").select("topic", "src", "at"))
-        dh = apart.groupBy("topic", F.col("src").alias("user"), "at").agg(F.count("*").alias("dh"))
-        steps = seen.join(dh, ["topic", "user", "at"], "left").withColumn("dh", F.coalesce("dh", zero))
+        met = unlinked_before(mentions, edges)
+        steps = seen.select("*", F.coalesce(F.unix_micros(F.col("at.ts").cast("timestamp")), F.lit(-(2**63))).alias("ts_"), F.coalesce("at.mention_id", F.lit("")).alias("id_"))
+        dh = met.select("topic", "user", F.col("ts").alias("ts_"), F.col("mention_id").alias("id_"), "dh")
+        steps = steps.join(dh, ["topic", "user", "ts_", "id_"], "left").drop("ts_", "id_").withColumn("dh", F.coalesce("dh", zero))
     else:
         steps = seen.withColumn("dh", (-2 * F.col("mine") - F.col("nbrs")).cast("long"))
     run = running(steps.withColumn("one", F.lit(1).cast("long")), {"f": "one", "g": "nbrs", "dh": "dh"}, F.date_trunc(unit, "at.ts"))

@@ -14,6 +14,7 @@ from pyspark.sql import functions as F
 from strtrend.scratch import written
 
 from . import graph
+from .blocks import pair_sums
 
 BIG = "decimal(38,0)"
 #: Edges that the broadcast strategy takes; above, it goes the way of expand.
@@ -125,21 +126,15 @@ def pruned_top_clustered(edges: DataFrame, counts: DataFrame, k: int) -> DataFra
 # Definitions, for checks -------------------------------------------------------------------------------------------------
 
 
-def _user_pairs(counts: DataFrame) -> DataFrame:
-    a, b = counts.toDF("topic", "src", "x"), counts.toDF("topic", "dst", "y")
-    return a.join(b, "topic").where("src <> dst")
-
-
 def dispersed_by_antijoin(edges: DataFrame, counts: DataFrame) -> DataFrame:
-    """h from its definition: all ordered pairs of a topic's users, less the linked ones. Quadratic; for small inputs."""
-    return _user_pairs(counts).join(edges, ["src", "dst"], "left_anti").groupBy("topic").agg(F.sum(product("x", "y")).cast(BIG).alias("h"))
+    """h from its definition: all ordered pairs of a topic's users, less the linked ones. Quadratic; pairs meet in dense blocks."""
+    return pair_sums(edges, counts).where("unlinked <> 0").select("topic", F.col("unlinked").alias("h"))
 
 
 def brute_force(edges: DataFrame, counts: DataFrame) -> DataFrame:
-    """(topic, f, g, h) from the definitions. Quadratic; for small inputs."""
-    g = _user_pairs(counts).join(edges, ["src", "dst"], "left_semi").groupBy("topic").agg(F.sum(product("x", "y")).cast(BIG).alias("g"))
+    """(topic, f, g, h) from the definitions. Quadratic; pairs meet in dense blocks."""
     zero = F.lit(0).cast(BIG)
-    return popularity(counts).join(g, "topic", "left").join(dispersed_by_antijoin(edges, counts), "topic", "left").select("topic", "f", F.coalesce("g", zero).alias("g"), F.coalesce("h", zero).alias("h"))
+    return popularity(counts).join(pair_sums(edges, counts), "topic", "left").select("topic", "f", F.coalesce("linked", zero).alias("g"), F.coalesce("unlinked", zero).alias("h"))
 
 
 def influence_pairs(mentions: DataFrame, edges: DataFrame) -> DataFrame:

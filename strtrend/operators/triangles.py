@@ -8,6 +8,8 @@ from __future__ import annotations
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
+from .blocks import pair_sums
+
 
 def vertex(kind: str, column: str):
     return F.struct(F.lit(kind).alias("kind"), F.col(column).cast("string").alias("id"))
@@ -36,3 +38,9 @@ def count_at_topics(multigraph: DataFrame) -> DataFrame:
     last = e.where("dst.kind = 'topic'").select(F.col("src").alias("v"), F.col("dst").alias("t"), F.col("mult").alias("c"))
     closed = first.join(middle, "u").join(last, ["v", "t"])
     return closed.groupBy(F.col("t.id").alias("topic")).agg(F.sum((F.col("a") * F.col("b") * F.col("c")).cast("decimal(38,0)")).cast("decimal(38,0)").alias("triangles"))
+
+
+def count_missing_at_topics(edges: DataFrame, counts: DataFrame) -> DataFrame:
+    """count_at_topics of augment with complement_links, without a row for each missing link: the complement graph is made as matrices
+    of two blocks of users, and each closes the triangles of all topics whose users it joins."""
+    return pair_sums(edges, counts).where("unlinked <> 0").select("topic", F.col("unlinked").alias("triangles"))

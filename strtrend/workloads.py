@@ -527,7 +527,7 @@ def triangle_counts(spark, d):
 
 @query(O.scored("g2", "k5e", "select topic, h as triangles from sc where h > 0"))
 def triangle_counts_complement(spark, d):
-    return whole(triangles.count_at_topics(triangles.augment(S.follow_events(spark, d), counts(S.event_mentions(spark, d, "event_type")), complement_links=True)))
+    return whole(triangles.count_missing_at_topics(S.follow_events(spark, d), counts(S.event_mentions(spark, d, "event_type"))))
 
 
 # Fake accounts -----------------------------------------------------------------------------------------------------------
