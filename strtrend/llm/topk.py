@@ -158,18 +158,31 @@ def ranked(found: DataFrame, k: int) -> DataFrame:
 
 def met(c: DataFrame, q: DataFrame, groups: int, k: int, dealt: str = "vectors") -> DataFrame:
     """(query_id, vec_id, score): what each block of vectors has for each block of queries of its dimension. Blocks of what is dealt, the
-    vectors or the queries, are dealt over groups and those of the other go to all of them."""
+    vectors or the queries, are dealt over groups and those of the other go to all of them. A task holds the vectors of one group and
+    its blocks of queries pass by them one at a time: no row holds a pair of blocks."""
     own, all_ = F.pmod(F.xxhash64("ids"), F.lit(groups)).cast("int"), F.explode(F.sequence(F.lit(0), F.lit(groups - 1)))
-    c = c.withColumn("g", own if dealt == "vectors" else all_)
-    q = q.withColumn("q_g", all_ if dealt == "vectors" else own)
-    q = q.select(F.col("dim").alias("q_dim"), F.col("ids").alias("q_ids"), F.col("data").alias("q_data"), F.col("floors").alias("q_floors"), "q_g")
+    c = c.select((own if dealt == "vectors" else all_).alias("g"), F.lit(0).alias("kind"), "dim", "ids", "data", "lists", F.lit(None).cast("binary").alias("floors"))
+    q = q.select((all_ if dealt == "vectors" else own).alias("g"), F.lit(1).alias("kind"), "dim", "ids", "data", F.lit(None).cast("binary").alias("lists"), "floors")
+
+    def array(cell: pa.Scalar, kind: type) -> np.ndarray:
+        return np.frombuffer(cell.as_buffer(), kind)
 
     def work(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        group, held = None, []
         for batch in batches:
-            for dim, *cells in zip(*batch.columns, strict=True):
-                d = dim.as_py()
-                ids, x, order, q_ids, y, floors = (np.frombuffer(v.as_buffer(), kind) for v, kind in zip(cells, (np.int64, np.float64, np.int32, np.int64, np.float64, np.float64), strict=True))
-                yield pa.RecordBatch.from_arrays([pa.array(v, pa.int64()) for v in best(q_ids, y.reshape(-1, d), floors, ids, x.reshape(-1, d), order.reshape(-1, d), k)], names=["query_id", "vec_id", "score"])
-
-    pairs = c.join(q, (F.col("g") == F.col("q_g")) & (F.col("dim") == F.col("q_dim"))).select("dim", "ids", "data", "lists", "q_ids", "q_data", "q_floors")
-    return pairs.mapInArrow(work, "query_id long, vec_id long, score long")
+            for g, is_query, dim, *cells in zip(*batch.columns, strict=True):
+                if g.as_py() != group:
+                    group, held = g.as_py(), []
+                d, (ids, data, lists, floors) = dim.as_py(), cells
+                own_ids, rows = array(ids, np.int64), array(data, np.float64).reshape(len(ids.as_buffer()) // 8, d)
+                if not is_query.as_py():
+                    # copies: the batch goes when it has been read
+                    held.append((d, own_ids.copy(), rows.copy(), array(lists, np.int32).reshape(rows.shape).copy()))
+                    continue
+                for dim_held, x_ids, x, order in held:
+                    if dim_held == d:
+                        found = best(own_ids, rows, array(floors, np.float64), x_ids, x, order, k)
+                        yield pa.RecordBatch.from_arrays([pa.array(v, pa.int64()) for v in found], names=["query_id", "vec_id", "score"])
+
+    placed = c.unionByName(q).repartition(groups, "g").sortWithinPartitions("g", "kind")
+    return placed.mapInArrow(work, "query_id long, vec_id long, score long")
