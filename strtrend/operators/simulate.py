@@ -159,10 +159,15 @@ RUN_SPAN = 1 << 32
 RUNS = "run bigint, seed bigint, topic string, p double, q double, n_fake int, p_fake double, q_fake double"
 
 
+@lru_cache(4)
+def _grown(n: int, u: float, k: int, seed: int) -> np.ndarray:
+    return np.array(grown_links(n, u, k, seed) if n > 1 else [], np.int64).reshape(-1, 2)
+
+
 @lru_cache(64)
 def _run_graph(seed: int, n: int, u: float, k: int, n_fake: int, density: float, attack: int) -> tuple[np.ndarray, np.ndarray]:
     """(src, dst) in order of dst: a grown graph, and fakes numbered from n, linked to each other at density and each to attack real ones."""
-    links = np.array(grown_links(n, u, k, seed), np.int64).reshape(-1, 2)
+    links = _grown(n, u, k, seed)
     if n_fake:
         rng = np.random.default_rng([seed, n_fake])
         inner = np.argwhere((rng.random((n_fake, n_fake)) < density) & ~np.eye(n_fake, dtype=bool)) + n
@@ -206,6 +211,76 @@ def many_runs(settings: DataFrame, nodes: int = 500, u: float = 0.8, k: int = 1,
     return edges, settings.repartition(parts, "run").mapInPandas(mentions, "topic string, user bigint, m bigint")
 
 
+#: Users of a table that one graph is grown among, about.
+GRAPH_USERS = 500
+#: Tasks that graphs are dealt over.
+MOST_TASKS = 2048
+SCORED = "graph bigint, cell int, topic string, f bigint, g bigint, h bigint"
+
+
+def dealt_users(users: DataFrame, size: int = GRAPH_USERS) -> DataFrame:
+    """(graph, user): all different users of a table, dealt by a hash over graphs of about size."""
+    ship(users.sparkSession)
+    known = users.where("user is not null").select(F.col("user").cast("bigint").alias("user")).distinct()
+    graphs = max(1, round(known.count() / size))
+    return known.select(F.pmod(F.xxhash64("user"), F.lit(graphs)).alias("graph"), "user").repartition(min(graphs, MOST_TASKS), "graph")
+
+
+def grown_among(users: DataFrame, u: float = 0.8, k: int = 1, size: int = GRAPH_USERS) -> DataFrame:
+    """(src, dst): the users of each graph of dealt_users join it in order of their numbers and are linked as in grown_links."""
+
+    def grow(frame: pd.DataFrame) -> pd.DataFrame:
+        own = np.sort(frame.user.to_numpy(np.int64))
+        return pd.DataFrame(own[_grown(len(own), u, k, int(frame.graph.iloc[0]))], columns=["src", "dst"])
+
+    return dealt_users(users, size).groupBy("graph").applyInPandas(grow, "src bigint, dst bigint")
+
+
+def _together(sees: np.ndarray, p: np.ndarray, q: np.ndarray, steps: int, mode: str, rng: np.random.Generator) -> np.ndarray:
+    """(topics, users): mentions in all steps of all topics at once. sees[v, u]: u sees the mentions of v. Of the k neighbours that a user has
+    seen mention a topic, a binomial number makes it mention it too: what single draws for each would give."""
+    total, ever, before = np.zeros(p.shape, np.int64), np.zeros(p.shape, bool), None
+    miss = 1 - q
+    for _ in range(steps):
+        count = (rng.random(p.shape) < p).astype(np.int64)
+        if before is not None:
+            met = before.astype(np.float32) @ sees
+            count += rng.binomial(met.astype(np.int64), q) if mode == "per_trigger" else rng.random(p.shape) < 1 - miss**met
+        if mode != "per_trigger":
+            count = np.minimum(count, 1)
+        if mode == "first_only":
+            count[ever] = 0
+        before = count > 0
+        ever |= before
+        total += count
+    return total
+
+
+def scored_cells(users: DataFrame, cells: list[dict], u: float = 0.8, k: int = 1, steps: int = 10, repeat: str = "once_per_step", density: float = 0.5, attack: int = 2, size: int = GRAPH_USERS) -> DataFrame:
+    """(graph, cell, topic, f, g, h): the scores of each cell's topics, simulated over a graph grown among each group of users of a table.
+
+    Every graph runs through every cell: p and q, a rate for each topic, and, where it has n_fake, p_fake and q_fake of the fakes. A graph, its
+    runs and their scores stay in one task, so links and mentions are never shuffled and work grows with the number of users."""
+
+    def run(frame: pd.DataFrame) -> pd.DataFrame:
+        graph, n = int(frame.graph.iloc[0]), len(frame)
+        out = []
+        for i, c in enumerate(cells):
+            fakes = c.get("n_fake", 0)
+            src, dst = _run_graph(graph, n, u, k, fakes, density, attack)
+            sees = np.zeros((n + fakes, n + fakes), np.float32)
+            sees[dst, src] = 1
+            real = np.arange(n + fakes) < n
+            zero = np.zeros(len(c["p"]))
+            p, q = (np.where(real, np.array(c[x])[:, None], np.array(c.get(f"{x}_fake", zero))[:, None]) for x in "pq")
+            m = _together(sees, p, q, steps, repeat, np.random.default_rng([graph, i]))
+            f, g = m.sum(1), (m[:, src] * m[:, dst]).sum(1)
+            out.append(pd.DataFrame({"graph": graph, "cell": i, "topic": [str(t) for t in range(len(p))], "f": f, "g": g, "h": f * f - (m * m).sum(1) - g}))
+        return pd.concat(out)
+
+    return dealt_users(users, size).groupBy("graph").applyInPandas(run, SCORED)
+
+
 def calibrate(mean_gap: Callable[[float], float], low: float = 0.001, high: float = 0.9, rounds: int = 9) -> float:
     """The external rate of the second group of topics at which both groups are equally popular; mean_gap(rate) is the mean
     popularity rank of the second group less that of the first, falling with the rate."""

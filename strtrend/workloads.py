@@ -631,7 +631,9 @@ def stream_scores_keyed(spark, d):
 
 @query()
 def grown_graph(spark, d):
-    return graph.degrees(simulate.grow_graph(spark, 500, 0.8, 1, seed=0))
+    """Degrees of graphs of about 500 customers each, grown by nearest neighbours."""
+    users = S.load(spark, d, "customer").select(F.col("c_custkey").alias("user"))
+    return graph.degrees(simulate.grown_among(users, 0.8, 1))
 
 
 def similarity(spark: SparkSession, p: float, q: float, seed: int, steps: int = 30) -> DataFrame:
