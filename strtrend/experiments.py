@@ -11,7 +11,7 @@ from . import sources as S
 from .operators import explore, incremental, ranking, runs, sampling, scores, simulate, sketches
 from .workloads import PUSHED, counts, g1k3, g1k4, query, whole
 
-SEEDS, TOPICS = range(10), 50
+TOPICS = 50
 PEER, EXTERNAL = (0.1, 0.3, 0.5), (0.02, 0.05, 0.1, 0.2, 0.4)
 #: Simulator where the paper is silent: every caught mention counts, 50 steps; 5 for the groups of topics, 10 for fakes.
 SIMILAR = {"steps": 50, "repeat": "per_trigger"}
@@ -19,31 +19,38 @@ GROUPS = {"steps": 5, "repeat": "per_trigger"}
 FAKES = {"steps": 10, "repeat": "once_per_step", "density": 0.9}
 
 
-def settings(spark: SparkSession, rows: list[tuple]) -> DataFrame:
-    """Runs from (run, seed, topic, p, q[, n_fake, p_fake, q_fake])."""
-    return spark.createDataFrame([(*r, *(0, 0.0, 0.0)[len(r) - 5 :]) for r in rows], simulate.RUNS)
+def customers(spark: SparkSession, d: str) -> DataFrame:
+    return S.load(spark, d, "customer").select(F.col("c_custkey").alias("user"))
+
+
+def ranked_cells(spark: SparkSession, d: str, cells: list[dict], **simulator) -> DataFrame:
+    """(run, cell, topic, rank_f, rank_g, rank_h) of all cells on every graph of customers; kept, so that runs are simulated once."""
+    s = simulate.scored_cells(customers(spark, d), cells, **simulator)
+    run = (F.col("graph") * len(cells) + F.col("cell")).alias("run")
+    r = runs.placed(s.select(run, "topic", "f", "g", "h"))
+    return scratch.written(r.withColumn("cell", (F.col("run") % len(cells)).cast("int")))
 
 
 def rounded(df: DataFrame, digits: int = 4) -> DataFrame:
     return df.select(*(F.round(c, digits).alias(c) if t == "double" else F.col(c) for c, t in df.dtypes))
 
 
-def similarities(spark: SparkSession, rates: list[tuple[float, float]], by: str) -> DataFrame:
-    """Rank correlations and average precisions of each (p, q), averaged over graphs and draws."""
-    cells = [(p, q, seed) for p, q in rates for seed in SEEDS]
-    s = settings(spark, [(i, seed, str(t), p, q) for i, (p, q, seed) in enumerate(cells) for t in range(TOPICS)])
-    measured = runs.similarity(runs.run_ranks(s, *simulate.many_runs(s, **SIMILAR)))
-    return rounded(runs.averaged(measured, s, [by], ["srcc_fg", "srcc_fh", "ap_g", "ap_h"]))
+def similarities(spark: SparkSession, d: str, rates: list[tuple[float, float]], by: str) -> DataFrame:
+    """Rank correlations and average precisions of each (p, q), averaged over the graphs of customers."""
+    r = ranked_cells(spark, d, [{"p": [p] * TOPICS, "q": [q] * TOPICS} for p, q in rates], **SIMILAR)
+    measured = runs.similarity(r).withColumn("cell", (F.col("run") % len(rates)).cast("int"))
+    cells = spark.createDataFrame([(i, p, q) for i, (p, q) in enumerate(rates)], "cell int, p double, q double")
+    return rounded(runs.averaged(measured, cells, [by], ["srcc_fg", "srcc_fh", "ap_g", "ap_h"]))
 
 
 @query()
 def similarity_by_peer_rate(spark, d):
-    return similarities(spark, [(0.1, q) for q in PEER], "q")
+    return similarities(spark, d, [(0.1, q) for q in PEER], "q")
 
 
 @query()
 def similarity_by_external_rate(spark, d):
-    return similarities(spark, [(p, 0.1) for p in EXTERNAL], "p")
+    return similarities(spark, d, [(p, 0.1) for p in EXTERNAL], "p")
 
 
 @query()
@@ -51,50 +58,45 @@ def two_group_ranks(spark, d):
     """Mean ranks of topics at (0.1, 0.1) and of others at peer rate q and, of a grid, the external rate p that makes both groups equally
     popular: all rates of the grid are simulated at once, and those with the least difference stay."""
     grid = {0.15: (0.025, 0.03, 0.035, 0.04, 0.05, 0.06), 0.054: (0.12, 0.15, 0.18, 0.2, 0.23, 0.26)}
-    cells = [(p, q, seed) for q, ps in grid.items() for p in ps for seed in SEEDS]
-    first = range(TOPICS // 2)
-    s = settings(spark, [(i, seed, str(t), *((0.1, 0.1) if t in first else (p, q))) for i, (p, q, seed) in enumerate(cells) for t in range(TOPICS)])
-    r = runs.run_ranks(s, *simulate.many_runs(s, **GROUPS))
-    group = F.when(F.col("topic").cast("int") < TOPICS // 2, "first").otherwise("second").alias("category")
-    of_run = spark.createDataFrame([(i, p, q) for i, (p, q, _) in enumerate(cells)], "run long, p double, q double")
-    means = r.join(F.broadcast(of_run), "run").groupBy("q", "p", group).agg(*(F.avg(f"rank_{b}").alias(f"mean_{b}") for b in "fgh"), *(F.stddev(f"rank_{b}").alias(f"sd_{b}") for b in "fgh"))
+    rates = [(p, q) for q, ps in grid.items() for p in ps]
+    half = TOPICS // 2
+    r = ranked_cells(spark, d, [{"p": [0.1] * half + [p] * (TOPICS - half), "q": [0.1] * half + [q] * (TOPICS - half)} for p, q in rates], **GROUPS)
+    group = F.when(F.col("topic").cast("int") < half, "first").otherwise("second").alias("category")
+    of_cell = spark.createDataFrame([(i, p, q) for i, (p, q) in enumerate(rates)], "cell int, p double, q double")
+    means = r.join(F.broadcast(of_cell), "cell").groupBy("q", "p", group).agg(*(F.avg(f"rank_{b}").alias(f"mean_{b}") for b in "fgh"), *(F.stddev(f"rank_{b}").alias(f"sd_{b}") for b in "fgh"))
     means = scratch.written(means)
     gap = means.groupBy("q", "p").agg((F.max("mean_f") - F.min("mean_f")).alias("gap"))
     best = gap.groupBy("q").agg(F.min_by("p", F.struct("gap", "p")).alias("p"))
     return rounded(means.join(best, ["q", "p"]), 3)
 
 
-def _fake_runs(spark: SparkSession, sweep: str) -> DataFrame:
+def _fake_runs(spark: SparkSession, d: str, sweep: str) -> DataFrame:
     """Mean ranks of a topic that fake accounts push, by the value of what is varied. Topics differ in what drives them: external rates go
     from 0.02, the pushed topic's, to 0.2."""
     values = {"n_fake": (0, 5, 10, 20, 30, 50, 80), "p_fake": (0.0, 0.02, 0.05, 0.1, 0.2, 0.4, 0.8), "q_fake": (0.0, 0.02, 0.05, 0.1, 0.2, 0.4)}[sweep]
     usual = {"n_fake": 30, "p_fake": 0.2, "q_fake": 0.2}
-    cells = [(usual | {sweep: v}, v, seed) for v in values for seed in SEEDS]
-    rows = []
-    for i, (c, _, seed) in enumerate(cells):
-        for t in range(TOPICS):
-            own = (c["n_fake"], c["p_fake"], c["q_fake"]) if t == 0 else (c["n_fake"], 0.0, 0.0)
-            rows.append((i, seed, str(t), 0.02 * 10 ** (t / (TOPICS - 1)), 0.1, *own))
-    s = spark.createDataFrame(rows, simulate.RUNS)
-    r = runs.run_ranks(s, *simulate.many_runs(s, **FAKES)).where("topic = '0'")
-    of_run = spark.createDataFrame([(i, float(v)) for i, (_, v, _) in enumerate(cells)], "run long, value double")
-    means = r.join(F.broadcast(of_run), "run").groupBy("value").agg(F.count("*").alias("n"), *(F.avg(f"rank_{b}").alias(f"rank_{b}") for b in "fgh"))
+    first = [1.0] + [0.0] * (TOPICS - 1)
+    cells = [usual | {sweep: v} for v in values]
+    rates = {"p": [0.02 * 10 ** (t / (TOPICS - 1)) for t in range(TOPICS)], "q": [0.1] * TOPICS}
+    r = ranked_cells(spark, d, [rates | {"n_fake": c["n_fake"], "p_fake": [c["p_fake"] * x for x in first], "q_fake": [c["q_fake"] * x for x in first]} for c in cells], **FAKES).where("topic = '0'")
+    of_cell = spark.createDataFrame([(i, float(v)) for i, v in enumerate(values)], "cell int, value double")
+    means = r.join(F.broadcast(of_cell), "cell").groupBy("value").agg(F.count("*").alias("n"), *(F.avg(f"rank_{b}").alias(f"rank_{b}") for b in "fgh"))
     return rounded(means.select(F.lit(sweep).alias("sweep"), "value", "n", "rank_f", "rank_g", "rank_h"), 2)
 
 
 @query()
 def fakes_by_number(spark, d):
-    return _fake_runs(spark, "n_fake")
+    return _fake_runs(spark, d, "n_fake")
 
 
 @query()
 def fakes_by_external_rate(spark, d):
-    return _fake_runs(spark, "p_fake")
+    return _fake_runs(spark, d, "p_fake")
 
 
 @query()
 def fakes_by_peer_rate(spark, d):
-    return _fake_runs(spark, "q_fake")
+    return _fake_runs(spark, d, "q_fake")
 
 
 @query()
@@ -102,7 +104,7 @@ def fakes_breakpoints(spark, d):
     """For each sweep and score the least value at which the pushed topic is in the upper half of all; null if it never is."""
     every = None
     for sweep in ("n_fake", "p_fake", "q_fake"):
-        r = _fake_runs(spark, sweep)
+        r = _fake_runs(spark, d, sweep)
         every = r if every is None else every.unionByName(r)
     long = every.select("sweep", "value", F.explode(F.create_map(*(x for b in "fgh" for x in (F.lit(b), F.col(f"rank_{b}"))))).alias("score", "rank"))
     start = F.max_by("rank", -F.col("value")).alias("start")

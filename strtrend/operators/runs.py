@@ -15,6 +15,11 @@ def run_ranks(settings: DataFrame, edges: DataFrame, counts: DataFrame) -> DataF
     s = s.select(F.col("x")[0].cast("long").alias("run"), F.col("x")[1].alias("topic"), *SCORES)
     zero = F.lit(0).cast("decimal(38,0)")
     every = settings.select("run", "topic").join(s, ["run", "topic"], "left").select("run", "topic", *(F.coalesce(c, zero).alias(c) for c in SCORES))
+    return placed(every)
+
+
+def placed(every: DataFrame) -> DataFrame:
+    """Ranks of (run, topic, f, g, h) within each run."""
 
     def place(c: str):
         return F.row_number().over(Window.partitionBy("run").orderBy(F.desc(c), F.md5("topic"), "topic")) - 1
@@ -40,8 +45,7 @@ def similarity(ranks: DataFrame, k: int = 5) -> DataFrame:
     return out
 
 
-def averaged(measured: DataFrame, settings: DataFrame, by: list[str], columns: list[str]) -> DataFrame:
-    """Mean and standard deviation of columns over the runs that share the settings by; n counts them."""
-    of_run = settings.groupBy("run").agg(*(F.min(c).alias(c) for c in by))
-    both = measured.join(F.broadcast(of_run), "run").groupBy(*by)
+def averaged(measured: DataFrame, cells: DataFrame, by: list[str], columns: list[str]) -> DataFrame:
+    """Mean and standard deviation of columns of (run, cell, ...) over the runs whose cells (cell, ...) share by; n counts them."""
+    both = measured.join(F.broadcast(cells), "cell").groupBy(*by)
     return both.agg(F.count("*").alias("n"), *(F.avg(c).alias(c) for c in columns), *(F.stddev(c).alias(f"sd_{c}") for c in columns))

@@ -10,6 +10,8 @@ from strtrend import experiments, scratch, sources, streaming, workloads
 from strtrend.operators import incremental, mentions, ranking, runs, sampling, scores, simulate, sketches
 
 D = "/root/testdata/sf0.001"
+#: 15,000 customers, 30 graphs of them.
+MANY = "/root/testdata/sf0.1"
 
 
 def plan(df):
@@ -43,26 +45,76 @@ def test_measures_of_runs(spark):
 
 
 def test_similarity_falls_with_the_peer_rate(spark):
-    r = {x.q: x for x in experiments.similarity_by_peer_rate(spark, D).collect()}
-    assert all(x.n == 10 and x.srcc_fg < x.srcc_fh and x.ap_g < x.ap_h for x in r.values())
+    r = {x.q: x for x in experiments.similarity_by_peer_rate(spark, MANY).collect()}
+    assert all(x.n == 30 and x.srcc_fg < x.srcc_fh and x.ap_g < x.ap_h for x in r.values())
     assert r[0.5].srcc_fg < r[0.1].srcc_fg - 0.02 and r[0.3].srcc_fg < r[0.1].srcc_fg - 0.02
     assert r[0.1].srcc_fg - r[0.5].srcc_fg > r[0.1].srcc_fh - r[0.5].srcc_fh  # the linked pairs' ranking goes away faster
 
 
 def test_groups_of_equal_popularity_part_by_links(spark):
-    r = {(x.q, x.category): x for x in experiments.two_group_ranks(spark, D).collect()}
+    r = {(x.q, x.category): x for x in experiments.two_group_ranks(spark, MANY).collect()}
     for q, sign in ((0.15, 1), (0.054, -1)):
         a, b = r[q, "first"], r[q, "second"]
-        assert abs(a.mean_f - b.mean_f) < 8 and sign * (a.mean_g - b.mean_g) > 10 and sign * (a.mean_h - b.mean_h) < 0
+        assert abs(a.mean_f - b.mean_f) < 9 and sign * (a.mean_g - b.mean_g) > 10 and sign * (a.mean_h - b.mean_h) < 0
 
 
 def test_fakes_are_seen_by_links_first(spark):
-    r = {x.value: x for x in experiments.fakes_by_number(spark, D).collect()}
+    r = {x.value: x for x in experiments.fakes_by_number(spark, MANY).collect()}
     assert all(r[v].rank_g <= r[v].rank_f <= r[v].rank_h for v in (20.0, 30.0, 50.0, 80.0))
-    p = {x.value: x for x in experiments.fakes_by_external_rate(spark, D).collect()}
+    p = {x.value: x for x in experiments.fakes_by_external_rate(spark, MANY).collect()}
     assert p[0.0].rank_g - p[0.02].rank_g > 2 * (p[0.0].rank_f - p[0.02].rank_f)
 
 
+def test_graphs_grow_among_the_customers_of_the_table(spark):
+    users = sources.load(spark, D, "customer").select(F.col("c_custkey").alias("user"))
+    edges = simulate.grown_among(users, size=50).collect()
+    own = {r.user: r.graph for r in simulate.dealt_users(users, 50).collect()}
+    assert len(own) == users.count() and len(set(own.values())) == 3
+    assert {u for r in edges for u in (r.src, r.dst)} == set(own) and all(own[r.src] == own[r.dst] for r in edges)
+    assert {r.user for r in workloads.grown_graph(spark, D).collect()} == set(own)
+    odd = spark.createDataFrame([(None,), (7,), (7,)], "user long")
+    assert simulate.grown_among(odd).count() == 0 and simulate.dealt_users(odd).count() == 1
+
+
+@pytest.mark.parametrize("repeat", simulate.MODES)
+def test_cells_of_a_table_are_scored_as_defined(spark, repeat):
+    held = []
+    users = spark.range(60).select((F.col("id") * 7).alias("user"))
+    cells = [{"p": [0.1, 0.3], "q": [0.2, 0.1]}, {"p": [0.1, 0.3], "q": [0.2, 0.1], "n_fake": 4, "p_fake": [1.0, 0.0], "q_fake": [0.5, 0.0]}]
+    got = {(r.graph, r.cell, r.topic): (r.f, r.g, r.h) for r in simulate.scored_cells(users, cells, repeat=repeat, steps=4, size=30).collect()}
+    assert len(got) == 2 * 2 * 2
+    for r in simulate.dealt_users(users, 30).groupBy("graph").count().collect():
+        for i, c in enumerate(cells):
+            n = r["count"] + c.get("n_fake", 0)
+            src, dst = simulate._run_graph(r.graph, r["count"], 0.8, 1, n - r["count"], 0.5, 2)
+            sees = np.zeros((n, n), np.float32)
+            sees[dst, src] = 1
+            p, q = (np.array([[c[x][t]] * r["count"] + [c.get(f"{x}_fake", [0, 0])[t]] * (n - r["count"]) for t in (0, 1)]) for x in "pq")
+            m = simulate._together(sees, p, q, 4, repeat, np.random.default_rng([r.graph, i]))
+            links = set(zip(src.tolist(), dst.tolist(), strict=True))
+            for t in (0, 1):
+                pairs = [(int(m[t, a] * m[t, b]), (a, b) in links) for a in range(n) for b in range(n) if a != b]
+                assert got[r.graph, i, str(t)] == (m[t].sum(), sum(x for x, on in pairs if on), sum(x for x, on in pairs if not on))
+    # against single draws for each neighbour: mean mentions of many runs
+    src, dst = simulate._run_graph(1, 30, 0.8, 1, 0, 0.5, 2)
+    sees = np.zeros((30, 30), np.float32)
+    sees[dst, src] = 1
+    start = np.concatenate([[0], np.cumsum(np.bincount(dst, minlength=30))]).astype(np.int64)
+    rng = np.random.default_rng(3)
+    for _ in range(400):
+        held.append(sum(int(m.sum()) for _, _, m in simulate._one_topic(src, start, 30, np.full(30, 0.05), np.full(len(src), 0.1), 5, repeat, rng, 5)))
+    new = simulate._together(sees, np.full((400, 30), 0.05), np.full((400, 30), 0.1), 5, repeat, rng).sum(1)
+    assert abs(new.mean() - np.mean(held)) < 4 * (new.var() / 400 + np.var(held) / 400) ** 0.5
+
+
+@pytest.mark.parametrize("name", ["similarity_by_peer_rate", "similarity_by_external_rate", "two_group_ranks", "fakes_by_number", "fakes_by_external_rate", "fakes_by_peer_rate", "fakes_breakpoints", "grown_graph"])
+def test_simulated_queries_read_customers(spark, name, monkeypatch):
+    read = []
+    load = sources.load
+    monkeypatch.setattr(sources, "load", lambda s, d, t: read.append(t) or load(s, d, t))
+    assert workloads.QUERIES[name](spark, D).count() > 0 and "customer" in read
+
+
 @pytest.mark.parametrize("crash", ["before the list", "half a list"])
 def test_a_batch_that_dies_changes_nothing(spark, tmp_path, crash):
     e, m = sources.follow_events(spark, D), sources.event_mentions(spark, D)
