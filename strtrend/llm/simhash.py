@@ -124,7 +124,7 @@ def band_keys(mins: np.ndarray) -> np.ndarray:
 
 def sketches(docs: DataFrame) -> DataFrame:
     """(doc_id, raw: digest of the text, same BINARY: digest of the words, n: size of the set of word shingles, keys: lookup keys, none without words,
-    sketch BINARY: a byte of each least hash) of each row."""
+    sketch BINARY: a byte of each least hash, fp: fingerprint of the text) of each row."""
 
     prepare(docs.sparkSession)
 
@@ -134,10 +134,12 @@ def sketches(docs: DataFrame) -> DataFrame:
             data, at = raw_bytes(text)
             for lo, hi in runs_of_rows(at):
                 words, ends = word_hashes(data[at[lo] : at[hi]], at[lo : hi + 1] - at[lo])
-                raw, same, sets = [], [], []
+                raw, same, sets, fps = [], [], [], []
                 for i in range(hi - lo):
                     own = words[ends[i] : ends[i + 1]]
-                    whole = hashlib.md5(data[at[lo + i] : at[lo + i + 1]].tobytes())
+                    text_bytes = data[at[lo + i] : at[lo + i + 1]].tobytes()
+                    whole = hashlib.md5(text_bytes)
+                    fps.append(fingerprint(text_bytes))
                     raw.append(whole.hexdigest())
                     # without any word, the text itself tells copies apart
                     same.append(hashlib.md5(own.tobytes()).digest() if len(own) else whole.digest())
@@ -147,9 +149,9 @@ def sketches(docs: DataFrame) -> DataFrame:
                 keys = pa.ListArray.from_arrays(pa.array(np.concatenate([[0], np.cumsum((n > 0) * BANDS)]).astype(np.int32)), pa.array(band_keys(mins).ravel()))
                 marks = np.zeros((hi - lo, MINS), np.uint8)
                 marks[n > 0] = (mins * np.uint32(0x9E3779B1)) >> np.uint32(24)
-                yield pa.RecordBatch.from_arrays([batch.column(0).slice(lo, hi - lo), pa.array(raw), pa.array(same, pa.binary()), pa.array(n), keys, pa.array([x.tobytes() for x in marks], pa.binary())], names=["doc_id", "raw", "same", "n", "keys", "sketch"])
+                yield pa.RecordBatch.from_arrays([batch.column(0).slice(lo, hi - lo), pa.array(raw), pa.array(same, pa.binary()), pa.array(n), keys, pa.array([x.tobytes() for x in marks], pa.binary()), pa.array(np.array(fps, np.uint64).view(np.int64))], names=["doc_id", "raw", "same", "n", "keys", "sketch", "fp"])
 
-    return docs.select(F.col("doc_id").cast("long"), F.col("text").cast("string")).mapInArrow(work, "doc_id long, raw string, same binary, n long, keys array<long>, sketch binary")
+    return docs.select(F.col("doc_id").cast("long"), F.col("text").cast("string")).mapInArrow(work, "doc_id long, raw string, same binary, n long, keys array<long>, sketch binary, fp long")
 
 
 def _spread(x: np.ndarray) -> np.ndarray:
@@ -197,6 +199,16 @@ def alike(pairs: DataFrame, texts: DataFrame, similarity: float) -> DataFrame:
     return both.mapInArrow(work, "u long, v long")
 
 
+def by_fingerprint(nodes: DataFrame, radius: int = 3) -> DataFrame:
+    """(u, v) with u < v of nodes (id, fp, n) that hold words: each with the first of its fingerprint, and with the first of the component that
+    the fingerprint reaches by multi-index hashing. So many pairs as nodes at most twice, however large a group is."""
+    own = nodes.where("n > 0").select("id", "fp")
+    first = cut(own.groupBy("fp").agg(F.min("id").alias("id")))
+    reached = first.join(components(links(first, radius)), "id", "left").select("fp", F.array_distinct(F.array("id", F.coalesce("component", "id"))).alias("firsts"))
+    met = own.join(reached, "fp").select("id", F.explode("firsts").alias("v")).where("id <> v")
+    return met.select(F.least("id", "v").alias("u"), F.greatest("id", "v").alias("v")).distinct()
+
+
 def crowded(nodes: DataFrame) -> DataFrame:
     """(k, id, n, many): the lookup keys that several nodes share, those nodes, and how many they are."""
     cells = nodes.select(F.explode("keys").alias("k"), "id", "n")
@@ -282,28 +294,31 @@ def similar_groups(docs: DataFrame, similarity: float = 0.8, hot: int = HOT) ->
 
     raw is raw_digest of the text: a doc_id that repeats with unlike texts is in several
     groups; component tells those apart. Links are pairs that share a lookup key and have the similarity, counted exactly; sketches only spare texts far below it the
-    comparison. Groups are the connected components of all links. Copies count once. First the texts of a key
-    are tried against the one of them that has the least for itself, so that the pairs of large groups are never listed. Then all texts, whether in
+    comparison. Groups are the connected components of all links. Copies count once. First the texts whose fingerprints multi-index hashing
+    links are compared, each with the first of its component. What that misses is looked up by keys: the texts of a key are tried against the one of them that has the least for itself, so that the pairs of large groups are never listed. Then all texts, whether in
     a group or not, are tried against all that share a key and are in another group by then; those of keys of more than hot texts
     against all with which they share a rare shingle, a condition that no pair of the similarity fails. Null ids are left out."""
     prepare(docs.sparkSession)
     known = docs.where("doc_id is not null").select(F.col("doc_id").cast("long"), F.col("text").cast("string"))
     made = written(sketches(known))
-    first = F.min(F.struct("doc_id", "raw", "n", "keys", "sketch")).alias("f")
-    nodes = cut(made.groupBy("same").agg(first).select(_node("same").alias("id"), F.col("f.doc_id").alias("doc_id"), "f.raw", "f.n", "f.keys", "f.sketch"))
+    first = F.min(F.struct("doc_id", "raw", "n", "keys", "sketch", "fp")).alias("f")
+    nodes = cut(made.groupBy("same").agg(first).select(_node("same").alias("id"), F.col("f.doc_id").alias("doc_id"), "f.raw", "f.n", "f.keys", "f.sketch", "f.fp"))
     met = written(crowded(nodes))
-    # texts of the nodes that share a key with another, once each
-    some = nodes.select("id", "doc_id", "raw").join(met.select("id").distinct(), "id")
+    near = written(by_fingerprint(nodes))
+    # texts of the nodes that share a key or a component of fingerprints with another, once each
+    asked = met.select("id").union(near.select("u")).union(near.select("v")).distinct()
+    some = nodes.select("id", "doc_id", "raw").join(asked, "id")
     texts = written(known.withColumn("raw", raw_digest()).join(some, ["doc_id", "raw"]).select("id", "text").dropDuplicates(["id"]))
     many, few = met.where(F.col("many") > hot), met.where(F.col("many") <= hot).withColumn("room", F.lit(None).cast("long"))
     sizes = many.groupBy("k").agg(F.min("n").alias("least"))
     rare = written(rare_shingles(cut(many.join(sizes, "k").groupBy("id").agg(F.first("n").alias("n"), F.min("least").alias("least"))), texts, similarity))
     open_ = many.join(rare.groupBy("id").agg(F.first("room").alias("room")), "id")
 
-    def linked(near: DataFrame) -> DataFrame:
-        return cut(alike(maybe_alike(near, nodes, similarity), texts, similarity))
+    def linked(pairs: DataFrame) -> DataFrame:
+        return cut(alike(maybe_alike(pairs, nodes, similarity), texts, similarity))
 
-    homes = joined(None, linked(candidates(written(few.unionByName(open_)), None, similarity, central=True)))
+    homes = joined(None, linked(near))
+    homes = joined(homes, linked(candidates(written(few.unionByName(open_)), homes, similarity, central=True)))
     homes = joined(homes, linked(candidates(few, homes, similarity).unionByName(candidates_by_rare(rare, homes, similarity)).distinct()))
     home = nodes.select("id", F.col("doc_id").alias("first")).join(homes, "id", "left").withColumn("component", F.coalesce("component", "id"))
     named = home.join(home.groupBy("component").agg(F.min("first").alias("group_id")), "component").select("id", "component", "group_id")
