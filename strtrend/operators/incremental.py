@@ -13,21 +13,22 @@ from .ranking import top_k, top_list
 from .scores import BIG, product
 
 
-def replay(mentions: DataFrame, edges: DataFrame, h_mode: str = "complement", unit: str = "day") -> DataFrame:
+def replay(mentions: DataFrame, edges: DataFrame, h_mode: str = "complement", unit: str = "day", with_g: bool = True) -> DataFrame:
     """(topic, user, ts, mention_id, f, g, h): the running scores after each mention, in the order (ts, mention_id).
 
     A mention by u adds to g what out(u) and in(u) mentioned before. Rather than looking back, each mention is sent forward to
     the users it will count for, and a running sum per (topic, user) gives every mention what had arrived: the work is the
     sum of degrees, not of pairs. To h it adds twice the mentions before, less twice the user's own, less the neighbours'
     (complement), or what all pairs of mentions without a link say (direct; quadratic, for checks; pairs meet in dense blocks). unit: the time of a topic's history
-    that a task runs through."""
+    that a task runs through. with_g=False leaves g out, and with direct h nothing is then sent along links."""
     at = F.struct("ts", "mention_id")
     m = mentions.select("topic", "user", at.alias("at"))
+    zero = F.lit(0).cast("long")
+    alone = h_mode == "direct" and not with_g
     sent = m.join(graph.weights(edges).withColumnRenamed("nbr", "to"), "user").select("topic", F.col("to").alias("user"), "at", "w", F.lit(0).alias("own"))
     own = m.select("topic", "user", "at", F.lit(0).cast("long").alias("w"), F.lit(1).alias("own"))
     mine = Window.partitionBy("topic", "user").orderBy("at", "own").rowsBetween(Window.unboundedPreceding, -1)
-    zero = F.lit(0).cast("long")
-    seen = sent.unionByName(own).select("topic", "user", "at", "own", F.coalesce(F.sum("w").over(mine), zero).alias("nbrs"), F.coalesce(F.sum("own").over(mine), zero).alias("mine")).where("own = 1")
+    seen = m.select("*", zero.alias("nbrs")) if alone else sent.unionByName(own).select("topic", "user", "at", "own", F.coalesce(F.sum("w").over(mine), zero).alias("nbrs"), F.coalesce(F.sum("own").over(mine), zero).alias("mine")).where("own = 1")
     if h_mode == "direct":
         met = unlinked_before(mentions, edges)
         steps = seen.select("*", F.coalesce(F.unix_micros(F.col("at.ts").cast("timestamp")), F.lit(-(2**63))).alias("ts_"), F.coalesce("at.mention_id", F.lit("")).alias("id_"))
@@ -38,7 +39,8 @@ def replay(mentions: DataFrame, edges: DataFrame, h_mode: str = "complement", un
     run = running(steps.withColumn("one", F.lit(1).cast("long")), {"f": "one", "g": "nbrs", "dh": "dh"}, F.date_trunc(unit, "at.ts"))
     # twice the mentions before, summed over all of them so far
     h = F.col("dh") if h_mode == "direct" else product("f", F.col("f") - 1) + F.col("dh")
-    return run.select("topic", "user", F.col("at.ts").alias("ts"), F.col("at.mention_id").alias("mention_id"), F.col("f").cast("long").alias("f"), F.col("g").cast(BIG).alias("g"), h.cast(BIG).alias("h"))
+    done = run.select("topic", "user", F.col("at.ts").alias("ts"), F.col("at.mention_id").alias("mention_id"), F.col("f").cast("long").alias("f"), F.col("g").cast(BIG).alias("g"), h.cast(BIG).alias("h"))
+    return done if with_g else done.drop("g")
 
 
 def running(rows: DataFrame, sums: dict[str, str], bucket: Column) -> DataFrame:

@@ -128,12 +128,12 @@ def pruned_top_clustered(edges: DataFrame, counts: DataFrame, k: int) -> DataFra
 
 def dispersed_by_antijoin(edges: DataFrame, counts: DataFrame) -> DataFrame:
     """h from its definition: all ordered pairs of a topic's users, less the linked ones. Quadratic; pairs meet in dense blocks."""
-    return pair_sums(edges, counts).where("unlinked <> 0").select("topic", F.col("unlinked").alias("h"))
+    return pair_sums(edges, counts, ("unlinked",)).where("unlinked <> 0").select("topic", F.col("unlinked").alias("h"))
 
 
 def brute_force(edges: DataFrame, counts: DataFrame) -> DataFrame:
     """(topic, f, g, h) from the definitions. Quadratic; pairs meet in dense blocks."""
-    zero = F.lit(0).cast(BIG)
+    zero, counts = F.lit(0).cast(BIG), written(counts)
     return popularity(counts).join(pair_sums(edges, counts), "topic", "left").select("topic", "f", F.coalesce("linked", zero).alias("g"), F.coalesce("unlinked", zero).alias("h"))
 
 

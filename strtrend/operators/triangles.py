@@ -43,4 +43,4 @@ def count_at_topics(multigraph: DataFrame) -> DataFrame:
 def count_missing_at_topics(edges: DataFrame, counts: DataFrame) -> DataFrame:
     """count_at_topics of augment with complement_links, without a row for each missing link: the complement graph is made as matrices
     of two blocks of users, and each closes the triangles of all topics whose users it joins."""
-    return pair_sums(edges, counts).where("unlinked <> 0").select("topic", F.col("unlinked").alias("triangles"))
+    return pair_sums(edges, counts, ("unlinked",)).where("unlinked <> 0").select("topic", F.col("unlinked").alias("triangles"))

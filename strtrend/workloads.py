@@ -458,7 +458,7 @@ _REPLAY_H = O.replayed("k5", "select topic, mention_id, h from rep")
 
 @query(_REPLAY_H)
 def replay_dispersed_direct(spark, d):
-    return whole(incremental.replay(S.event_mentions(spark, d), S.follow_events(spark, d), "direct").select("topic", "mention_id", "h"))
+    return whole(incremental.replay(S.event_mentions(spark, d), S.follow_events(spark, d), "direct", with_g=False).select("topic", "mention_id", "h"))
 
 
 @query(_REPLAY_H)

@@ -2,6 +2,7 @@
 
 import random
 
+import numpy as np
 import pytest
 from pyspark.sql import functions as F
 
@@ -71,3 +72,40 @@ def test_missing_links_are_no_rows(spark, small):
 def test_nothing_meets_nothing(spark):
     assert rows_of(scores.dispersed_by_antijoin(edges_of(spark, []), counts_of(spark, []))) == []
     assert incremental.replay(log_of(spark, []), edges_of(spark, []), "direct").count() == 0
+
+
+def test_a_mark_serves_both_orders(spark):
+    """Two blocks meet in one matrix of 0, 1 and 2; before, each order had its own two products."""
+    pairs, rows = random_case(spark, 8)
+    e, c = edges_of(spark, pairs), counts_of(spark, rows)
+    one = blocks.pair_sums(e, c, ("unlinked",))
+    assert one.columns == ["topic", "unlinked"]
+    assert rows_of(one.where("unlinked <> 0")) == [(t, h) for t, _, _, h in defined(pairs, rows) if h]
+
+
+@pytest.mark.parametrize("run", [1, 3, 256])
+def test_sums_before_in_runs_and_one_by_one(monkeypatch, run):
+    monkeypatch.setattr(blocks, "RUN", run)
+    r = np.random.default_rng(9)
+    marks = r.integers(0, 3, (40, 30)).astype(np.int8)
+    for most in (3, 2**30):
+        row, col, m = r.integers(0, 40, 50), r.integers(0, 30, 70), r.integers(1, most, 70)
+        before = r.integers(0, 71, 50)
+        want = [sum(int(marks[u, v]) * int(x) for v, x in zip(col[:b], m[:b], strict=True)) for u, b in zip(row, before, strict=True)]
+        assert blocks.sums_before(marks, marks.astype(np.float32), row, before, col, m).tolist() == want
+
+
+def test_blocks_travel_thin():
+    for v in ([], [0, 255], [0, 65535], [-1, 5], [2**40]):
+        x = np.array(v, np.int64)
+        assert blocks.thick(blocks.thin(x)).tolist() == v
+    assert len(blocks.thin(np.zeros(100, np.int64))) == 103
+
+
+def test_direct_replay_of_h_sends_nothing_along_links(spark):
+    r = random.Random(10)
+    pairs, _ = random_case(spark, 10)
+    log, e = log_of(spark, [(r.choice("ab"), r.randrange(9), i) for i in range(40)]).cache(), edges_of(spark, pairs)
+    got = incremental.replay(log, e, "direct", with_g=False)
+    assert "g" not in got.columns and plan(got).count("Window") < plan(incremental.replay(log, e, "direct")).count("Window")
+    assert rows_of(got.select("mention_id", "h")) == rows_of(incremental.replay(log, e, "complement").select("mention_id", "h"))
