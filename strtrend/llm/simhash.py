@@ -95,6 +95,8 @@ def near_duplicates(docs: DataFrame, width: int = 3, radius: int = 3, segments:
 
 # Groups of texts whose five-word shingles are alike, for a pipeline stage. ------------------------------------------------
 
+#: Links whose components one task finds.
+AT_ONCE = 1_000_000
 #: Words of a shingle. Least hashes of a text's set of shingles: BANDS lookup keys of ROWS least hashes each. A pair of similarity
 #: 0.8 shares no key in (1 - 0.8 ** 5) ** 24 = 0.00007 of cases, whether words were added, cut or edited.
 SHINGLE, BANDS, ROWS = 5, 24, 5
@@ -204,7 +206,7 @@ def by_fingerprint(nodes: DataFrame, radius: int = 3) -> DataFrame:
     the fingerprint reaches by multi-index hashing. So many pairs as nodes at most twice, however large a group is."""
     own = nodes.where("n > 0").select("id", "fp")
     first = cut(own.groupBy("fp").agg(F.min("id").alias("id")))
-    reached = first.join(components(links(first, radius)), "id", "left").select("fp", F.array_distinct(F.array("id", F.coalesce("component", "id"))).alias("firsts"))
+    reached = first.join(components(links(first, radius), AT_ONCE), "id", "left").select("fp", F.array_distinct(F.array("id", F.coalesce("component", "id"))).alias("firsts"))
     met = own.join(reached, "fp").select("id", F.explode("firsts").alias("v")).where("id <> v")
     return met.select(F.least("id", "v").alias("u"), F.greatest("id", "v").alias("v")).distinct()
 
@@ -277,10 +279,10 @@ def candidates_by_rare(rare: DataFrame, homes: DataFrame | None, similarity: flo
 def joined(homes: DataFrame | None, links: DataFrame) -> DataFrame:
     """(id, component) after further links (u, v): components of the graph whose nodes are the components so far."""
     if homes is None:
-        return cut(components(links))
+        return cut(components(links, AT_ONCE))
     u, v = homes.toDF("u", "hu"), homes.toDF("v", "hv")
     met = links.join(u, "u", "left").join(v, "v", "left").select(F.coalesce("hu", "u").alias("u"), F.coalesce("hv", "v").alias("v"))
-    new = cut(components(met))
+    new = cut(components(met, AT_ONCE))
     moved = homes.join(new.toDF("component", "to"), "component", "left").select("id", F.coalesce("to", "component").alias("component"))
     return cut(moved.unionByName(new.join(homes.select("id"), "id", "left_anti")))
 
